@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
-from probagg.llm import piece_encoding, token_binary
+from probagg.llm import line_dedup, piece_encoding, quality_rules, secret_scan, token_binary
 
 
 def queries() -> dict:
     return {
+        "op1_line_dedup": line_dedup.query,
         "op4_token_binary": token_binary.query,
+        "op5_quality_rules": quality_rules.query,
         "op7_piece_encoding": piece_encoding.query,
+        "op9_secret_scan": secret_scan.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op1_line_dedup": line_dedup.ORACLE,
+        "op5_quality_rules": quality_rules.ORACLE.replace("{docs}", "documents"),
+    }
