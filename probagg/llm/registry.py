@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from probagg.llm import line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, token_binary
+from probagg.llm import decontamination, html_extraction, line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, token_binary
 
 
 def queries() -> dict:
     return {
         "op1_line_dedup": line_dedup.query,
+        "op3_decontamination": decontamination.query,
         "op4_token_binary": token_binary.query,
         "op5_quality_rules": quality_rules.query,
         "op7_piece_encoding": piece_encoding.query,
         "op8_simhash_dedup": simhash_dedup.query,
         "op9_secret_scan": secret_scan.query,
+        "op10_html_extraction": html_extraction.query,
     }
 
 
