@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from probagg.llm import decontamination, html_extraction, line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, token_binary
+from probagg.llm import decontamination, html_extraction, language_crf, line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, token_binary
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_decontamination": decontamination.query,
         "op4_token_binary": token_binary.query,
         "op5_quality_rules": quality_rules.query,
+        "op6_language_crf": language_crf.query,
         "op7_piece_encoding": piece_encoding.query,
         "op8_simhash_dedup": simhash_dedup.query,
         "op9_secret_scan": secret_scan.query,
