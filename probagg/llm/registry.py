@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from probagg.llm import decontamination, html_extraction, language_crf, line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, token_binary
+from probagg.llm import decontamination, html_extraction, language_crf, line_dedup, piece_encoding, quality_rules, secret_scan, simhash_dedup, suffix_dedup, token_binary
 
 
 def queries() -> dict:
     return {
         "op1_line_dedup": line_dedup.query,
+        "op2_suffix_dedup": suffix_dedup.query,
         "op3_decontamination": decontamination.query,
         "op4_token_binary": token_binary.query,
         "op5_quality_rules": quality_rules.query,
