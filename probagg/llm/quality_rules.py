@@ -47,8 +47,9 @@ def base_counts(docs: DataFrame, text: str, keep: list[str]) -> DataFrame:
     return step.withColumn("n_repeat_words", F.when(F.col("_s").isNull(), F.lit(0)).otherwise(inside).cast("long")).drop("_s", "_g")
 
 
-def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: int = MIN_DOCS, share: float = SHARE, left: float = LEFT) -> DataFrame:
-    """doc_id, the base columns, base_failed, n_removed_words, n_removed_lines, kept; one row for each row of docs."""
+def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: int = MIN_DOCS, share: float = SHARE, left: float = LEFT, keys: bool = False) -> DataFrame:
+    """doc_id, the base columns, base_failed, n_removed_words, n_removed_lines, kept (with `keys`: host and content, the
+    text's hash); one row for each row of docs."""
     rows = docs.select(F.col("doc_id").alias("doc_id"), F.coalesce(F.col(host).cast("string"), F.lit("")).alias("host"), F.col(text).cast("string").alias("text"))
     counted = base_counts(rows.withColumn("content", F.xxhash64("text")), "text", ["doc_id", "host", "content"])
     folded = lambda x: F.lower(F.trim(F.regexp_replace(x, f"[{BLANK}]+", " ")))
@@ -63,12 +64,19 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: i
     lines = stored.select("row", "host", F.explode("lines").alias("l")).select("row", "host", F.col("l.h").alias("h"), F.col("l.n").alias("n"))
     gone = lines.join(often, ["host", "h"]).groupBy("row").agg(F.sum("n").alias("n_removed_words"), F.count("n").alias("n_removed_lines"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > int(100 * MAX_REPEAT) * F.col("n_words"))
-    out = stored.drop("lines", "content", "host").join(gone, "row", "left").na.fill(0, ["n_removed_words", "n_removed_lines"])
+    out = stored.drop("lines", *([] if keys else ["content", "host"])).join(gone, "row", "left").na.fill(0, ["n_removed_words", "n_removed_lines"])
     return out.withColumn("base_failed", failed).withColumn(
         "kept", ~F.col("base_failed") & (F.col("n_words") - F.col("n_removed_words") >= left * F.col("n_words"))
     ).drop("row")
 
 
+def keep_good(docs: DataFrame, text: str = "text", host: str = "source") -> DataFrame:
+    """The rows of docs that the verdict keeps; columns as they were."""
+    good = judge(docs, text, host, keys=True).filter("kept").select(F.col("doc_id").alias("_q_d"), F.col("content").alias("_q_c"), F.col("host").alias("_q_h")).distinct()
+    same = F.col("doc_id").eqNullSafe(F.col("_q_d")) & (F.xxhash64(F.col(text).cast("string")) == F.col("_q_c")) & (F.coalesce(F.col(host).cast("string"), F.lit("")) == F.col("_q_h"))
+    return docs.join(good, same, "left_semi")
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
     return judge(docs)

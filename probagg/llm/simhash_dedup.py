@@ -182,5 +182,93 @@ def near_groups(docs: DataFrame, words: int = 3, radius: int = 2, limit: int = L
     return prints.join(by_print, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+# ---------------------------------------------------------------- one document of each group
+
+#: Shingle slices of a document: how many of each of two sizes, the least shingles in one; entries of a sketch.
+SLICES, SLICE_LEAST, SKETCH = 12, 6, 256
+SIMILARITY, NEAR = 0.8, 3
+
+
+def _signatures(words: int):
+    """fp of all shingles; keys of the fingerprints of slices; the SKETCH least different hashes, cut to 32 bits.
+
+    A document with a few changed words has most shingles in common with its copy, but a fingerprint of all of them may
+    differ in more bits than tables can cover. So its shingles are dealt into slices by their hash; slices without a
+    changed shingle have equal fingerprints. There are as many slices as give SLICE_LEAST to twice as many shingles
+    (and half as many, since the copy may be on the other side of a power of two); the first SLICES of each are used.
+    """
+
+    def one(hashes: list[int]) -> tuple[int, int, list[tuple[int, int]], bytes]:
+        h = np.array(sorted(set(hashes)), np.uint64)
+        if not len(h):
+            return 0, 0, [], b""
+        groups, names = [np.array(hashes, np.uint64)], [-1]
+        fine = max(0, (len(h) // SLICE_LEAST).bit_length() - 1)
+        for level in {fine, max(0, fine - 1)}:
+            part = (h >> np.uint64(20)) & np.uint64((1 << level) - 1)
+            for i in range(min(SLICES, 1 << level)):
+                x = h[part == i]
+                if len(x):
+                    groups.append(x)
+                    names.append(level << 8 | i)
+        prints = majority(np.concatenate(groups), np.array([len(g) for g in groups])).view(np.int64).tolist()
+        sketch = np.sort((h * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32))[:SKETCH].astype("<u4").tobytes()
+        return prints[0], len(h), [{"slot": n, "key": k} for n, k in zip(names[1:], prints[1:])], sketch
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for at in range(0, len(b), 512):
+                c = b.iloc[at : at + 512]
+                made = pd.DataFrame([one(shingle_hashes(t, words)) for t in c["text"]], columns=["fp", "n", "keys", "sketch"])
+                made.insert(0, "c", c["c"].to_numpy())
+                made.insert(0, "d", c["d"].to_numpy())
+                yield made
+
+    return run
+
+
+def _alike(similarity: float):
+    def jaccard(n_a: pd.Series, a: pd.Series, n_b: pd.Series, b: pd.Series) -> pd.Series:
+        out = []
+        for m, x, n, y in zip(n_a, a, n_b, b, strict=True):
+            x, y = np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")
+            both = np.union1d(x, y)
+            if m > SKETCH or n > SKETCH:
+                both = both[:SKETCH]
+            common = np.intersect1d(np.intersect1d(x, y, assume_unique=True), both, assume_unique=True)
+            out.append(len(common) >= similarity * len(both))
+        return pd.Series(out)
+
+    return F.pandas_udf(jaccard, "boolean")
+
+
+def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, radius: int = NEAR, text: str = "text") -> DataFrame:
+    """docs without all but one document (the least doc_id) of each group of near copies; columns as they were.
+
+    Two texts are linked if they meet in a table (of the whole fingerprint's covering masks, or of a slice's) and the
+    Jaccard similarity of their shingle sets is `similarity` or more: exact up to SKETCH shingles, else estimated from
+    the sketches. Equal texts are one node. In a bucket each text is compared with the bucket's least one.
+    """
+    content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
+    low = F.lit(-(1 << 63))
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), low).alias("d"), content.alias("c"), text_or_empty(text).alias("text"))
+    sig = materialise(rows.mapInPandas(_signatures(words), "d long, c long, fp long, n long, keys array<struct<slot:int,key:long>>, sketch binary"))
+    nodes = sig.select("c", "fp", "keys").groupBy("c").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys"))
+    masks = F.lit([signed(m) for _, m in mask_levels(radius)[0]])
+    tables = F.transform(masks, lambda m, i: F.struct((-1 - i).cast("int").alias("slot"), F.col("fp").bitwiseAND(m).alias("key")))
+    met = nodes.select("c", F.explode(F.concat("keys", tables)).alias("x")).select("c", F.col("x.slot").alias("slot"), F.col("x.key").alias("key"))
+    met = materialise(met)
+    centre = met.groupBy("slot", "key").agg(F.min("c").alias("a"), F.count(F.lit(1)).alias("m")).filter("m > 1").select("slot", "key", "a")
+    pairs = met.join(centre, ["slot", "key"]).filter("a <> c").select("a", F.col("c").alias("b")).distinct()
+    sketches = sig.select("c", "n", "sketch").dropDuplicates(["c"])
+    of = lambda x: sketches.select(F.col("c").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}"))
+    linked = pairs.join(of("a"), "a").join(of("b"), "b").filter(_alike(similarity)("n_a", "s_a", "n_b", "s_b")).select("a", "b")
+    roots = components(linked)
+    named = sig.select("d", "c").join(roots, F.col("c") == F.col("node"), "left").select("d", "c", F.coalesce("root", "c").alias("root"))
+    kept = named.groupBy("root").agg(F.min(F.struct("d", "c")).alias("k")).select(F.col("k.d").alias("_s_d"), F.col("k.c").alias("_s_c"))
+    marked = docs.withColumn("_s_k", F.coalesce(F.col("doc_id").cast("long"), low)).withColumn("_s_h", content)
+    return marked.join(kept, (F.col("_s_k") == F.col("_s_d")) & (F.col("_s_h") == F.col("_s_c")), "left_semi").dropDuplicates(["_s_k", "_s_h"]).drop("_s_k", "_s_h")
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     return near_groups(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
