@@ -732,7 +732,7 @@ def tumbling_moments(spark, d):
 
 @register(
     "sliding_f0",
-    f"WITH x AS (SELECT (epoch(ts)::BIGINT // 3600 - j) * 3600 AS start, item, product(1 - p) AS q FROM {_EVENTS}, (VALUES (0), (1)) AS t(j) GROUP BY 1, 2) SELECT start, round(sum(1 - q) + 1e-11, 6) AS mean, round(sum(q * (1 - q)) + 1e-11, 6) AS variance FROM x GROUP BY start",
+    f"WITH x AS (SELECT (epoch_us(ts) // 3600000000 - j) * 3600 AS start, item, product(1 - p) AS q FROM {_EVENTS}, (VALUES (0), (1)) AS t(j) GROUP BY 1, 2) SELECT start, round(sum(1 - q) + 1e-11, 6) AS mean, round(sum(q * (1 - q)) + 1e-11, 6) AS variance FROM x GROUP BY start",
 )
 def sliding_f0(spark, d):
     out = relational.sliding_f0(_events(spark, d), "2 hours", "1 hour").withColumn("start", F.unix_timestamp("window_start")).drop("window_start")
