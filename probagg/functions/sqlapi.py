@@ -1,8 +1,8 @@
 """SQL functions: temporary functions whose bodies Catalyst inlines, table functions, and a grouped sketch aggregate."""
 
-from __future__ import annotations
 
 from collections.abc import Iterator
+from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -56,7 +56,7 @@ def occ_sketch_agg(copies: int, levels: int = 31, seed: int = 1):
     from probagg.operators.worlds import _hash, levels_of
 
     @F.pandas_udf("array<double>")
-    def agg(item: pd.Series, p: pd.Series) -> list:
+    def agg(item: pd.Series, p: pd.Series) -> Any:
         out = np.zeros((copies, levels + 1))
         with np.errstate(divide="ignore"):
             ls = np.log1p(-p.to_numpy())

@@ -6,12 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-P = F.col("p")
-
 
 def moments():
     """rows, mean, variance of the row count, for any groupBy, rollup or cube."""
-    return [F.count(F.lit(1)).alias("n"), F.sum(P).alias("mean"), F.sum(P * (1 - P)).alias("variance")]
+    return [F.count(F.lit(1)).alias("n"), F.sum(F.col("p")).alias("mean"), F.sum(F.col("p") * (1 - F.col("p"))).alias("variance")]
 
 
 def rollup(df: DataFrame, *keys: str) -> DataFrame:
@@ -29,10 +27,10 @@ def grouping_sets(df: DataFrame, sets: list[list[str]], keys: list[str]) -> Data
 def running(df: DataFrame, key: str, order: str) -> DataFrame:
     """Running mean of the count, and running chance that the key has occurred, by key in the given order."""
     w = Window.partitionBy(key).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
-    ls = F.sum(F.when(P < 1, F.log1p(-P))).over(w)
+    ls = F.sum(F.when(F.col("p") < 1, F.log1p(-F.col("p")))).over(w)
     return df.select(
-        key, order, F.sum(P).over(w).alias("running_mean"),
-        F.when(F.max(P >= 1).over(w), F.lit(1.0)).otherwise(-F.expm1(F.coalesce(ls, F.lit(0.0)))).alias("running_occ"),
+        key, order, F.sum(F.col("p")).over(w).alias("running_mean"),
+        F.when(F.max(F.col("p") >= 1).over(w), F.lit(1.0)).otherwise(-F.expm1(F.coalesce(ls, F.lit(0.0)))).alias("running_occ"),
         F.lag("p", 1, 0.0).over(Window.partitionBy(key).orderBy(order)).alias("before"), F.lead("p", 1, 0.0).over(Window.partitionBy(key).orderBy(order)).alias("after"),
     )
 
@@ -40,7 +38,7 @@ def running(df: DataFrame, key: str, order: str) -> DataFrame:
 def sliding_rows(df: DataFrame, key: str, order: str, size: int) -> DataFrame:
     """Mean count over the last `size` rows of each key."""
     w = Window.partitionBy(key).orderBy(order).rowsBetween(-(size - 1), 0)
-    return df.select(key, order, F.sum(P).over(w).alias("mean"))
+    return df.select(key, order, F.sum(F.col("p")).over(w).alias("mean"))
 
 
 def tumbling(df: DataFrame, size: str, *keys: str) -> DataFrame:
@@ -52,7 +50,7 @@ def sliding_f0(df: DataFrame, size: str, slide: str) -> DataFrame:
     """window_start, mean, variance of the distinct count in each sliding window: two aggregates, items first."""
     from probagg.model import occurrence, survival
 
-    ls, sure = survival(P)
+    ls, sure = survival(F.col("p"))
     per = df.groupBy(F.window("ts", size, slide).alias("w"), "item").agg(ls.alias("ls"), sure.alias("sure"))
     x = occurrence(F.col("ls"), F.col("sure"))
     return per.groupBy("w").agg(F.sum(x).alias("mean"), F.sum(x * (1 - x)).alias("variance")).select(F.col("w.start").alias("window_start"), "mean", "variance")
@@ -89,7 +87,7 @@ def interval_join(left: DataFrame, right: DataFrame, key: str, seconds: int) ->
 
 def pivot(df: DataFrame, key: str, column: str, values: list[str]) -> DataFrame:
     """Mean count by key, a column for each value."""
-    return df.groupBy(key).pivot(column, values).agg(F.sum(P)).na.fill(0.0, values)
+    return df.groupBy(key).pivot(column, values).agg(F.sum(F.col("p"))).na.fill(0.0, values)
 
 
 def unpivot(df: DataFrame, key: str, values: list[str]) -> DataFrame:
@@ -105,7 +103,7 @@ def bernoulli_sample(df: DataFrame, rate: float, seed: int = 1) -> DataFrame:
     """A sample that retries don't change."""
     from probagg.functions import hashing as H
 
-    return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < int(rate * H.P))
+    return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < int(rate * H.F.col("p")))
 
 
 def stratified_sample(df: DataFrame, column: str, rates: dict, seed: int = 1) -> DataFrame:
@@ -113,5 +111,5 @@ def stratified_sample(df: DataFrame, column: str, rates: dict, seed: int = 1) ->
 
     edge = F.lit(0)
     for value, rate in rates.items():
-        edge = F.when(F.col(column) == value, F.lit(int(rate * H.P))).otherwise(edge)
+        edge = F.when(F.col(column) == value, F.lit(int(rate * H.F.col("p")))).otherwise(edge)
     return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < edge)

@@ -44,11 +44,11 @@ def suffix_stream(us: UncertainStream, k: int, copies: int = 32, seed: int = 1)
         now = tuple(state.get) if state.exists else (0.0, None, 0.0, None, 0.0)
         rows = pd.concat(list(batches)).sort_values("row_id")
         if len(rows):
-            now = step(now, rows["item"].to_numpy(), rows["p"].to_numpy(), rows["row_id"].to_numpy(), key[0], seed)
+            now = step(now, rows["item"].to_numpy(), rows["p"].to_numpy(), rows["row_id"].to_numpy(), int(key[0]), seed)
             state.update(now)
         total, item, p, at, r = now
         x = ((p + r) ** k - r**k) * total / p if p else 0.0
-        yield pd.DataFrame({"copy": [key[0]], "x": [x], "total": [total], "item": [item], "row_id": [at]})
+        yield pd.DataFrame({"copy": [int(key[0])], "x": [x], "total": [total], "item": [item], "row_id": [at]})
 
     spread = us.df.select("item", "p", "row_id").withColumn("copy", F.explode(F.lit(list(range(copies)))))
     return spread.groupBy("copy").applyInPandasWithState(update, OUT, STATE, "update", "NoTimeout")
