@@ -36,7 +36,7 @@ from probagg.llm.common import materialise, parts_for, text_or_empty, total_byte
 
 LEAST, GRAM = 50, 16
 #: Bytes of text a bucket and a shard are made for.
-BUCKET_BYTES, SHARD_BYTES = 3 << 20, 4 << 20
+BUCKET_BYTES, SHARD_BYTES = 3 << 20, 3 << 20
 LOWEST = -(1 << 63)
 
 _RANDOM = np.random.default_rng(20240501).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -226,7 +226,7 @@ def _cut(keys: np.ndarray) -> Iterator[tuple[int, int, int]]:
             yield int(keys[a]), int(a), int(b)
 
 
-def _text_runs(batches: Iterator[pd.DataFrame], most: int = 8 << 20) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
+def _text_runs(batches: Iterator[pd.DataFrame], most: int = 4 << 20) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
     """Runs of (shards, doc_ids, texts) of about `most` bytes."""
     shards, ids, texts, held = [], [], [], 0
     for b in batches:
@@ -335,7 +335,7 @@ def _candidates(least: int, buckets: int):
         for bucket, i, j in _cut(w.anchor[pick] % np.uint64(buckets)):
             rows = w.rows(pick[i:j], int(w.size[pick[i:j]].max()))
             inside = np.arange(rows.shape[1]) < w.size[pick[i:j]][:, None]
-            out.append((bucket, _packed([own[i:j].astype("<u8"), w.size[pick[i:j]].astype("<i4"), low[i:j].astype("<i8"), high[i:j].astype("<i8"), np.full(j - i, shard, "<i4"), rows[inside]])))
+            out.append((bucket, _packed([own[i:j].astype("<u8"), w.size[pick[i:j]].astype("<i4"), low[i:j].astype("<i8"), high[i:j].astype("<i8"), np.full(j - i, shard, "<i4"), (w.anchor[pick[i:j]] >> np.uint64(32)).astype("<u4"), rows[inside]])))
         return pd.DataFrame(out, columns=["bucket", "data"]).astype({"bucket": "int32"})
 
     return run
@@ -345,8 +345,8 @@ def _covers(least: int):
     """3: the interval tree of a bucket's windows; for each shard's windows (own hash, offset, length, least doc_id) that repeat."""
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
-        parts = [_unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "u1"]) for x in group["data"]]
-        own, size, low, high, shard, data = (np.concatenate(x) for x in zip(*parts, strict=True))
+        parts = [_unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "<u4", "u1"]) for x in group["data"]]
+        own, size, low, high, shard, anchor, data = (np.concatenate(x) for x in zip(*parts, strict=True))
         start = np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64)
         # one entry for each different window
         order = np.lexsort((low, own))
@@ -354,7 +354,9 @@ def _covers(least: int):
         one = order[at]
         least_doc = low[one]
         largest = np.maximum.reduceat(high[order], at)
-        starts_each = (size[one] - least + 1).astype(np.int64)
+        # equal strings have equal minimizers, so a minimizer's only window has its twin nowhere else: its first start stands for all
+        _, kind, windows = np.unique(anchor[one], return_inverse=True, return_counts=True)
+        starts_each = np.where(windows[kind] == 1, 1, size[one] - least + 1).astype(np.int64)
         n = int(starts_each.sum())
         window = np.repeat(np.arange(len(one)), starts_each)
         offset = np.arange(n) - np.repeat(np.cumsum(starts_each) - starts_each, starts_each)
