@@ -1,6 +1,6 @@
 """Benchmark decontamination by pigeonhole edit matching.
 
-Items and texts are normalised (lower case, white space folded to one blank). An item of m characters may occur with
+Items and texts are normalised (lower case, punctuation dropped, white space folded to one blank). An item of m characters may occur with
 k = m // 16 edits; it is split into k + 1 pieces, one of which must occur unchanged in any such occurrence. One
 Aho-Corasick pass over a text finds all pieces; each hit gives a place where the item would start, and Myers'
 bit-parallel algorithm finds the least edit distance of the item to any substring around that place.
@@ -14,6 +14,7 @@ in the same stage, so that their count may grow.
 from __future__ import annotations
 
 import functools
+import re
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -23,8 +24,11 @@ PER_EDIT = 16
 BLOCK_BYTES = 4 << 20
 
 
+PUNCTUATION = re.compile(r"[^\w\s]+")
+
+
 def normalise(text: str) -> str:
-    return " ".join(text.lower().split())
+    return " ".join(PUNCTUATION.sub("", text.lower()).split())
 
 
 def least_distance(pattern: str, text: str, most: int) -> tuple[int, int] | None:

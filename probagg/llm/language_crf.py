@@ -240,7 +240,7 @@ class Predictor:
         self.scores = np.empty((0, len(model.labels)), np.float32)
 
     def __call__(self, texts) -> tuple[list[str], np.ndarray]:
-        words = [WORDS(t.lower()) for t in texts]
+        words = [WORDS(t.lower()) if any(map(str.isalpha, t)) else [] for t in texts]
         new = list({w for ws in words for w in ws if w not in self.number})
         if len(self.number) + len(new) > REMEMBER:  # begin again; what is common comes back at once
             new = list({w for ws in words for w in ws})
