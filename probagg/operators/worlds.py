@@ -83,10 +83,17 @@ def ground(us: UncertainStream, s: int = 1, seed: int = 1) -> DataFrame:
     return rows.filter(alive).select("world", "item", "row_id")
 
 
+def _fold(x: np.ndarray) -> np.ndarray:
+    """x modulo 2^31 - 1 but for multiples, by two folds in place of a division; below 2^31 + 1 for x below 2^62."""
+    x = (x & H.P) + (x >> 31)
+    return (x & H.P) + (x >> 31)
+
+
 def _hash(x: np.ndarray, co) -> np.ndarray:
     a, b, c, d = co
     x = x % H.P
-    return (((a * x + b) % H.P * x + c) % H.P * x + d) % H.P
+    out = _fold(_fold(_fold(a * x + b) * x + c) * x + d)
+    return np.where(out >= H.P, out - H.P, out)
 
 
 def _coins(row_id: np.ndarray, p: np.ndarray, s: int, seed: int) -> np.ndarray:
@@ -98,8 +105,7 @@ def _coins(row_id: np.ndarray, p: np.ndarray, s: int, seed: int) -> np.ndarray:
 
 
 def levels_of(h: np.ndarray, levels: int) -> np.ndarray:
-    low = h & -h
-    return np.minimum(levels, np.where(h == 0, levels, np.log2(np.maximum(low, 1)).astype(np.int64) + 1))
+    return np.minimum(levels, np.where(h == 0, levels, np.frexp((h & -h).astype(np.float64))[1]))
 
 
 def _words(alive: np.ndarray) -> np.ndarray:
