@@ -605,6 +605,24 @@ _TOW = (
 _world_query("f2", "tow", _sampled(_TOW))
 
 
+@register("builtin_sketches")
+def builtin_sketches(spark, d):
+    """Spark's own sketches on the listed items: HLL, approximate quantiles and frequent items, for comparison."""
+    us = W.zipf(spark, d, 1.0)
+    return us.df.agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("item")).alias("distinct_hll"), F.approx_count_distinct("item").alias("distinct_hllpp"),
+        F.percentile_approx("item", [0.5, 0.9], 1000).alias("quantiles"), F.count(F.lit(1)).alias("n"),
+    )
+
+
+@register("join_size_views_purchases", f"SELECT round(sum(a.v * b.v), 4) AS mean FROM (SELECT item // 5 AS u, sum(p) AS v FROM ({W.SQL['W4']}) WHERE item % 5 = 0 GROUP BY 1) a JOIN (SELECT item // 5 AS u, sum(p) AS v FROM ({W.SQL['W4']}) WHERE item % 5 = 2 GROUP BY 1) b USING (u)")
+def join_size_views_purchases(spark, d):
+    """Views against purchases of each user, added up by user first."""
+    rows = W.load(spark, d, "W4").df
+    side = lambda code: UncertainStream.of(rows.filter(F.col("item") % 5 == code), F.floor(F.col("item") / 5), "p")
+    return rounded(exact.join_size_exact(side(0), side(2)).select("mean"), 4)
+
+
 @register("world_sampler_f0_hll")
 def world_sampler_f0_hll(spark, d):
     return rounded(worlds.world_sampler(W.load(spark, d, "W4", True), "f0", 16, "hll"))

@@ -79,6 +79,13 @@ def quality(df: DataFrame, item: str = "item", p: str = "p") -> DataFrame:
     )
 
 
+def observed(df: DataFrame, observation, item: str = "item", p: str = "p") -> DataFrame:
+    """df, with the counts of rows, null p and p out of range in a pyspark Observation once an action has run: no extra pass."""
+    x = F.col(p).cast("double")
+    bad = F.isnan(x) | (x <= 0) | (x > 1)
+    return df.observe(observation, F.count(F.lit(1)).alias("rows"), F.sum(F.when(x.isNull() | F.col(item).isNull(), 1).otherwise(0)).alias("nulls"), F.sum(F.when(bad, 1).otherwise(0)).alias("out_of_range"))
+
+
 def clip(p: Column) -> Column:
     """The other policy for p out of range."""
     return F.when(p.isNull() | F.isnan(p), None).otherwise(F.least(F.lit(1.0), F.greatest(F.lit(0.0), p)))

@@ -6,11 +6,12 @@ from fractions import Fraction as Fr
 
 import duckdb
 import pytest
+from pyspark.sql import Observation
 from pyspark.sql import functions as F
 
 from probagg.functions import cumulants as C
 from probagg.functions import hashing as H
-from probagg.model import NotIndependent, UncertainStream, clip, quality
+from probagg.model import NotIndependent, UncertainStream, clip, observed, quality
 from probagg.operators import exact, relational, setops, worlds
 from probagg.plans import metrics, planner
 from probagg.sources import workloads as W
@@ -92,6 +93,8 @@ def test_edges(spark):
     assert UncertainStream.of(bad, "item", "p").df.count() == 1
     q = quality(bad).first()
     assert (q.rows, q.null_item, q.negative_item, q.null_p, q.nan_p, q.zero_p, q.out_of_range_p) == (8, 1, 1, 1, 1, 1, 2)
+    seen = Observation("rows")
+    assert observed(bad, seen).count() == 8 and seen.get == {"rows": 8, "nulls": 2, "out_of_range": 4}
     assert [r[0] for r in bad.select(clip(F.col("p"))).collect()][2:5] == [0.0, 0.0, 1.0]
     with pytest.raises(ValueError):
         worlds.enumerate_worlds(stream(spark, [(1, 0.5)] * 21))
