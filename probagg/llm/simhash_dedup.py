@@ -18,6 +18,7 @@ columns are ignored. An empty table gives an empty one. Fingerprints of all docu
 from __future__ import annotations
 
 import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -184,42 +185,58 @@ def near_groups(docs: DataFrame, words: int = 3, radius: int = 2, limit: int = L
 
 # ---------------------------------------------------------------- one document of each group
 
-#: Shingle slices of a document: how many of each of two sizes, the least shingles in one; entries of a sketch.
-SLICES, SLICE_LEAST, SKETCH = 12, 6, 256
-SIMILARITY, NEAR = 0.8, 3
+#: Entries of a sketch; shingles that the order puts last, at most, and in how many texts of a part of all they are.
+SKETCH, FREQUENT, OFTEN, PART = 256, 20_000, 4, 16
+#: Members of a large bucket that one task pairs with the others.
+BLOCK = 256
+SIMILARITY = 0.8
 
 
-def _signatures(words: int):
-    """fp of all shingles; keys of the fingerprints of slices; the SKETCH least different hashes, cut to 32 bits.
+def shingle_set(text: str, words: int) -> np.ndarray:
+    """The text's different shingle hashes (uint64), ascending."""
+    return np.unique(np.array(shingle_hashes(text, words), np.uint64))
 
-    A document with a few changed words has most shingles in common with its copy, but a fingerprint of all of them may
-    differ in more bits than tables can cover. So its shingles are dealt into slices by their hash; slices without a
-    changed shingle have equal fingerprints. There are as many slices as give SLICE_LEAST to twice as many shingles
-    (and half as many, since the copy may be on the other side of a power of two); the first SLICES of each are used.
+
+def _frequent(rows: DataFrame, words: int) -> np.ndarray:
+    """Hashes that many texts have, from every PART-th text; for the order of shingles only, so any set will do."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for t in b["text"]:
+                yield pd.DataFrame({"h": shingle_set(t, words).view(np.int64)})
+
+    part = rows.filter(F.pmod(F.xxhash64("c"), F.lit(PART)) == 0).select("text")
+    often = part.mapInPandas(run, "h long").groupBy("h").agg(F.count(F.lit(1)).alias("m")).filter(F.col("m") >= OFTEN)
+    return np.sort(np.array([r.h for r in often.orderBy(F.desc("m"), "h").limit(FREQUENT).collect()], np.int64).view(np.uint64))
+
+
+def _signatures(words: int, similarity: float, frequent: np.ndarray):
+    """s, the hash of the shingle set; its size n; the keys; the SKETCH least different hashes, cut to 32 bits.
+
+    Sets with a Jaccard similarity of `similarity` share at least that part of either one. So in any order that is the
+    same for all texts, their first common shingle is among the first n - similarity * n + 1 of both: these are the
+    keys. The order is by hash, with frequent shingles last.
     """
 
-    def one(hashes: list[int]) -> tuple[int, int, list[tuple[int, int]], bytes]:
-        h = np.array(sorted(set(hashes)), np.uint64)
-        if not len(h):
-            return 0, 0, [], b""
-        groups, names = [np.array(hashes, np.uint64)], [-1]
-        fine = max(0, (len(h) // SLICE_LEAST).bit_length() - 1)
-        for level in {fine, max(0, fine - 1)}:
-            part = (h >> np.uint64(20)) & np.uint64((1 << level) - 1)
-            for i in range(min(SLICES, 1 << level)):
-                x = h[part == i]
-                if len(x):
-                    groups.append(x)
-                    names.append(level << 8 | i)
-        prints = majority(np.concatenate(groups), np.array([len(g) for g in groups])).view(np.int64).tolist()
+    def one(text: str) -> tuple[int, int, np.ndarray, bytes]:
+        h = shingle_set(text, words)
+        n = len(h)
+        name = set_name(h)
+        if len(frequent):
+            at = np.minimum(np.searchsorted(frequent, h), len(frequent) - 1)
+            late = frequent[at] == h
+            order = np.concatenate([h[~late], h[late]])
+        else:
+            order = h
+        keys = order[: n - math.ceil(similarity * n - 1e-9) + 1] if n else order
         sketch = np.sort((h * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32))[:SKETCH].astype("<u4").tobytes()
-        return prints[0], len(h), [{"slot": n, "key": k} for n, k in zip(names[1:], prints[1:])], sketch
+        return name, n, keys.view(np.int64), sketch
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for at in range(0, len(b), 512):
                 c = b.iloc[at : at + 512]
-                made = pd.DataFrame([one(shingle_hashes(t, words)) for t in c["text"]], columns=["fp", "n", "keys", "sketch"])
+                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys", "sketch"])
                 made.insert(0, "c", c["c"].to_numpy())
                 made.insert(0, "d", c["d"].to_numpy())
                 yield made
@@ -227,6 +244,55 @@ def _signatures(words: int):
     return run
 
 
+def set_name(h: np.ndarray) -> int:
+    """A name (signed 64 bits) for a set of hashes."""
+    import xxhash
+
+    return signed(xxhash.xxh64_intdigest(h.tobytes(), SEED))
+
+
+def _buckets(sig: DataFrame) -> DataFrame:
+    """l: the different sets of texts with a key in common, two members (n, s) at least, by n."""
+    met = sig.select(F.explode("keys").alias("key"), "n", "s")
+    shared = met.groupBy("key").agg(F.min("s").alias("lo"), F.max("s").alias("hi")).filter("lo < hi").select("key")
+    lists = met.join(shared, "key").groupBy("key").agg(F.array_sort(F.collect_set(F.struct("n", "s"))).alias("l"))
+    return materialise(lists.select("l").distinct())
+
+
+def _first_pairs(buckets: DataFrame, similarity: float) -> DataFrame:
+    """(a, b) of each bucket: neighbours by size, and the least one with every other; as many as members."""
+    rest = F.slice("l", F.lit(2), F.size("l") - 1)
+    star = F.transform(rest, lambda x: F.struct(F.get("l", 0).alias("x"), x.alias("y")))
+    chain = F.transform(rest, lambda x, i: F.struct(F.get("l", i).alias("x"), x.alias("y")))
+    both = buckets.select(F.explode(F.concat(star, chain)).alias("p")).filter(F.col("p.x.n") >= similarity * F.col("p.y.n") - 1e-6)
+    return both.select(F.least("p.x.s", "p.y.s").alias("a"), F.greatest("p.x.s", "p.y.s").alias("b")).distinct()
+
+
+def _other_pairs(buckets: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
+    """(a, b): all pairs of a bucket that are not yet in one component; a large bucket's are made by several tasks."""
+    many = buckets.filter(F.size("l") > 3).select(F.monotonically_increasing_id().alias("bucket"), "l")
+    many = materialise(many)
+    named = many.select("bucket", F.explode("l").alias("x")).select("bucket", "x.n", "x.s")
+    named = named.join(roots, F.col("s") == F.col("node"), "left").select("bucket", "n", "s", F.coalesce("root", "s").alias("r"))
+    split = named.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi")).filter("lo < hi").select("bucket")
+    lists = named.join(split, "bucket").groupBy("bucket").agg(F.array_sort(F.collect_list(F.struct("n", "s", "r"))).alias("l")).select("l").distinct()
+    blocks = lists.select(F.explode(F.sequence(F.lit(0), F.size("l") - 1, F.lit(BLOCK))).alias("at"), F.col("l")).select(
+        "at", F.transform("l", lambda x: x["n"]).alias("n"), F.transform("l", lambda x: x["s"]).alias("s"), F.transform("l", lambda x: x["r"]).alias("r")
+    )
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for at, n, s, r in zip(b["at"], b["n"], b["s"], b["r"], strict=True):
+                n, s, r = np.asarray(n), np.asarray(s, np.int64), np.asarray(r, np.int64)
+                for i in range(at, min(at + BLOCK, len(n))):
+                    j = np.arange(i + 1, len(n))
+                    j = j[(n[i] >= similarity * n[j] - 1e-6) & (r[i] != r[j])]
+                    if len(j):
+                        yield pd.DataFrame({"a": np.minimum(s[i], s[j]), "b": np.maximum(s[i], s[j])})
+
+    return blocks.repartition("at", F.xxhash64("s")).mapInPandas(run, "a long, b long").distinct()
+
+
 def _alike(similarity: float):
     def jaccard(n_a: pd.Series, a: pd.Series, n_b: pd.Series, b: pd.Series) -> pd.Series:
         out = []
@@ -242,29 +308,29 @@ def _alike(similarity: float):
     return F.pandas_udf(jaccard, "boolean")
 
 
-def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, radius: int = NEAR, text: str = "text") -> DataFrame:
+def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, text: str = "text") -> DataFrame:
     """docs without all but one document (the least doc_id) of each group of near copies; columns as they were.
 
-    Two texts are linked if they meet in a table (of the whole fingerprint's covering masks, or of a slice's) and the
-    Jaccard similarity of their shingle sets is `similarity` or more: exact up to SKETCH shingles, else estimated from
-    the sketches. Equal texts are one node. In a bucket each text is compared with the bucket's least one.
+    Two texts are linked if the Jaccard similarity of their shingle sets is `similarity` or more. Every such pair has a
+    key in common (see _signatures). Equal sets are one node. Of a bucket, neighbours by size and the least member with
+    the others are tried first, then every pair that these links do not connect: nothing is left out, and a bucket of
+    copies of one text costs as many trials as it has members.
     """
     content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
     low = F.lit(-(1 << 63))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), low).alias("d"), content.alias("c"), text_or_empty(text).alias("text"))
-    sig = materialise(rows.mapInPandas(_signatures(words), "d long, c long, fp long, n long, keys array<struct<slot:int,key:long>>, sketch binary"))
-    nodes = sig.select("c", "fp", "keys").groupBy("c").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys"))
-    masks = F.lit([signed(m) for _, m in mask_levels(radius)[0]])
-    tables = F.transform(masks, lambda m, i: F.struct((-1 - i).cast("int").alias("slot"), F.col("fp").bitwiseAND(m).alias("key")))
-    met = nodes.select("c", F.explode(F.concat("keys", tables)).alias("x")).select("c", F.col("x.slot").alias("slot"), F.col("x.key").alias("key"))
-    met = materialise(met)
-    centre = met.groupBy("slot", "key").agg(F.min("c").alias("a"), F.count(F.lit(1)).alias("m")).filter("m > 1").select("slot", "key", "a")
-    pairs = met.join(centre, ["slot", "key"]).filter("a <> c").select("a", F.col("c").alias("b")).distinct()
-    sketches = sig.select("c", "n", "sketch").dropDuplicates(["c"])
-    of = lambda x: sketches.select(F.col("c").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}"))
-    linked = pairs.join(of("a"), "a").join(of("b"), "b").filter(_alike(similarity)("n_a", "s_a", "n_b", "s_b")).select("a", "b")
-    roots = components(linked)
-    named = sig.select("d", "c").join(roots, F.col("c") == F.col("node"), "left").select("d", "c", F.coalesce("root", "c").alias("root"))
+    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>, sketch binary"))
+    buckets = _buckets(sig)
+    sketches = sig.select("s", "n", "sketch").dropDuplicates(["s"])
+    of = lambda x: sketches.select(F.col("s").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}"))
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        return pairs.join(of("a"), "a").join(of("b"), "b").filter(_alike(similarity)("n_a", "s_a", "n_b", "s_b")).select("a", "b")
+
+    first = materialise(linked(_first_pairs(buckets, similarity)))
+    more = materialise(linked(_other_pairs(buckets, components(first), similarity)))
+    roots = components(first.unionByName(more))
+    named = sig.select("d", "c", "s").join(roots, F.col("s") == F.col("node"), "left").select("d", "c", F.coalesce("root", "s").alias("root"))
     kept = named.groupBy("root").agg(F.min(F.struct("d", "c")).alias("k")).select(F.col("k.d").alias("_s_d"), F.col("k.c").alias("_s_c"))
     marked = docs.withColumn("_s_k", F.coalesce(F.col("doc_id").cast("long"), low)).withColumn("_s_h", content)
     return marked.join(kept, (F.col("_s_k") == F.col("_s_d")) & (F.col("_s_h") == F.col("_s_c")), "left_semi").dropDuplicates(["_s_k", "_s_h"]).drop("_s_k", "_s_h")

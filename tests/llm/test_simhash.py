@@ -70,3 +70,55 @@ def test_components_of_a_long_path(spark):
 def test_empty(spark):
     assert S.near_groups(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     assert S.majority(np.empty(0, np.uint64), np.array([0, 0])).tolist() == [0, 0]
+
+
+def kept_by_brute_force(rows, words=5):
+    """ids of the texts that stay: the least one of each group that links with J >= 0.8 connect."""
+    sets, rows = [], sorted(rows)
+    for _, t in rows:
+        w = t.split()
+        sets.append({tuple(w[i : i + words]) for i in range(max(1, len(w) - words + 1))})
+    root = list(range(len(rows)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            both = len(x & sets[j])
+            if 5 * both >= 4 * (len(x) + len(sets[j]) - both):
+                p, q = find(i), find(j)
+                root[max(p, q)] = min(p, q)
+    return sorted({rows[find(i)][0] for i in range(len(rows))})
+
+
+def test_every_link_of_short_texts_is_found(spark):
+    """Pairs of 50 to 100 words with J just above 0.8 and just below, each pair by itself."""
+    pick = random.Random(8)
+    rows = []
+    for k in range(300):
+        n = pick.randint(50, 100)
+        w = [f"w{k}x{i}" for i in range(n)]
+        v = list(w)
+        cut = max(1, round((n - 4) * pick.choice([0.09, 0.11, 0.13])))  # shingles that differ on either side
+        v[-1] = "new"
+        for i in range(1, cut):
+            v[-1 - i] = f"new{i}"
+        rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(v))]
+    got = sorted(r.doc_id for r in S.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == kept_by_brute_force(rows) and 300 < len(got) < 600
+
+
+def test_links_of_a_drifting_group_are_found(spark):
+    """Each text is like its neighbours only, so most buckets have a least text that is unlike the others."""
+    rows = []
+    for k in range(4):
+        order = list(range(40))
+        random.Random(k).shuffle(order)
+        for i, d in enumerate(order):  # text i has words i * 4 ... of a long line of words
+            if i != 20:
+                rows.append((k * 100 + d, " ".join(f"k{k}w{x}" for x in range(i * 4, i * 4 + 60))))
+    got = sorted(r.doc_id for r in S.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == kept_by_brute_force(rows) and len(got) == 8
