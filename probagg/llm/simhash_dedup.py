@@ -185,8 +185,8 @@ def near_groups(docs: DataFrame, words: int = 3, radius: int = 2, limit: int = L
 
 # ---------------------------------------------------------------- one document of each group
 
-#: Entries of a sketch; shingles that the order puts last, at most, and in how many texts of a part of all they are.
-SKETCH, FREQUENT, OFTEN, PART = 256, 20_000, 4, 16
+#: Shingles that the order puts last, at most, and in how many texts of a part of all they are.
+FREQUENT, OFTEN, PART = 20_000, 4, 16
 #: Members of a large bucket that one task pairs with the others.
 BLOCK = 256
 SIMILARITY = 0.8
@@ -211,14 +211,14 @@ def _frequent(rows: DataFrame, words: int) -> np.ndarray:
 
 
 def _signatures(words: int, similarity: float, frequent: np.ndarray):
-    """s, the hash of the shingle set; its size n; the keys; the SKETCH least different hashes, cut to 32 bits.
+    """s, the hash of the shingle set; its size n; the keys.
 
     Sets with a Jaccard similarity of `similarity` share at least that part of either one. So in any order that is the
     same for all texts, their first common shingle is among the first n - similarity * n + 1 of both: these are the
     keys. The order is by hash, with frequent shingles last.
     """
 
-    def one(text: str) -> tuple[int, int, np.ndarray, bytes]:
+    def one(text: str) -> tuple[int, int, np.ndarray]:
         h = shingle_set(text, words)
         n = len(h)
         name = set_name(h)
@@ -229,14 +229,13 @@ def _signatures(words: int, similarity: float, frequent: np.ndarray):
         else:
             order = h
         keys = order[: n - math.ceil(similarity * n - 1e-9) + 1] if n else order
-        sketch = np.sort((h * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32))[:SKETCH].astype("<u4").tobytes()
-        return name, n, keys.view(np.int64), sketch
+        return name, n, keys.view(np.int64)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for at in range(0, len(b), 512):
                 c = b.iloc[at : at + 512]
-                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys", "sketch"])
+                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys"])
                 made.insert(0, "c", c["c"].to_numpy())
                 made.insert(0, "d", c["d"].to_numpy())
                 yield made
@@ -293,25 +292,22 @@ def _other_pairs(buckets: DataFrame, roots: DataFrame, similarity: float) -> Dat
     return blocks.repartition("at", F.xxhash64("s")).mapInPandas(run, "a long, b long").distinct()
 
 
-def _alike(similarity: float):
-    def jaccard(n_a: pd.Series, a: pd.Series, n_b: pd.Series, b: pd.Series) -> pd.Series:
-        out = []
-        for m, x, n, y in zip(n_a, a, n_b, b, strict=True):
-            x, y = np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")
-            both = np.union1d(x, y)
-            if m > SKETCH or n > SKETCH:
-                both = both[:SKETCH]
-            common = np.intersect1d(np.intersect1d(x, y, assume_unique=True), both, assume_unique=True)
-            out.append(len(common) >= similarity * len(both))
-        return pd.Series(out)
+def _sets(words: int):
+    """s and h, the whole shingle set."""
 
-    return F.pandas_udf(jaccard, "boolean")
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for at in range(0, len(b), 256):
+                c = b.iloc[at : at + 256]
+                yield pd.DataFrame({"s": c["s"].to_numpy(), "h": [shingle_set(t, words).view(np.int64) for t in c["text"]]})
+
+    return run
 
 
 def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, text: str = "text") -> DataFrame:
     """docs without all but one document (the least doc_id) of each group of near copies; columns as they were.
 
-    Two texts are linked if the Jaccard similarity of their shingle sets is `similarity` or more. Every such pair has a
+    Two texts are linked if the Jaccard similarity of their whole shingle sets is `similarity` or more. Every such pair has a
     key in common (see _signatures). Equal sets are one node. Of a bucket, neighbours by size and the least member with
     the others are tried first, then every pair that these links do not connect: nothing is left out, and a bucket of
     copies of one text costs as many trials as it has members.
@@ -319,13 +315,18 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, te
     content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
     low = F.lit(-(1 << 63))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), low).alias("d"), content.alias("c"), text_or_empty(text).alias("text"))
-    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>, sketch binary"))
+    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>"))
     buckets = _buckets(sig)
-    sketches = sig.select("s", "n", "sketch").dropDuplicates(["s"])
-    of = lambda x: sketches.select(F.col("s").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}"))
+    # of each set in a bucket, one text is hashed once more: whole sets are stored and moved for candidates only
+    asked = buckets.select(F.explode("l").alias("x")).select("x.s").distinct()
+    asked = materialise(sig.groupBy("s").agg(F.min(F.struct("d", "c")).alias("x")).join(asked, "s").select("s", "x.d", "x.c"))
+    sets = materialise(rows.join(asked, ["d", "c"]).dropDuplicates(["d", "c"]).select("s", "text").mapInPandas(_sets(words), "s long, h array<long>"))
+    of = lambda x: sets.select(F.col("s").alias(x), F.col("h").alias(f"h_{x}"))
 
     def linked(pairs: DataFrame) -> DataFrame:
-        return pairs.join(of("a"), "a").join(of("b"), "b").filter(_alike(similarity)("n_a", "s_a", "n_b", "s_b")).select("a", "b")
+        both = F.size(F.array_intersect("h_a", "h_b"))
+        alike = both >= similarity * (F.size("h_a") + F.size("h_b") - both)
+        return pairs.join(of("a"), "a").join(of("b"), "b").filter(alike).select("a", "b")
 
     first = materialise(linked(_first_pairs(buckets, similarity)))
     more = materialise(linked(_other_pairs(buckets, components(first), similarity)))

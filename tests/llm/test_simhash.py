@@ -122,3 +122,13 @@ def test_links_of_a_drifting_group_are_found(spark):
                 rows.append((k * 100 + d, " ".join(f"k{k}w{x}" for x in range(i * 4, i * 4 + 60))))
     got = sorted(r.doc_id for r in S.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == kept_by_brute_force(rows) and len(got) == 8
+
+
+def test_long_texts_near_the_limit_are_judged_exactly(spark):
+    """Pairs of 700 words with J from 0.78 to 0.82: one run of words is changed, so J is (696 - c) / (696 + c)."""
+    rows = []
+    for k, cut in enumerate(list(range(68, 87)) * 2):
+        w = [f"t{k}w{i}" for i in range(700)]
+        rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(w[: 700 - cut] + [f"new{k}x{i}" for i in range(cut)]))]
+    got = sorted(r.doc_id for r in S.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == kept_by_brute_force(rows) and 38 < len(got) < 76
