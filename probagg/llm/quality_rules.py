@@ -4,7 +4,7 @@ Lines are normalised (lower case, white space folded) and hashed; for each host
 counted, exact copies of a text as one document. A line is boilerplate of a host if more than `min_docs` and more than
 `share` of the host's distinct documents have it. Documents are rejected by the base rules (too few words; too many
 words inside repeated three-word windows), or as depleted: with boilerplate removed, less than `left` of their words
-remain.
+remain. keep_good() returns the kept documents without their boilerplate lines; the query gives the verdicts.
 
 Nulls: a null text has no words and no lines; a null host is a host of its own. Rows with equal doc_ids are judged each
 on its own text. Extra columns are ignored. Only DataFrame functions. The text is read once; hashes and counts of lines
@@ -27,6 +27,11 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(text, f"[{BLANK}]+", -1), lambda w: w != "")
 
 
+def line_hash(line: Column) -> Column:
+    """Of the line in lower case with white space folded."""
+    return F.xxhash64(F.lower(F.trim(F.regexp_replace(line, f"[{BLANK}]+", " "))))
+
+
 def base_counts(docs: DataFrame, text: str, keep: list[str]) -> DataFrame:
     """keep, and n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words (long), lines array<string>."""
     step = docs.select(*keep, F.coalesce(F.col(text).cast("string"), F.lit("")).alias("_t"))
@@ -49,12 +54,11 @@ def base_counts(docs: DataFrame, text: str, keep: list[str]) -> DataFrame:
 
 def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: int = MIN_DOCS, share: float = SHARE, left: float = LEFT, keys: bool = False) -> DataFrame:
     """doc_id, the base columns, base_failed, n_removed_words, n_removed_lines, kept (with `keys`: host and content, the
-    text's hash); one row for each row of docs."""
+    text's hash, and gone, the hashes of its boilerplate lines or null); one row for each row of docs."""
     rows = docs.select(F.col("doc_id").alias("doc_id"), F.coalesce(F.col(host).cast("string"), F.lit("")).alias("host"), F.col(text).cast("string").alias("text"))
     counted = base_counts(rows.withColumn("content", F.xxhash64("text")), "text", ["doc_id", "host", "content"])
-    folded = lambda x: F.lower(F.trim(F.regexp_replace(x, f"[{BLANK}]+", " ")))
     stored = materialise(
-        counted.withColumn("lines", F.transform("lines", lambda x: F.struct(F.xxhash64(folded(x)).alias("h"), F.size(words_of(x)).alias("n"))))
+        counted.withColumn("lines", F.transform("lines", lambda x: F.struct(line_hash(x).alias("h"), F.size(words_of(x)).alias("n"))))
         .withColumn("row", F.monotonically_increasing_id())
     )
     seen = stored.select("host", "content", F.explode(F.array_distinct(F.transform("lines", lambda x: x["h"]))).alias("h"))
@@ -62,7 +66,7 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: i
     per_host = stored.groupBy("host", "content").agg(F.lit(1).alias("one")).groupBy("host").agg(F.count("one").alias("all_docs"))
     often = per_line.filter(F.col("docs") > min_docs).join(per_host, "host").filter(F.col("docs") > share * F.col("all_docs")).select("host", "h")
     lines = stored.select("row", "host", F.explode("lines").alias("l")).select("row", "host", F.col("l.h").alias("h"), F.col("l.n").alias("n"))
-    gone = lines.join(often, ["host", "h"]).groupBy("row").agg(F.sum("n").alias("n_removed_words"), F.count("n").alias("n_removed_lines"))
+    gone = lines.join(often, ["host", "h"]).groupBy("row").agg(F.sum("n").alias("n_removed_words"), F.count("n").alias("n_removed_lines"), *([F.collect_set("h").alias("gone")] if keys else []))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > int(100 * MAX_REPEAT) * F.col("n_words"))
     out = stored.drop("lines", *([] if keys else ["content", "host"])).join(gone, "row", "left").na.fill(0, ["n_removed_words", "n_removed_lines"])
     return out.withColumn("base_failed", failed).withColumn(
@@ -71,10 +75,14 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: i
 
 
 def keep_good(docs: DataFrame, text: str = "text", host: str = "source") -> DataFrame:
-    """The rows of docs that the verdict keeps; columns as they were."""
-    good = judge(docs, text, host, keys=True).filter("kept").select(F.col("doc_id").alias("_q_d"), F.col("content").alias("_q_c"), F.col("host").alias("_q_h")).distinct()
+    """The rows of docs that the verdict keeps, without the boilerplate lines of their host in the text (blank lines and
+    all other lines stay as they were, a text without such lines too); other columns as they were."""
+    verdict = judge(docs, text, host, keys=True).filter("kept")
+    good = verdict.select(F.col("doc_id").alias("_q_d"), F.col("content").alias("_q_c"), F.col("host").alias("_q_h"), F.col("gone").alias("_q_g")).dropDuplicates(["_q_d", "_q_c", "_q_h"])
     same = F.col("doc_id").eqNullSafe(F.col("_q_d")) & (F.xxhash64(F.col(text).cast("string")) == F.col("_q_c")) & (F.coalesce(F.col(host).cast("string"), F.lit("")) == F.col("_q_h"))
-    return docs.join(good, same, "left_semi")
+    left = F.filter(F.split(F.col(text), "\n", -1), lambda x: ~(x.rlike(f"[^{BLANK}]") & F.array_contains("_q_g", line_hash(x))))
+    cleaned = F.when(F.col("_q_g").isNull(), F.col(text)).otherwise(F.array_join(left, "\n"))
+    return docs.join(good, same).withColumn(text, cleaned).select(docs.columns)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -87,3 +87,15 @@ def test_one_of_each_group_stays(spark):
     ids = sorted(str(r.doc_id) for r in got.collect())
     assert ids == sorted([str(i * 10) for i in range(20)] + ["1000", "1002", "None"])
     assert simhash_dedup.keep_one(df.limit(0)).count() == 0
+
+
+def test_boilerplate_lines_go_from_kept_texts(spark):
+    own = lambda i, k: " ".join(f"w{i}x{k}x{j}" for j in range(30))
+    rows = [(i, f"{own(i, 0)}\n\n  Read  MORE\tabout us \n{own(i, 1)}\nread more about us", "en", "a" if i < 30 else "b", 7) for i in range(45)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars int")
+    got = corpus_pipeline.quality(spark, docs, "")
+    assert got.dtypes == docs.dtypes
+    want = {i: f"{own(i, 0)}\n\n{own(i, 1)}" if i < 30 else rows[i][1] for i in range(45)}  # 15 texts are too few on b
+    got = got.collect()
+    assert {r.doc_id: r.text for r in got} == want and len(got) == 45
+    assert all(r.n_chars == len(r.text) for r in got)
