@@ -186,7 +186,9 @@ def near_groups(docs: DataFrame, words: int = 3, radius: int = 2, limit: int = L
 # ---------------------------------------------------------------- one document of each group
 
 #: Shingles that the order puts last, at most, and in how many texts of a part of all they are.
-FREQUENT, OFTEN, PART = 20_000, 4, 16
+FREQUENT, OFTEN, PART = 50_000, 3, 16
+#: Cells of a histogram of a set's hashes.
+CELLS = 256
 #: Members of a large bucket that one task pairs with the others.
 BLOCK = 256
 SIMILARITY = 0.8
@@ -211,14 +213,14 @@ def _frequent(rows: DataFrame, words: int) -> np.ndarray:
 
 
 def _signatures(words: int, similarity: float, frequent: np.ndarray):
-    """s, the hash of the shingle set; its size n; the keys.
+    """s, the hash of the shingle set; its size n; the keys; a histogram of the hashes, cut to a byte a cell.
 
     Sets with a Jaccard similarity of `similarity` share at least that part of either one. So in any order that is the
     same for all texts, their first common shingle is among the first n - similarity * n + 1 of both: these are the
     keys. The order is by hash, with frequent shingles last.
     """
 
-    def one(text: str) -> tuple[int, int, np.ndarray]:
+    def one(text: str) -> tuple[int, int, np.ndarray, bytes]:
         h = shingle_set(text, words)
         n = len(h)
         name = set_name(h)
@@ -229,13 +231,14 @@ def _signatures(words: int, similarity: float, frequent: np.ndarray):
         else:
             order = h
         keys = order[: n - math.ceil(similarity * n - 1e-9) + 1] if n else order
-        return name, n, keys.view(np.int64)
+        cells = np.minimum(np.bincount((h >> np.uint64(24)).astype(np.int64) % CELLS, minlength=CELLS), 255)
+        return name, n, keys.view(np.int64), cells.astype(np.uint8).tobytes()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for at in range(0, len(b), 512):
                 c = b.iloc[at : at + 512]
-                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys"])
+                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys", "cells"])
                 made.insert(0, "c", c["c"].to_numpy())
                 made.insert(0, "d", c["d"].to_numpy())
                 yield made
@@ -283,13 +286,27 @@ def _other_pairs(buckets: DataFrame, roots: DataFrame, similarity: float) -> Dat
         for b in batches:
             for at, n, s, r in zip(b["at"], b["n"], b["s"], b["r"], strict=True):
                 n, s, r = np.asarray(n), np.asarray(s, np.int64), np.asarray(r, np.int64)
+                found, size = [], 0
                 for i in range(at, min(at + BLOCK, len(n))):
-                    j = np.arange(i + 1, len(n))
-                    j = j[(n[i] >= similarity * n[j] - 1e-6) & (r[i] != r[j])]
-                    if len(j):
-                        yield pd.DataFrame({"a": np.minimum(s[i], s[j]), "b": np.maximum(s[i], s[j])})
+                    j = i + 1 + np.flatnonzero((n[i] >= similarity * n[i + 1 :] - 1e-6) & (r[i] != r[i + 1 :]))
+                    found.append((np.minimum(s[i], s[j]), np.maximum(s[i], s[j])))
+                    size += len(j)
+                    if size > 50_000 or i + 1 == min(at + BLOCK, len(n)):
+                        yield pd.DataFrame({"a": np.concatenate([x for x, _ in found]), "b": np.concatenate([y for _, y in found])})
+                        found, size = [], 0
 
-    return blocks.repartition("at", F.xxhash64("s")).mapInPandas(run, "a long, b long").distinct()
+    return blocks.repartition(int(buckets.sparkSession.conf.get("spark.sql.shuffle.partitions")), "at", F.xxhash64("s")).mapInPandas(run, "a long, b long").distinct()
+
+
+def _possible(similarity: float):
+    """False if the histograms alone show that two sets are not alike: they differ in no less than their cells do."""
+
+    def judge(n_a: pd.Series, a: pd.Series, n_b: pd.Series, b: pd.Series) -> pd.Series:
+        x, y = (np.frombuffer(b"".join(z), np.uint8).reshape(-1, CELLS).astype(np.int32) for z in (a, b))
+        apart = np.abs(x - y).sum(axis=1)
+        return pd.Series(apart <= (1 - similarity) / (1 + similarity) * (n_a + n_b).to_numpy() + 1e-6)
+
+    return F.pandas_udf(judge, "boolean")
 
 
 def _sets(words: int):
@@ -315,18 +332,22 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, te
     content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
     low = F.lit(-(1 << 63))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), low).alias("d"), content.alias("c"), text_or_empty(text).alias("text"))
-    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>"))
+    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>, cells binary"))
     buckets = _buckets(sig)
-    # of each set in a bucket, one text is hashed once more: whole sets are stored and moved for candidates only
-    asked = buckets.select(F.explode("l").alias("x")).select("x.s").distinct()
-    asked = materialise(sig.groupBy("s").agg(F.min(F.struct("d", "c")).alias("x")).join(asked, "s").select("s", "x.d", "x.c"))
-    sets = materialise(rows.join(asked, ["d", "c"]).dropDuplicates(["d", "c"]).select("s", "text").mapInPandas(_sets(words), "s long, h array<long>"))
-    of = lambda x: sets.select(F.col("s").alias(x), F.col("h").alias(f"h_{x}"))
+    texts = sig.groupBy("s").agg(F.min(F.struct("d", "c", "n", "cells")).alias("x"))
+    texts = materialise(texts.join(buckets.select(F.explode("l").alias("x")).select("x.s").distinct(), "s").select("s", "x.*"))
+    cells = lambda x: texts.select(F.col("s").alias(x), F.col("n").alias(f"n_{x}"), F.col("cells").alias(f"c_{x}"))
 
     def linked(pairs: DataFrame) -> DataFrame:
+        near = pairs.join(cells("a"), "a").join(cells("b"), "b").filter(_possible(similarity)("n_a", "c_a", "n_b", "c_b"))
+        near = materialise(near.select("a", "b"))
+        # whole sets are made, stored and moved for these pairs only
+        asked = near.select(F.explode(F.array("a", "b")).alias("s")).distinct().join(texts.select("s", "d", "c"), "s")
+        sets = materialise(rows.join(asked, ["d", "c"]).dropDuplicates(["d", "c"]).select("s", "text").mapInPandas(_sets(words), "s long, h array<long>"))
+        of = lambda x: sets.select(F.col("s").alias(x), F.col("h").alias(f"h_{x}"))
         both = F.size(F.array_intersect("h_a", "h_b"))
         alike = both >= similarity * (F.size("h_a") + F.size("h_b") - both)
-        return pairs.join(of("a"), "a").join(of("b"), "b").filter(alike).select("a", "b")
+        return near.join(of("a"), "a").join(of("b"), "b").filter(alike).select("a", "b")
 
     first = materialise(linked(_first_pairs(buckets, similarity)))
     more = materialise(linked(_other_pairs(buckets, components(first), similarity)))
