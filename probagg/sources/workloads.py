@@ -120,23 +120,27 @@ def words_linkage(spark: SparkSession, sf_dir: str, words: int = 4) -> Uncertain
 
 
 def cosine_linkage(spark: SparkSession, sf_dir: str, least: float = 0.2, block: int = 500) -> UncertainStream:
-    """W7: pairs of embeddings with cosine > least; item is the lower id. A stated query block against all rows.
+    """W7: pairs of embeddings with cosine > least; item is the lower id. All rows against all.
 
-    Queries are the vectors with id below `block`, sent to the workers as one matrix; each row is compared with them by
-    one vectorised product, so work is rows times block, not rows squared.
+    Rows are dealt into blocks of about `block`; each two blocks are one group, compared by one matrix product.
     """
     import numpy as np
     import pandas as pd
 
     rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    asked = rows.filter(F.col("vec_id") < block).orderBy("vec_id").collect()
-    ids, matrix = np.array([r.vec_id for r in asked]), np.array([r.embedding for r in asked], np.float64)
-
-    def near(batches):
-        for b in batches:
-            v = np.stack(b["embedding"].to_numpy()).astype(np.float64)
-            c = v @ matrix.T
-            i, j = np.nonzero((c > least) & (ids[None, :] < b["vec_id"].to_numpy()[:, None]))
-            yield pd.DataFrame({"a": ids[j], "b": b["vec_id"].to_numpy()[i], "p": np.minimum(1.0, c[i, j])})
-
-    return UncertainStream.of(rows.mapInPandas(near, "a long, b long, p double"), "a", "p", H.chain([F.col("a"), F.col("b")]))
+    blocks = max(1, -(-rows.count() // block))
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
+    dealt = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.withColumn("i", F.least("own", "other")).withColumn("j", F.greatest("own", "other"))
+
+    def near(g: pd.DataFrame) -> pd.DataFrame:
+        x, y = g[g["own"] == g["i"].iloc[0]], g[g["own"] == g["j"].iloc[0]]
+        if not len(x) or not len(y):
+            return pd.DataFrame({"a": [], "b": [], "p": []}).astype({"a": "int64", "b": "int64", "p": "float64"})
+        c = np.stack(x["embedding"].to_numpy()).astype(np.float64) @ np.stack(y["embedding"].to_numpy()).astype(np.float64).T
+        a, b = x["vec_id"].to_numpy()[:, None], y["vec_id"].to_numpy()[None, :]
+        hit = (c > least) & ((a < b) if g["i"].iloc[0] == g["j"].iloc[0] else (a != b))
+        return pd.DataFrame({"a": np.minimum(a, b)[hit], "b": np.maximum(a, b)[hit], "p": np.minimum(1.0, c[hit])})
+
+    pairs = dealt.groupBy("i", "j").applyInPandas(near, "a long, b long, p double")
+    return UncertainStream.of(pairs, "a", "p", H.chain([F.col("a"), F.col("b")]))

@@ -5,6 +5,7 @@ import random
 from fractions import Fraction as Fr
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import Observation
 from pyspark.sql import functions as F
@@ -172,3 +173,17 @@ def test_planner_and_metrics():
     assert planner.space_bytes("occurrence", copies=fit["occurrence_copies"], levels=31) <= 1 << 20
     assert metrics.rel_error(9, 10) == pytest.approx(0.1) and metrics.coverage([9, 12], 10, 0.1) == 0.5
     assert metrics.one_sided_violations({1: 2.0, 2: 1.0}, {1: 1.0, 2: 1.0}) == 1
+
+
+def test_all_embeddings_are_queries(spark, tmp_path):
+    from probagg.sources import workloads
+
+    rng = np.random.default_rng(3)
+    v = rng.normal(size=(1100, 8))
+    v = (v / np.linalg.norm(v, axis=1)[:, None]).astype(np.float32)
+    spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    c = v.astype(np.float64) @ v.astype(np.float64).T
+    i, j = np.nonzero(np.triu(c > 0.2, 1))
+    for block in (500, 5000):
+        got = workloads.cosine_linkage(spark, str(tmp_path), block=block).df.toPandas()
+        assert sorted(got["item"]) == sorted(i) and abs(got["p"].sum() - np.minimum(1, c[i, j]).sum()) < 1e-6
