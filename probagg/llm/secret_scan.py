@@ -97,10 +97,11 @@ def scan(docs: DataFrame, text: str = "text", scope: int = SCOPE) -> DataFrame:
     parts = stored.filter(F.size("weak") > 0).select("row", F.explode(F.concat("base", "weak")).alias("x")).select("row", F.col("x.k").alias("k"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
     roles = F.element_at(F.lit([ROLE[k] for k in KINDS]), F.col("k") + 1)
     parts = parts.withColumn("role", roles)
-    # of each cell and role the first and the last part are enough: they are the nearest to what lies outside of it
-    cell = F.floor(F.col("s") / scope)
-    edge = parts.withColumn("cell", cell).groupBy("row", "cell", "role").agg(F.min("s").alias("lo"), F.max("e").alias("hi"))
-    weak = parts.filter(F.col("k") >= 3).withColumn("near", F.explode(F.array(cell - 1, cell, cell + 1)))
+    # a part is in all cells that it touches; of each cell and role the first start and the last end are enough: they are
+    # the nearest to what lies outside of it
+    low, high = F.floor(F.col("s") / scope), F.floor((F.col("e") - 1) / scope)
+    edge = parts.withColumn("cell", F.explode(F.sequence(low, high))).groupBy("row", "cell", "role").agg(F.min("s").alias("lo"), F.max("e").alias("hi"))
+    weak = parts.filter(F.col("k") >= 3).withColumn("near", F.explode(F.sequence(low - 1, high + 1)))
     other = edge.select(F.col("row"), F.col("cell").alias("near"), F.col("role").alias("other"), "lo", "hi")
     close = weak.join(other, ["row", "near"]).filter((F.col("role") != F.col("other")) & (F.col("lo") < F.col("e") + scope) & (F.col("hi") > F.col("s") - scope))
     needs = F.when(F.col("role") == "place", F.array_contains("others", "id") & F.array_contains("others", "secret")).when(

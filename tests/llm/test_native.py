@@ -2,6 +2,8 @@ import hashlib
 import random
 import re
 
+from pyspark.sql import functions as F
+
 from probagg.llm import line_dedup, quality_rules, secret_scan
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -98,3 +100,28 @@ def test_weak_parts_need_their_complement(spark):
     got = {r.doc_id: r for r in secret_scan.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert [got[i].n_weak for i in range(1, 6)] == [0, 3, 0, 0, 1]
     assert "token:" in got[5].spans and got[5].spans.startswith("access:0:20")
+
+
+def test_weak_parts_beside_long_ones_by_brute_force(spark):
+    """Parts of over two scopes against a join of all parts by distance; a short scope makes every part a long one."""
+    from probagg.llm import secret_scan as X
+
+    pick = random.Random(5)
+    texts = ["host=https://" + "a" * 500 + ".example.com/x user: someone password = " + "Zz9" * pick.randint(10, 200) + " " * k + " login: me" for k in range(0, 12, 3)]
+    texts += [" ".join(pick.sample(t.split(" ") * 2, 8)) for t in texts]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    flat = docs.select("doc_id", *[X.matches(F.col("text"), k).alias(k) for k in X.KINDS]).collect()
+    for scope in (3, 20, 200):
+        want = {}
+        for r in flat:
+            parts = [(x["k"], x["s"], x["e"]) for k in X.KINDS for x in (r[k] or [])]
+            base = [x for x in parts if x[0] < 3]
+            weak = [w for w in parts if w[0] >= 3 and not any(b[1] < w[2] and w[1] < b[2] for b in base)]
+            role = lambda x: X.ROLE[X.KINDS[x[0]]]
+            n = 0
+            for w in weak:
+                o = {role(x) for x in base + weak if x[1] < w[2] + scope and x[2] > w[1] - scope} - {role(w)}
+                n += {"place": {"id", "secret"} <= o, "secret": bool(o & {"id", "place"})}.get(role(w), "secret" in o)
+            want[r.doc_id] = n
+        assert {r.doc_id: r.n_weak for r in X.scan(docs, scope=scope).collect()} == want
+    assert any(want.values())
