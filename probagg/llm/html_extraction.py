@@ -2,8 +2,8 @@
 
 Every text node has a root-to-leaf tag path. Per path the text's length, its punctuation and its nodes are added up; the
 ratios of length and of punctuation to nodes are smoothed along the page, fused by their product, and paths above the
-page's own threshold are content paths. The smallest element that holds nearly all content is the article; all of its
-blocks are returned, but for kinds that are never article text (menus, forms, scripts ...), by element or by the words
+page's own threshold are content paths. The marked articles, or else the smallest element that holds all content, are
+the article; all of its blocks and all blocks of content outside of it are returned, but for kinds that are never article text (menus, forms, scripts ...), by element or by the words
 in class, id and role.
 
 Character references are decoded, white space inside a block becomes one blank, blocks are trimmed and joined by one
@@ -52,8 +52,8 @@ TOKEN = re.compile(
 NAMED = re.compile(r"""\b(class|id|role|aria-label|hidden|style)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 MARKS = re.compile(r"[.,;:!?…。、，！？»«\"”“]")
-#: Share of the fused score that the article must hold; of the deviation above which a path is content.
-COVER, CUT = 0.9, 0.5
+#: Share of the deviation of the fused score above which a path is content.
+CUT = 0.5
 
 
 @dataclass
@@ -156,26 +156,27 @@ def extract(page: str | None) -> str:
     fused = _smooth(length) * _smooth(marks)
     cut = min(CUT * float(fused.std()), float(fused.max()) * 0.999)
     # what the content paths hold, by element
-    total = 0.0
-    for (e, _, t), f in zip(live, fused, strict=True):
+    total, chosen = 0.0, set()
+    for (e, b, t), f in zip(live, fused, strict=True):
         if f >= cut:
             s = len(t)
             total += s
+            chosen.add(b)
             while e is not None:
                 e.score += s
                 e = e.parent
-    top = _article(live, total)
-    return " ".join(filter(None, (" ".join("".join(parts).split()) for parts in _blocks(nodes, top))))
+    tops = _articles(live, total)
+    return " ".join(filter(None, (" ".join("".join(parts).split()) for parts in _blocks(nodes, tops, chosen))))
 
 
-def _blocks(nodes, top) -> Iterator[list[str]]:
-    """The texts of each block inside an element; blank text nodes count, as they part words."""
+def _blocks(nodes, tops, chosen) -> Iterator[list[str]]:
+    """The texts of each block inside the given elements, and of each chosen one elsewhere; blank text nodes count, as they part words."""
     last, part = None, []
     for e, b, t in nodes:
         x = e
-        while x is not None and x is not top:
+        while x is not None and id(x) not in tops:
             x = x.parent
-        if x is None or e.never:
+        if (x is None and b not in chosen) or e.never:
             continue
         if b != last:
             if part:
@@ -195,25 +196,25 @@ def _smooth(x: np.ndarray) -> np.ndarray:
     return np.convolve(padded, weights / weights.sum(), mode="valid")
 
 
-def _article(live, total: float) -> Element:
-    """The smallest element that holds COVER of the content; a marked article that does so comes before others."""
+def _articles(live, total: float) -> set[int]:
+    """All marked articles with content, if one holds half of it; else the smallest element that holds all content."""
     seen: dict[int, Element] = {}
     for e, _, _ in live:
         while e is not None and id(e) not in seen:
             seen[id(e)] = e
             e = e.parent
-    enough = [e for e in seen.values() if e.score >= COVER * total]
+    enough = [e for e in seen.values() if e.score >= total]
     marked = [e for e in seen.values() if e.name in ARTICLE and e.score > 0]
     if marked:
         best = max(marked, key=lambda e: (e.score, -e.order))
         if best.score >= 0.5 * total:
-            return best
+            return {id(e) for e in marked}
     top = min(enough, key=lambda e: (e.score, -e.order))
     while top.name in INLINE or top.name in ("p", "li", "h1", "h2", "h3", "h4", "h5", "h6", "td", "tr", "tbody", "blockquote", "pre", "ul", "ol"):
         if top.parent is None or top.parent.name in ("body", "html", ""):
             break
         top = top.parent
-    return top
+    return {id(top)}
 
 
 def extract_pages(pages: DataFrame, text: str = "html") -> DataFrame:

@@ -29,3 +29,14 @@ def test_pages(spark):
     rows = [(i, "u", p, 1) for i, p in enumerate(CASES)] + [(99, None, None, 1), (99, None, "<p>" + "long text. " * 50000, 1)]
     got = extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string, n_chars int")).collect()
     assert sorted((r.page_id, r.n_chars) for r in got) == sorted((i, len(extract(p))) for i, _, p, _ in rows)
+
+
+SPLIT = {
+    f"<div id=wrap><h1>Title</h1><div class=lead>A lead, short.</div><div class=text>{LONG * 9}</div><div class=text>Its end; {LONG}</div></div>": f"Title A lead, short. {(LONG * 9).strip()} Its end; {LONG.strip()}",
+    f"<article><h2>One</h2><p>{LONG}x.</article><article><h2>Two</h2><p>{LONG}</article>": f"One {LONG}x. Two {LONG.strip()}",
+}
+
+
+@pytest.mark.parametrize("page", SPLIT)
+def test_all_parts_of_a_split_article(page):
+    assert extract(page) == SPLIT[page]
