@@ -547,12 +547,12 @@ x AS (SELECT d.copy, (pow(p + coalesce(r, 0), 3) - pow(coalesce(r, 0), 3)) * tot
 
 @register("suffix_copies_k3", _SUFFIX + "SELECT copy, round(x, 4) AS x FROM x")
 def suffix_copies_k3(spark, d):
-    return rounded(suffix_sampler.copy_estimates(W.load(spark, d, "W4", True), 3, 50), 4)
+    return rounded(suffix_sampler.copy_estimates(W.load(spark, d, "W4", True), 3, 50, family="portable"), 4)
 
 
 @register("suffix_sampler_k3", _SUFFIX + "SELECT round(median(m), 4) AS value FROM (SELECT copy % 5 AS g, avg(x) AS m FROM x GROUP BY g)")
 def suffix_sampler_k3(spark, d):
-    return rounded(suffix_sampler.suffix_sampler(W.load(spark, d, "W4", True), 3, 50, 5), 4)
+    return rounded(suffix_sampler.suffix_sampler(W.load(spark, d, "W4", True), 3, 50, 5, family="portable"), 4)
 
 
 @register("suffix_mass", f"SELECT item, row_id, round(coalesce(sum(p) OVER (PARTITION BY item ORDER BY row_id ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING), 0), 7) AS later FROM ({W.SQL['W4']})")
@@ -562,7 +562,7 @@ def suffix_mass(spark, d):
 
 @register("f3_sketch", _SUFFIX + ", " + cum_sql(W.SQL["W4"], 5, 256) + "SELECT round((SELECT sum(k3) FROM st) + 3 * (SELECT median(v) FROM (SELECT row, sum(A * E) AS v FROM z GROUP BY row)) + (SELECT median(m) FROM (SELECT copy % 5 AS g, avg(x) AS m FROM x GROUP BY g)), 3) AS mean")
 def f3_sketch(spark, d):
-    return rounded(suffix_sampler.f3_mean(W.load(spark, d, "W4", True), 5, 256, 50, 5), 3)
+    return rounded(suffix_sampler.f3_mean(W.load(spark, d, "W4", True), 5, 256, 50, 5, family="portable"), 3)
 
 
 @register("f3_precondition", f"SELECT w, round(sum(p), 4) AS weight, count(DISTINCT item) AS items, sum(p) >= count(DISTINCT item) AS holds FROM ({streams('W1 W2 W4')}) GROUP BY w")
@@ -577,7 +577,8 @@ def fk_level_sampling(spark, d):
 
 # ---------------------------------------------------------------- world sampler
 
-_ALIVE = f"(SELECT copy AS world, item, row_id FROM ({{s}}), {H.params_sql(1, 64, 'coin')} WHERE {H.hash_sql('row_id', 'abcd')} < p * {H.P})"
+_HEADS = H.alive_sql(H.hash_sql("row_id", "abcd"), H.hash_sql("row_id", "efgh"))
+_ALIVE = f"(SELECT copy AS world, item, row_id FROM ({{s}}), {H.coins_sql(1, 64)} WHERE {_HEADS})"
 _SUMMARY = "round(avg(f), 5) AS mean, round(sum(f * f) / 63 - avg(f) * avg(f), 3) AS var_printed, round(var_samp(f), 4) AS var_bessel"
 
 
@@ -628,7 +629,7 @@ def world_sampler_f0_hll(spark, d):
     return rounded(worlds.world_sampler(W.load(spark, d, "W4", True), "f0", 16, "hll"))
 
 
-@register("grounded_world", f"SELECT copy::INT AS world, item, row_id FROM ({W.SQL['W4']}), {H.params_sql(1, 2, 'coin')} WHERE {H.hash_sql('row_id', 'abcd')} < p * {H.P}")
+@register("grounded_world", f"SELECT copy::INT AS world, item, row_id FROM ({W.SQL['W4']}), {H.coins_sql(1, 2)} WHERE {_HEADS}")
 def grounded_world(spark, d):
     return worlds.ground(W.load(spark, d, "W4", True), 2)
 
@@ -645,13 +646,13 @@ def world_sampler_medians(spark, d):
 # ---------------------------------------------------------------- set operations, groupings, windows, joins
 
 _PAIR = (
-    f"WITH x AS (SELECT item, 1 - product(1 - p) AS pa FROM ({W.SQL['W1']}) GROUP BY item), y AS (SELECT item, 1 - product(1 - p) AS pb FROM ({W.SQL['W8']}) WHERE item % 2 = 0 GROUP BY item), "
+    f"WITH x AS (SELECT item, 1 - product(1 - p) AS pa FROM ({W.SQL['W4']}) GROUP BY item), y AS (SELECT item, 1 - product(1 - p) AS pb FROM ({W.SQL['W8']}) GROUP BY item), "
     "j AS (SELECT coalesce(x.item, y.item) AS item, coalesce(pa, 0) AS pa, coalesce(pb, 0) AS pb FROM x FULL JOIN y ON x.item = y.item) "
 )
 
 
 def _sides(spark, d):
-    return W.load(spark, d, "W1"), W.load(spark, d, "W8").filter("item % 2 = 0")
+    return W.load(spark, d, "W4"), W.load(spark, d, "W8")
 
 
 for _name, _expr, _where in (("union", "1 - (1 - pa) * (1 - pb)", "true"), ("intersection", "pa * pb", "pa > 0 AND pb > 0"), ("difference", "pa * (1 - pb)", "pa > 0")):
@@ -836,7 +837,7 @@ def linkage_matches(spark, d):
     return rounded(W.words_linkage(spark, d).df.select("item", "p"), 9)
 
 
-_COS = "SELECT a.vec_id AS item, list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS p FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id AND a.vec_id < 500"
+_COS = "SELECT a.vec_id AS item, list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS p FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id"
 
 
 @register("cosine_pairs", f"SELECT count(*) AS n, round(sum(p), 2) AS mean FROM ({_COS}) WHERE p > 0.2")

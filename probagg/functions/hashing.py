@@ -1,17 +1,21 @@
-"""Portable hash functions: the same integers in Spark, DuckDB and Python.
+"""Hash functions: portable ones, the same integers in Spark, DuckDB and Python, and a family of 64 bits.
 
 h(x) = (((a x + b) x + c) x + d) mod P with P = 2^31 - 1 is four-wise independent; every product stays below 2^62. Each
-use has coefficients of its own, mixed from (seed, copy, role). `family="xx64"` takes Spark's 64-bit hash instead, for
-domains beyond some 10^8 items; that one has no counterpart in DuckDB.
+use has coefficients of its own, mixed from (seed, copy, role). `family="xx64"` mixes in 64 bits and gives 62 of them, for
+domains beyond some 10^8 items or rows; that one has no counterpart in DuckDB, and in DataFrame functions it is another
+hash than in numpy, so sketches of both kinds don't merge.
 """
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 P = (1 << 31) - 1
-ROLES = ("level", "sign", "sign2", "bucket", "coin", "zipf", "prob", "key", "row", "stage")
+ROLES = ("level", "sign", "sign2", "bucket", "coin", "zipf", "prob", "key", "row", "stage", "coin2")
 
 
 def _mix(x: int) -> int:
@@ -34,6 +38,118 @@ def hash_int(x: int, co: tuple[int, int, int, int]) -> int:
     return (((a * x + b) % P * x + c) % P * x + d) % P
 
 
+class Powers:
+    """A column of integers, ready for any number of portable hashes: its first three powers modulo P are worked out once."""
+
+    def __init__(self, x: np.ndarray):
+        self.one = (x % P).astype(np.uint64)
+        self.two = self.one * self.one % np.uint64(P)
+        self.three = self.two * self.one % np.uint64(P)
+
+    def hash(self, co) -> np.ndarray:
+        """hash_int of every element: the three products and their sum stay below 2^64, two folds and one subtraction reduce it."""
+        a, b, c, d = map(np.uint64, co)
+        with np.errstate(over="ignore"):
+            out = self.three * a
+            out += self.two * b
+            out += self.one * c
+            out += d
+            for _ in range(2):
+                high = out >> np.uint64(31)
+                out &= np.uint64(P)
+                out += high
+            return np.minimum(out, out - np.uint64(P)).view(np.int64)
+
+
+class Hasher:
+    """Hashes of one column in many copies and roles, in either family: integers in [0, size)."""
+
+    def __init__(self, x: np.ndarray, seed: int, family: str = "portable"):
+        self.seed, self.family, self.size = seed, family, SIZES[family]
+        self.x = Powers(x) if family == "portable" else x.astype(np.int64).view(np.uint64)
+
+    def __call__(self, copy: int, role: str) -> np.ndarray:
+        if self.family == "portable":
+            return self.x.hash(coefficients(self.seed, copy, role))
+        with np.errstate(over="ignore"):
+            out = self.x + np.uint64(start(self.seed, copy, role))
+            for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+                out ^= out >> np.uint64(shift)
+                out *= np.uint64(by)
+            out ^= out >> np.uint64(31)
+            return (out >> np.uint64(2)).view(np.int64)
+
+
+def hash_np(x: np.ndarray, co) -> np.ndarray:
+    return Powers(x).hash(co)
+
+
+SIZES = {"portable": P, "xx64": 1 << 62}
+
+
+def start(seed: int, copy: int, role: str) -> int:
+    return _mix(_mix(seed) ^ _mix(copy * 1009 + ROLES.index(role) + 1))
+
+
+def family_col(x: Column, seed: int, copy, role: str, family: str) -> Column:
+    """A hash in DataFrame functions; for xx64, copy may be a column."""
+    if family == "portable":
+        return hash_col(x, coefficients(seed, copy, role))
+    key = F.lit(start(seed, 0, role) >> 1)
+    return F.xxhash64(key, copy if isinstance(copy, Column) else F.lit(copy), x.cast("long")).bitwiseAND(F.lit((1 << 62) - 1))
+
+
+# ---------------------------------------------------------------- coins: 62 bits, so that a chance of 10^-10 is kept
+
+
+def alive(first, second, p):
+    """Whether a row of chance p exists: (first, second) is a number of two digits to the base P, and below p. Columns."""
+    edge = F.floor(p * float(P))
+    return (first < edge) | ((first == edge) & (second < (p * float(P) - edge) * float(P)))
+
+
+def alive_sql(first: str, second: str, p: str = "p") -> str:
+    x = f"({p} * {P}.0::DOUBLE)"
+    return f"(({first}) < floor{x} OR (({first}) = floor{x} AND ({second}) < ({x} - floor{x}) * {P}.0::DOUBLE))"
+
+
+def coins_sql(seed: int, s: int) -> str:
+    """world and the coefficients a..d, e..h of its two digits."""
+    rows = ", ".join(str((j, *coefficients(seed, j, "coin"), *coefficients(seed, j, "coin2"))) for j in range(s))
+    return f"(SELECT * FROM (VALUES {rows}) AS t(copy, a, b, c, d, e, f, g, h))"
+
+
+def coins(spark: SparkSession, seed: int, s: int) -> DataFrame:
+    """The same as a table of s rows."""
+    names = ", ".join(f"{x} long" for x in "abcdefgh")
+    return spark.createDataFrame([(j, *coefficients(seed, j, "coin"), *coefficients(seed, j, "coin2")) for j in range(s)], f"world int, {names}")
+
+
+def alive_int(row_id: int, p: float, world: int, seed: int) -> bool:
+    first, edge = hash_int(row_id, coefficients(seed, world, "coin")), math.floor(p * P)
+    return first < edge or first == edge and hash_int(row_id, coefficients(seed, world, "coin2")) < (p * P - edge) * P
+
+
+def coin_matrix(row_id: np.ndarray, p: np.ndarray, s: int, seed: int, family: str = "portable") -> np.ndarray:
+    """Rows x worlds: whether the row exists in the world."""
+    out = np.empty((len(row_id), s), bool)
+    hashed = Hasher(row_id, seed, family)
+    if family != "portable":
+        edge = p * float(hashed.size)
+        for j in range(s):
+            out[:, j] = hashed(j, "coin") < edge
+        return out
+    edge = p * float(P)
+    whole = np.floor(edge)
+    for j in range(s):
+        h = hashed(j, "coin")
+        out[:, j] = h < whole
+        tie = np.flatnonzero(h == whole)
+        if len(tie):
+            out[tie, j] = hashed(j, "coin2")[tie] < (edge[tie] - whole[tie]) * P
+    return out
+
+
 def hash_col(x: Column, co) -> Column:
     """co: four ints, or four columns."""
     a, b, c, d = (F.lit(v).cast("long") if isinstance(v, int) else v for v in co)

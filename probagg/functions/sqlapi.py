@@ -29,7 +29,7 @@ def worlds_udtf(seed: int = 1):
     class Worlds:
         def eval(self, item: int, p: float, row_id: int, s: int) -> Iterator[tuple[int, int]]:
             for j in range(s):
-                if H.hash_int(row_id, H.coefficients(seed, j, "coin")) < p * H.P:
+                if H.alive_int(row_id, p, j, seed):
                     yield j, item
 
     return Worlds
@@ -53,7 +53,7 @@ def occ_sketch_agg(copies: int, levels: int = 31, seed: int = 1):
     import numpy as np
     import pandas as pd
 
-    from probagg.operators.worlds import _hash, levels_of
+    from probagg.operators.worlds import levels_of
 
     @F.pandas_udf("array<double>")
     def agg(item: pd.Series, p: pd.Series) -> Any:
@@ -61,7 +61,7 @@ def occ_sketch_agg(copies: int, levels: int = 31, seed: int = 1):
         with np.errstate(divide="ignore"):
             ls = np.log1p(-p.to_numpy())
         for c in range(copies):
-            np.add.at(out[c], levels_of(_hash(item.to_numpy(), H.coefficients(seed, c, "level")), levels), ls)
+            np.add.at(out[c], levels_of(H.hash_np(item.to_numpy(), H.coefficients(seed, c, "level")), levels), ls)
         return out.ravel().tolist()
 
     return agg

@@ -23,7 +23,7 @@ from probagg.functions import cumulants as C
 from probagg.functions import hashing as H
 from probagg.model import UncertainStream, occurrence, survival
 from probagg.operators.exact import _central
-from probagg.operators.worlds import _hash, levels_of
+from probagg.operators.worlds import levels_of
 
 LEVELS = {"portable": 31, "xx64": 48}
 
@@ -34,14 +34,6 @@ def plan_copies(eps: float, delta: float) -> tuple[int, int]:
     return math.ceil(16 / eps**2) * groups, groups
 
 
-def _mixed64(items: np.ndarray, copy: int, seed: int) -> np.ndarray:
-    with np.errstate(over="ignore"):
-        x = items.astype(np.uint64) + np.uint64(H._mix(seed * 1_000_003 + copy))
-        for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-            x = (x ^ (x >> np.uint64(shift))) * np.uint64(by)
-        return ((x ^ (x >> np.uint64(31))) >> np.uint64(2)).astype(np.int64)
-
-
 @dataclass(frozen=True)
 class OccurrenceSketch:
     """cells: copy, level, ls, sure; a missing cell is empty."""
@@ -148,30 +140,56 @@ def merge_cells(cells: DataFrame, keys: list[str]) -> DataFrame:
     return cells.groupBy(*keys).agg(F.sum("ls").alias("ls"), F.max("sure").alias("sure"))
 
 
+#: Rows that a task gathers, and items that it works on at once.
+GATHER, AT_ONCE = 1 << 17, 1 << 14
+
+
+class _Cells:
+    """A task's cells of one key: log-survivals and flags by copy and level."""
+
+    def __init__(self, copies: int, levels: int, seed: int, family: str):
+        self.levels, self.seed, self.family = levels, seed, family
+        self.total, self.flags = np.zeros((copies, levels + 1)), np.zeros((copies, levels + 1), bool)
+
+    def add(self, item: np.ndarray, p: np.ndarray) -> None:
+        """Rows of an item are added up, then each distinct item is hashed once a copy."""
+        items, at = np.unique(item, return_inverse=True)
+        certain = p >= 1
+        ls = np.bincount(at, np.where(certain, 0.0, np.log1p(-np.where(certain, 0.0, p))), len(items))
+        sure = np.bincount(at, certain, len(items)) > 0
+        some = sure.any()
+        for k in range(0, len(items), AT_ONCE):
+            here, part, mine = items[k : k + AT_ONCE], ls[k : k + AT_ONCE], sure[k : k + AT_ONCE]
+            hashed = H.Hasher(here, self.seed, self.family)
+            for c in range(len(self.total)):
+                level = levels_of(hashed(c, "level"), self.levels)
+                self.total[c] += np.bincount(level, part, self.levels + 1)
+                if some:
+                    self.flags[c][level[mine]] = True
+
+
 def partial_cells(copies: int, levels: int, seed: int, family: str, keys: tuple[str, ...] = ()):
-    """For mapInPandas over (keys.., item, p): a task's cells. Rows of an item are added up before they are hashed."""
-    cos = [H.coefficients(seed, c, "level") for c in range(copies)]
+    """For mapInPandas over (keys.., item, p): a task's cells. Batches are gathered before their items are hashed."""
 
     def run(batches):
-        held: dict[tuple, tuple[np.ndarray, np.ndarray]] = {}
-        for b in batches:
-            parts = b.groupby(list(keys), sort=False) if keys else [((), b)]
-            for key, part in parts:
+        held: dict[tuple, _Cells] = {}
+
+        def take(b: pd.DataFrame) -> None:
+            for key, part in b.groupby(list(keys), sort=False) if keys else [((), b)]:
                 key = key if isinstance(key, tuple) else (key,)
-                if key not in held:
-                    held[key] = (np.zeros((copies, levels + 1)), np.zeros((copies, levels + 1), bool))
-                total, flags = held[key]
-                items, at = np.unique(part["item"].to_numpy(), return_inverse=True)
-                p = part["p"].to_numpy()
-                certain = p >= 1
-                ls = np.bincount(at, np.where(certain, 0.0, np.log1p(-np.where(certain, 0.0, p))), len(items))
-                sure = np.bincount(at, certain, len(items)) > 0
-                for c in range(copies):
-                    level = levels_of(_hash(items, cos[c]) if family == "portable" else _mixed64(items, c, seed), levels)
-                    total[c] += np.bincount(level, ls, levels + 1)
-                    if sure.any():
-                        flags[c][level[sure]] = True
-        for key, (total, flags) in held.items():
+                held.setdefault(key, _Cells(copies, levels, seed, family)).add(part["item"].to_numpy(), part["p"].to_numpy())
+
+        waiting, n = [], 0
+        for b in batches:
+            waiting.append(b)
+            n += len(b)
+            if n >= GATHER:
+                take(pd.concat(waiting))
+                waiting, n = [], 0
+        if waiting:
+            take(pd.concat(waiting))
+        for key, cells in held.items():
+            total, flags = cells.total, cells.flags
             c, level = np.nonzero((total != 0) | flags)
             out = pd.DataFrame({"copy": c.astype(np.int32), "level": level.astype(np.int32), "ls": total[c, level], "sure": flags[c, level]})
             for name, value in zip(reversed(keys), reversed(key), strict=True):
@@ -196,14 +214,18 @@ def occ_build(us: UncertainStream, copies: int = 256, levels: int | None = None,
     return OccurrenceSketch(merge_cells(rows.select("copy", level.alias("level"), "ls", "sure"), ["copy", "level"]), copies, levels, seed, family)
 
 
-def stochastic_average(us: UncertainStream, copies: int = 256, seed: int = 1) -> DataFrame:
-    """estimate: an ablation. One hash picks the copy, another the level, so a row touches one cell; each copy sees a share of the items."""
-    levels = LEVELS["portable"]
+def stochastic_average(us: UncertainStream, copies: int = 256, seed: int = 1, family: str = "portable") -> DataFrame:
+    """estimate, by one hash for the copy and one for the level: a row touches one cell, whatever `copies` is.
+
+    Each copy sees a share of the items, so the cells read are as many as with `copies` copies that see all items, at one
+    hash instead of `copies`; items fall unevenly to copies, which adds a relative error of 1 / sqrt(items) at most.
+    """
+    levels = LEVELS[family]
     ls, sure = survival(F.col("p"))
-    level = H.level(H.hash_col(F.col("item"), H.coefficients(seed, 0, "level")), levels)
-    copy = (F.floor(H.hash_col(F.col("item"), H.coefficients(seed, 0, "bucket")) / 2) % copies).cast("int")
+    level = H.level(H.family_col(F.col("item"), seed, 0, "level", family), levels)
+    copy = (F.floor(H.family_col(F.col("item"), seed, 0, "bucket", family) / 2) % copies).cast("int")
     cells = us.df.groupBy(copy.alias("copy"), level.alias("level")).agg(ls.alias("ls"), sure.alias("sure"))
-    sketch = OccurrenceSketch(cells, copies, levels, seed)
+    sketch = OccurrenceSketch(cells, copies, levels, seed, family)
     return sketch.estimate(groups=1, combine="median").select((F.col("estimate") * copies).alias("estimate"))
 
 

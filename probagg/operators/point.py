@@ -16,6 +16,7 @@ from pyspark.sql.window import Window
 
 from probagg.functions import hashing as H
 from probagg.model import UncertainStream
+from probagg.sources.shared import materialise
 
 
 def mass(moment: str):
@@ -79,22 +80,26 @@ def quantiles_exact(us: UncertainStream, phis: list[float], moment: str = "mean"
 # ---------------------------------------------------------------- Count-Min
 
 
-def cm_build(us: UncertainStream, rows: int = 4, buckets: int = 256, seed: int = 1, moment: str = "mean") -> DataFrame:
+def _cm_places(items: DataFrame, rows: int, buckets: int, seed: int, family: str) -> DataFrame:
+    """items, with a row for each row of the table, and its bucket."""
+    table = F.broadcast(H.params(items.sparkSession, seed, rows, "bucket").withColumnRenamed("copy", "row"))  # `rows` rows
+    spread = items.crossJoin(table)
+    h = H.hash_col(F.col("item"), [F.col(x) for x in "abcd"]) if family == "portable" else H.family_col(F.col("item"), seed, F.col("row"), "bucket", family)
+    return spread.withColumn("bucket", (h % buckets).cast("int")).drop(*"abcd")
+
+
+def cm_build(us: UncertainStream, rows: int = 4, buckets: int = 256, seed: int = 1, moment: str = "mean", family: str = "portable") -> DataFrame:
     """row, bucket, w. Items are added up before they are spread over the rows."""
-    per = item_mass(us, moment).crossJoin(F.broadcast(H.params(us.df.sparkSession, seed, rows, "bucket").withColumnRenamed("copy", "row")))
-    bucket = (H.hash_col(F.col("item"), [F.col(x) for x in "abcd"]) % buckets).cast("int")
-    return per.groupBy("row", bucket.alias("bucket")).agg(F.sum("mass").alias("w"))
+    return _cm_places(item_mass(us, moment), rows, buckets, seed, family).groupBy("row", "bucket").agg(F.sum("mass").alias("w"))
 
 
 def cm_merge(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.unionByName(b).groupBy("row", "bucket").agg(F.sum("w").alias("w"))
 
 
-def cm_query(table: DataFrame, items: DataFrame, rows: int = 4, buckets: int = 256, seed: int = 1) -> DataFrame:
+def cm_query(table: DataFrame, items: DataFrame, rows: int = 4, buckets: int = 256, seed: int = 1, family: str = "portable") -> DataFrame:
     """item, estimate: never below the truth."""
-    asked = items.select("item").crossJoin(F.broadcast(H.params(items.sparkSession, seed, rows, "bucket").withColumnRenamed("copy", "row")))
-    asked = asked.select("item", "row", (H.hash_col(F.col("item"), [F.col(x) for x in "abcd"]) % buckets).cast("int").alias("bucket"))
-    found = asked.join(table, ["row", "bucket"], "left")  # the table has rows x buckets entries
+    found = _cm_places(items.select("item"), rows, buckets, seed, family).join(table, ["row", "bucket"], "left")  # the table has rows x buckets entries
     return found.groupBy("item").agg(F.min(F.coalesce("w", F.lit(0.0))).alias("estimate"))
 
 
@@ -140,56 +145,74 @@ def _merge(parts: list[dict], k: int) -> dict[int, tuple[float, float]]:
     return dict(kept)
 
 
-def space_saving(us: UncertainStream, k: int, moment: str = "mean", fan: int = 16) -> DataFrame:
-    """item, est, over: est - over <= truth <= est, for the k largest; deterministic. Tasks summarise, then two merging rounds."""
-    schema = "item long, est double, over double"
+#: Groups in the rounds of merging: a task's summary meets those of its number modulo these. Each round brings together
+#: no more than 64 summaries of the round before; in the first, one of every 4096 tasks.
+ROUNDS = (4096, 64, 1)
+
+
+def _numbered(frame: pd.DataFrame) -> pd.DataFrame:
+    from pyspark import TaskContext
+
+    frame.insert(0, "part", TaskContext.get().partitionId())
+    return frame
+
+
+def _merged(partials: DataFrame, columns: str, combine) -> DataFrame:
+    """A tree of merges with a bounded number of summaries in each group. combine: a frame with `part` to one without."""
+    schema = f"part int, {columns}"
+    for groups in ROUNDS:
+
+        def together(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
+            out = combine(g)
+            out.insert(0, "part", key[0])
+            return out
+
+        partials = partials.groupBy((F.col("part") % groups).cast("int").alias("part_")).applyInPandas(together, schema)
+    return partials.drop("part")
+
+
+def space_saving(us: UncertainStream, k: int, moment: str = "mean") -> DataFrame:
+    """item, est, over: est - over <= truth <= est, for the k largest; deterministic. Tasks summarise, then a tree of merges."""
+    columns = "item long, est double, over double"
 
     def frame(s: dict) -> pd.DataFrame:
         return pd.DataFrame([(i, e, o) for i, (e, o) in s.items()], columns=["item", "est", "over"]).astype({"item": "int64", "est": "float64", "over": "float64"})
 
     def partial(batches):
-        from pyspark import TaskContext
-
         held: dict = {}
         for b in batches:
             held = _summary(b.groupby("item")["w"].sum().to_dict(), k, held)
-        out = frame(held)
-        out.insert(0, "part", TaskContext.get().partitionId())
-        yield out
+        yield _numbered(frame(held))
 
     def combine(group: pd.DataFrame) -> pd.DataFrame:
         parts = [dict(zip(g["item"], zip(g["est"], g["over"], strict=True), strict=True)) for _, g in group.groupby("part")]
-        out = frame(_merge(parts, k))
-        out.insert(0, "part", 0)
-        return out
+        return frame(_merge(parts, k))
 
-    one = us.df.select("item", mass(moment).alias("w")).mapInPandas(partial, f"part int, {schema}")
-    first = one.withColumn("g", F.col("part") % fan).groupBy("g").applyInPandas(lambda g: combine(g.drop(columns="g")).assign(part=int(g["g"].iloc[0])), f"part int, {schema}")
-    return first.withColumn("g", F.lit(0)).groupBy("g").applyInPandas(lambda g: combine(g.drop(columns="g")), f"part int, {schema}").select("item", "est", "over")
+    return _merged(us.df.select("item", mass(moment).alias("w")).mapInPandas(partial, f"part int, {columns}"), columns, combine)
 
 
 def misra_gries(df: DataFrame, k: int, item: str = "item") -> DataFrame:
     """item, count (a lower bound) of a deterministic stream: unit updates only, so a baseline for grounded worlds."""
 
+    def frame(held: dict[int, int]) -> pd.DataFrame:
+        return pd.DataFrame({"item": list(held), "count": list(held.values())}).astype("int64")
+
+    def cut(held: dict[int, int]) -> dict[int, int]:
+        if len(held) <= k:
+            return held
+        edge = heapq.nlargest(k + 1, held.values())[-1]
+        return {i: n - edge for i, n in held.items() if n > edge}
+
     def partial(batches):
         held: dict[int, int] = {}
         for b in batches:
             for i, n in b["item"].value_counts().items():
                 held[i] = held.get(i, 0) + int(n)
-            held = _decrement(held, k)
-        yield pd.DataFrame({"item": list(held), "count": list(held.values())}).astype("int64")
-
-    def _decrement(held: dict[int, int], k: int) -> dict[int, int]:
-        if len(held) <= k:
-            return held
-        cut = heapq.nlargest(k + 1, held.values())[-1]
-        return {i: n - cut for i, n in held.items() if n > cut}
-
-    def combine(g: pd.DataFrame) -> pd.DataFrame:
-        held = _decrement(g.groupby("item")["count"].sum().to_dict(), k)
-        return pd.DataFrame({"item": list(held), "count": list(held.values())}).astype("int64")
+            held = cut(held)
+        yield _numbered(frame(held))
 
-    return df.select(F.col(item).alias("item")).mapInPandas(partial, "item long, count long").withColumn("g", F.lit(0)).groupBy("g").applyInPandas(lambda g: combine(g), "item long, count long")
+    one = df.select(F.col(item).alias("item")).mapInPandas(partial, "part int, item long, count long")
+    return _merged(one, "item long, count long", lambda g: frame(cut(g.groupby("item")["count"].sum().to_dict())))
 
 
 def heavy_hitters(us: UncertainStream, phi: float, eps: float, moment: str = "mean") -> DataFrame:
@@ -212,21 +235,22 @@ def tree_levels(us: UncertainStream, bits: int, moment: str = "mean") -> DataFra
 def tree_digest(us: UncertainStream, eps: float, bits: int, moment: str = "mean") -> DataFrame:
     """level, node, mass: O(bits / eps) nodes. Bottom up, a node lighter than eps of all mass / bits passes it to its parent.
 
-    Nodes are added up in DataFrame steps until few are left; each step is one groupBy over a shrinking table.
+    Each step is one groupBy over a shrinking table; every fourth is written to the shared folder, so that no step
+    repeats the chain below it.
     """
     total = us.df.agg((F.sum(mass(moment)) * eps / bits).alias("edge"))
     here = item_mass(us, moment).select(F.col("item").alias("node"), "mass")
     out = None
     for level in range(bits + 1):
+        if level % 4 == 0:
+            here, total = materialise(here), materialise(total) if not level else total
         marked = here.crossJoin(F.broadcast(total))  # one row
         keep = marked if level == bits else marked.filter("mass >= edge")
         part = keep.select(F.lit(level).alias("level"), "node", "mass")
         out = part if out is None else out.unionByName(part)
         if level < bits:
             here = marked.filter("mass < edge").groupBy(F.shiftright("node", 1).alias("node")).agg(F.sum("mass").alias("mass"))
-            if level % 4 == 3:
-                here = here.checkpoint() if us.df.sparkSession.sparkContext.getCheckpointDir() else here
-    return out
+    return materialise(out)
 
 
 def digest_merge(a: DataFrame, b: DataFrame) -> DataFrame:

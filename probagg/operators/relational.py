@@ -103,13 +103,14 @@ def bernoulli_sample(df: DataFrame, rate: float, seed: int = 1) -> DataFrame:
     """A sample that retries don't change."""
     from probagg.functions import hashing as H
 
-    return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < int(rate * H.F.col("p")))
+    return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < int(rate * H.P))
 
 
 def stratified_sample(df: DataFrame, column: str, rates: dict, seed: int = 1) -> DataFrame:
+    """A share of each stratum; values without a rate have none."""
     from probagg.functions import hashing as H
 
     edge = F.lit(0)
     for value, rate in rates.items():
-        edge = F.when(F.col(column) == value, F.lit(int(rate * H.F.col("p")))).otherwise(edge)
+        edge = F.when(F.col(column) == value, F.lit(int(rate * H.P))).otherwise(edge)
     return df.filter(H.hash_col(F.col("row_id"), H.coefficients(seed, 0, "stage")) < edge)

@@ -69,43 +69,23 @@ def naive_moments(us: UncertainStream, aggregate: str, order: int = 4, max_rows:
 # ---------------------------------------------------------------- coins
 
 
-def coin(row_id, p, world: int, seed: int):
+def coin(row_id, p, world: int, seed: int, family: str = "portable"):
     """Whether a row exists in a world; a sure one always does."""
-    return H.hash_col(row_id, H.coefficients(seed, world, "coin")) < p * H.P
+    if family != "portable":
+        return H.family_col(row_id, seed, world, "coin", family) < p * float(H.SIZES[family])
+    return H.alive(*(H.hash_col(row_id, H.coefficients(seed, world, r)) for r in ("coin", "coin2")), p)
 
 
 def ground(us: UncertainStream, s: int = 1, seed: int = 1) -> DataFrame:
     """world, item, row_id of the rows that exist in each of s worlds."""
     us.need_independent("grounding")
-    coins = H.params(us.df.sparkSession, seed, s, "coin").withColumnRenamed("copy", "world")
-    rows = us.df.crossJoin(F.broadcast(coins))  # s rows of coefficients
-    alive = H.hash_col(F.col("row_id"), [F.col(x) for x in "abcd"]) < F.col("p") * H.P
-    return rows.filter(alive).select("world", "item", "row_id")
-
-
-def _fold(x: np.ndarray) -> np.ndarray:
-    """x modulo 2^31 - 1 but for multiples, by two folds in place of a division; below 2^31 + 1 for x below 2^62."""
-    x = (x & H.P) + (x >> 31)
-    return (x & H.P) + (x >> 31)
-
-
-def _hash(x: np.ndarray, co) -> np.ndarray:
-    a, b, c, d = co
-    x = x % H.P
-    out = _fold(_fold(_fold(a * x + b) * x + c) * x + d)
-    return np.where(out >= H.P, out - H.P, out)
-
-
-def _coins(row_id: np.ndarray, p: np.ndarray, s: int, seed: int) -> np.ndarray:
-    out = np.empty((len(row_id), s), bool)
-    x, edge = row_id % H.P, p * H.P
-    for j in range(s):
-        out[:, j] = _hash(x, H.coefficients(seed, j, "coin")) < edge
-    return out
+    rows = us.df.crossJoin(F.broadcast(H.coins(us.df.sparkSession, seed, s)))  # s rows of coefficients
+    digits = [H.hash_col(F.col("row_id"), [F.col(x) for x in names]) for names in ("abcd", "efgh")]
+    return rows.filter(H.alive(*digits, F.col("p"))).select("world", "item", "row_id")
 
 
 def levels_of(h: np.ndarray, levels: int) -> np.ndarray:
-    return np.minimum(levels, np.where(h == 0, levels, np.frexp((h & -h).astype(np.float64))[1]))
+    return np.minimum(levels, np.where(h == 0, levels, np.bitwise_count((h & -h) - 1) + 1)).astype(np.int64)
 
 
 def _words(alive: np.ndarray) -> np.ndarray:
@@ -140,10 +120,11 @@ def _all_worlds(df: DataFrame, s: int, value: str) -> DataFrame:
     return worlds.join(df, "world", "left").select("world", F.coalesce(value, F.lit(0.0)).cast("double").alias("f"))
 
 
-def per_world(us: UncertainStream, aggregate: str = "f1", s: int = 62, inner: str = "exact", seed: int = 1, copies: int = 32, levels: int = 31, rows: int = 5, buckets: int = 64) -> DataFrame:
+def per_world(us: UncertainStream, aggregate: str = "f1", s: int = 62, inner: str = "exact", seed: int = 1, copies: int = 32, levels: int = 31, rows: int = 5, buckets: int = 64, family: str = "portable") -> DataFrame:
     """world, f: the aggregate's deterministic estimate on each of s worlds.
 
     f1: exact. f0: exact, fm (bitmaps, lowest-zero rule over `copies`), fm_highest, hll. f2: exact, tow (rows x buckets).
+    family="xx64" takes 64-bit hashes for coins and inner estimators.
     """
     us.need_independent("the world sampler")
     df = us.df.select("item", "p", "row_id")
@@ -152,19 +133,19 @@ def per_world(us: UncertainStream, aggregate: str = "f1", s: int = 62, inner: st
         def count(batches):
             total = np.zeros(s, np.int64)
             for b in _batches(batches):
-                total += _coins(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed).sum(axis=0)
+                total += H.coin_matrix(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed, family).sum(axis=0)
             yield pd.DataFrame({"world": np.arange(s, dtype=np.int32), "n": total})
 
         sums = df.mapInPandas(count, "world int, n long").groupBy("world").agg(F.sum("n").cast("double").alias("v"))
         return _all_worlds(sums, s, "v")
     if aggregate == "f0" and inner == "hll":
-        one = df.agg(*[F.approx_count_distinct(F.when(coin(F.col("row_id"), F.col("p"), j, seed), F.col("item"))).cast("double").alias(f"w{j}") for j in range(s)])
+        one = df.agg(*[F.approx_count_distinct(F.when(coin(F.col("row_id"), F.col("p"), j, seed, family), F.col("item"))).cast("double").alias(f"w{j}") for j in range(s)])
         return one.select(F.posexplode(F.array(*[F.col(f"w{j}") for j in range(s)])).alias("world", "f"))
     if aggregate == "f0" and inner == "exact":
 
         def seen(batches):
             for b in _batches(batches):
-                w = _words(_coins(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed))
+                w = _words(H.coin_matrix(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed, family))
                 items, at = np.unique(b["item"].to_numpy(), return_inverse=True)
                 out = np.zeros((len(items), w.shape[1]), np.int64)
                 np.bitwise_or.at(out, at, w)
@@ -177,18 +158,17 @@ def per_world(us: UncertainStream, aggregate: str = "f1", s: int = 62, inner: st
         flat = sums.select("word", F.posexplode(F.array(*[F.col(f"b{j}") for j in range(WORD)])).alias("j", "v"))
         return _all_worlds(flat.select((F.col("word") * WORD + F.col("j")).cast("int").alias("world"), F.col("v").cast("double").alias("v")), s, "v")
     if aggregate == "f0" and inner in ("fm", "fm_highest"):
-        cos = [H.coefficients(seed, c, "level") for c in range(copies)]
-
         def bitmaps(batches):
             n_words = -(-s // WORD)
             out = np.zeros((copies, levels + 1, n_words), np.int64)
             for b in _batches(batches):
-                w = _words(_coins(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed))
+                w = _words(H.coin_matrix(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed, family))
                 items, at = np.unique(b["item"].to_numpy(), return_inverse=True)
                 own = np.zeros((len(items), n_words), np.int64)
                 np.bitwise_or.at(own, at, w)
+                hashed = H.Hasher(items, seed, family)
                 for c in range(copies):
-                    np.bitwise_or.at(out[c], levels_of(_hash(items, cos[c]), levels), own)
+                    np.bitwise_or.at(out[c], levels_of(hashed(c, "level"), levels), own)
             c, level, k = np.nonzero(out)
             yield pd.DataFrame({"copy": c.astype(np.int32), "level": level.astype(np.int32), "word": k.astype(np.int32), "mask": out[c, level, k]})
 
@@ -201,23 +181,32 @@ def per_world(us: UncertainStream, aggregate: str = "f1", s: int = 62, inner: st
         zero = F.expr("bit_count((~m & (m + 1)) - 1)")  # trailing ones
         return _all_worlds(maps.groupBy("world").agg((F.pow(F.lit(2.0), F.sum(zero) / copies) / FM_FACTOR).alias("v")), s, "v")
     if aggregate == "f2" and inner == "exact":
-        counts = ground(us, s, seed).groupBy("world", "item").count()
-        return _all_worlds(counts.groupBy("world").agg(F.sum(F.col("count") * F.col("count")).cast("double").alias("v")), s, "v")
-    if aggregate == "f2" and inner == "tow":
-        signs = [H.coefficients(seed, r, "sign") for r in range(rows)]
-        places = [H.coefficients(seed, r, "bucket") for r in range(rows)]
 
+        def counts(batches):
+            for b in _batches(batches):
+                items, at = np.unique(b["item"].to_numpy(), return_inverse=True)
+                own = np.zeros((len(items), s), np.int64)
+                np.add.at(own, at, H.coin_matrix(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed, family))
+                seen = own.any(axis=1)
+                yield pd.DataFrame({"item": items[seen], "n": list(own[seen])})
+
+        # one row an item with its counts in all worlds, rather than a row for each row and world
+        sums = df.mapInPandas(counts, "item long, n array<long>").groupBy("item").agg(*[F.sum(F.get("n", F.lit(j))).alias(f"n{j}") for j in range(s)])
+        flat = sums.agg(*[F.sum(F.col(f"n{j}") * F.col(f"n{j}")).cast("double").alias(f"n{j}") for j in range(s)])
+        return _all_worlds(flat.select(F.posexplode(F.array(*[F.col(f"n{j}") for j in range(s)])).alias("world", "v")), s, "v")
+    if aggregate == "f2" and inner == "tow":
         def counters(batches):
             out = np.zeros((rows, buckets, s))
             for b in _batches(batches):
-                alive = _coins(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed)
+                alive = H.coin_matrix(b["row_id"].to_numpy(), b["p"].to_numpy(), s, seed, family)
                 x = b["item"].to_numpy()
                 items, at = np.unique(x, return_inverse=True)
                 own = np.zeros((len(items), s))
                 np.add.at(own, at, alive)
+                hashed = H.Hasher(items, seed, family)
                 for r in range(rows):
-                    sign = 1 - 2 * (_hash(items, signs[r]) % 2)
-                    np.add.at(out[r], _hash(items, places[r]) // 2 % buckets, own * sign[:, None])
+                    sign = 1 - 2 * (hashed(r, "sign") & 1)
+                    np.add.at(out[r], (hashed(r, "bucket") >> 1) % buckets, own * sign[:, None])
             r, k, w = np.nonzero(out)
             yield pd.DataFrame({"row": r.astype(np.int32), "bucket": k.astype(np.int32), "world": w.astype(np.int32), "v": out[r, k, w]})
 

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 
 from probagg.model import UncertainStream
 
-#: Bytes of a cell: of the occurrence sketch and the cumulant sketch; of a bitmap and of the sampler's counters.
-CELL, COUNTER = 8, 4
+#: Bytes of a number in a sketch and of a counter of the sampler; an occurrence cell is a number and a bit for sure rows.
+CELL, COUNTER, OCCURRENCE = 8, 4, 8.125
 
 
 def plan_samples(mean: float, variance: float, eps: float) -> int:
@@ -35,7 +35,7 @@ def worlds_until_nonempty(items: int, p: float) -> int:
 
 def space_bytes(kind: str, **n: int) -> int:
     if kind == "occurrence":
-        return n["copies"] * n["levels"] * CELL
+        return math.ceil(n["copies"] * n["levels"] * OCCURRENCE)
     if kind == "cumulant":
         return n["rows"] * n["buckets"] * CELL * n.get("cells", 1)
     if kind == "sampler_fm":
@@ -46,9 +46,10 @@ def space_bytes(kind: str, **n: int) -> int:
 
 
 def plan_equal_space(size: int, levels: int = 31, rows: int = 5, worlds: int = 62) -> dict[str, int]:
-    """What fits in `size` bytes: copies of the occurrence sketch, bitmaps a world, buckets of one cumulant sketch (four cells), buckets a world."""
+    """What fits in `size` bytes: copies of the occurrence sketch, bitmaps a world, buckets of the cumulant sketch for the
+    variance (arrays A to D) and for the mean (array A alone), buckets a world. What is built has just these cells."""
     return {
-        "occurrence_copies": max(5, size // (levels * CELL)),
+        "occurrence_copies": max(5, int(size // (levels * OCCURRENCE))),
         "fm_copies": max(1, size * 8 // (levels * worlds)),
         "cumulant_buckets": max(4, size // (rows * CELL * 4)),
         "f2_mean_buckets": max(4, size // (rows * CELL)),

@@ -20,12 +20,11 @@ def rows(first: int, last: int, z: float, items: int):
     import numpy as np
 
     from probagg.functions import hashing as H
-    from probagg.operators.worlds import _hash
     from probagg.sources.workloads import ZIPF_SEED, zipf_cuts
 
     ids = np.arange(first, last, dtype=np.int64)
-    item = np.searchsorted(np.array(zipf_cuts(z, items)), _hash(ids, H.coefficients(ZIPF_SEED, 0, "zipf")), side="right") + 1
-    return item, (_hash(ids, H.coefficients(ZIPF_SEED, 0, "prob")) + 1) / float(H.P), ids
+    item = np.searchsorted(np.array(zipf_cuts(z, items)), H.hash_np(ids, H.coefficients(ZIPF_SEED, 0, "zipf")), side="right") + 1
+    return item, (H.hash_np(ids, H.coefficients(ZIPF_SEED, 0, "prob")) + 1) / float(H.P), ids
 
 
 class _Options:

@@ -23,11 +23,9 @@ OUT = "copy int, x double, total double, item long, row_id long"
 
 def step(state: tuple, items: np.ndarray, p: np.ndarray, row_id: np.ndarray, copy: int, seed: int) -> tuple:
     """The state after a batch of rows in order, vectorised: which replacement is the last, then one masked sum."""
-    from probagg.operators.worlds import _hash
-
     total, item, own, at, later = state
     run = total + np.cumsum(p)
-    u = (_hash(row_id, H.coefficients(seed, copy, "key")) + 1) / float(H.P)
+    u = (H.hash_np(row_id, H.coefficients(seed, copy, "key")) + 1) / float(H.P)
     taken = np.flatnonzero(u * run <= p)
     first = 0
     if len(taken):
