@@ -2,28 +2,17 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from urllib.parse import urlparse
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from probagg.sources.shared import materialise, shared_dir  # noqa: F401
+
 #: The white space of the word pattern [^\x20\x09-\x0D]+.
 BLANK = "\\x20\\x09-\\x0D"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """A new folder's URI below the one that spark.checkpoint.dir names; only where that is unset, below a local one."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = f"file://{tempfile.gettempdir()}/probagg-checkpoints"
-    if "://" not in base and not base.startswith("file:"):
-        base = f"file://{os.path.abspath(base)}"
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
-
-
 def filesystem(uri: str):
     """pyarrow's file system and path for a URI (file, hdfs, s3, gs)."""
     from pyarrow import fs
@@ -33,14 +22,6 @@ def filesystem(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
-def materialise(df: DataFrame, uri: str | None = None) -> DataFrame:
-    """df written as Parquet in the shared folder and read back: cuts lineage and survives lost executors."""
-    spark = df.sparkSession
-    uri = uri or shared_dir(spark)
-    df.write.mode("overwrite").parquet(uri)
-    return spark.read.schema(df.schema).parquet(uri)
-
-
 def total_bytes(docs: DataFrame, text: str = "text") -> int:
     """Bytes of all texts; one aggregate over one column."""
     return docs.agg(F.sum(F.octet_length(text))).first()[0] or 0

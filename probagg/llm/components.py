@@ -12,11 +12,15 @@ from pyspark.sql import functions as F
 from probagg.llm.common import materialise
 
 
+#: Far above the some 2 log2(nodes) rounds that are needed.
+ROUNDS = 200
+
+
 def components(links: DataFrame) -> DataFrame:
     """links (a, b) long -> (node, root): root is the least node of the component; nodes without links are absent."""
     stars = materialise(links.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     state = None
-    for _ in range(64):
+    for _ in range(ROUNDS):
         both = stars.unionByName(stars.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(least, "a").filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b").distinct()
@@ -27,4 +31,6 @@ def components(links: DataFrame) -> DataFrame:
         if now == state:
             break
         state = now
+    else:
+        raise RuntimeError(f"the components of the links were not found in {ROUNDS} rounds")
     return stars.select(F.col("a").alias("node"), F.col("b").alias("root"))
