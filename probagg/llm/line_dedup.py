@@ -5,54 +5,64 @@ occurrence is the one with the smallest (doc_id, position) of all documents. Eve
 goes; the rest are joined again. Texts of fewer than three lines have no window and stay as they are.
 
 Nulls: a null text stays null, with no lines; rows with a null doc_id come first in the order. Rows with equal doc_ids
-are told apart by a row number and ordered by it. Extra columns are carried along. An empty table gives an empty one.
+and different texts are ordered by a hash of their texts. Of rows with equal doc_ids and texts one counts as the first
+(the least hash of all its columns; which, of rows equal in all, makes no difference), and the others lose every line
+that a window covers. Texts of any length are taken whole. Extra columns are carried along. An empty table gives an
+empty one.
+
 Only DataFrame functions; what is shuffled per window is two hashes and a position, and texts move once, to be joined
-with their own removed positions.
+with their own removed positions. First occurrences are found by an aggregate that adds up before it moves rows. The
+join that gives each occurrence its window's first is a sort-merge join on plain exchanges, one row for a window on
+the right: the occurrences of a window that a third of all documents have are split by adaptive execution.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from probagg.llm.common import BLANK, materialise
 
 SPAN = 3
 
 
+def _has_word(lines: Column, p: Column, span: int) -> Column:
+    return F.exists(F.slice(lines, p + 1, span), lambda x: x.rlike(f"[^{BLANK}]"))
+
+
+def _covered(starts: Column, span: int) -> Column:
+    """Positions of the lines in the windows that begin at `starts`."""
+    return F.array_distinct(F.flatten(F.transform(starts, lambda p: F.array(*[p + i for i in range(span)]))))
+
+
 def dedup_lines(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", span: int = SPAN) -> DataFrame:
     """docs with `text` replaced, and with n_lines and n_removed (long) added (prefixed by _ld_ where those names are taken)."""
     taken = {c.lower() for c in docs.columns}
     n_lines, n_removed = (n if n not in taken else f"_ld_{n}" for n in ("n_lines", "n_removed"))
     lines = F.split(F.col("t"), "\n", -1)
-    has_word = F.exists(F.slice("l", F.col("p") + 1, span), lambda x: x.rlike(f"[^{BLANK}]"))
-    one = docs.select(F.col(doc_id).alias("d"), F.col(text).cast("string").alias("t"))
-    # the key of a row: the id, its own hash for ties between rows of equal ids
-    keyed = one.select("d", F.xxhash64("t").alias("k"), lines.alias("l"))
-    windows = keyed.filter(F.size("l") >= span).select(
+    one = docs.select(F.col(doc_id).alias("d"), F.col(text).cast("string").alias("t")).select("d", F.xxhash64("t").alias("k"), lines.alias("l"))
+    starts = F.sequence(F.lit(0), F.size("l") - span)
+    at = lambda p: [F.get("l", p + i) for i in range(span)]
+    windows = one.filter(F.size("l") >= span).select(
         "d", "k",
-        F.transform(
-            F.sequence(F.lit(0), F.size("l") - span),
-            lambda p: F.struct(
-                p.alias("p"),
-                F.xxhash64(*[F.get("l", p + i) for i in range(span)]).alias("a"),
-                F.xxhash64(F.lit(span), *[F.get("l", p + i) for i in range(span)]).alias("b"),
-                F.exists(F.slice("l", p + 1, span), lambda x: x.rlike(f"[^{BLANK}]")).alias("w"),
-            ),
-        ).alias("ws"),
+        F.transform(starts, lambda p: F.struct(p.alias("p"), F.xxhash64(*at(p)).alias("a"), F.xxhash64(F.lit(span), *at(p)).alias("b"), _has_word(F.col("l"), p, span).alias("w"))).alias("ws"),
     )
     stored = materialise(windows.select("d", "k", F.filter("ws", lambda w: w["w"]).alias("ws")))
     each = stored.select("d", "k", F.explode("ws").alias("w")).select("d", "k", F.col("w.p").alias("p"), F.col("w.a").alias("a"), F.col("w.b").alias("b"))
     first = each.groupBy("a", "b").agg(F.min(F.struct("d", "k", "p")).alias("f"), F.count(F.lit(1)).alias("c")).filter("c > 1").select("a", "b", "f")
     later = each.join(first, ["a", "b"]).filter(~F.struct("d", "k", "p").eqNullSafe(F.col("f")))
     gone = later.groupBy("d", "k").agg(F.collect_set("p").alias("ps"))
-    covered = gone.select(
-        F.col("d").alias("_ld_d"), F.col("k").alias("_ld_k"),
-        F.array_distinct(F.flatten(F.transform("ps", lambda p: F.array(*[p + i for i in range(span)])))).alias("_ld_gone"),
-    )
-    rows = docs.withColumn("_ld_k2", F.xxhash64(F.col(text).cast("string")))
-    joined = rows.join(covered, F.col(doc_id).eqNullSafe(F.col("_ld_d")) & (F.col("_ld_k2") == F.col("_ld_k")), "left")
-    split = joined.withColumn("_ld_l", F.split(F.col(text).cast("string"), "\n", -1))
+    # a row's key: its id (a null one apart) and its text's hash; equal rows are numbered
+    key = lambda d: [F.coalesce(d, F.lit(0)), d.isNull()]
+    covered = gone.select(*[c.alias(n) for c, n in zip(key(F.col("d").cast("long")), ("_ld_i", "_ld_z"), strict=True)], F.col("k").alias("_ld_k"), _covered(F.col("ps"), span).alias("_ld_gone"))
+    i, z = key(F.col(doc_id).cast("long"))
+    rows = docs.withColumns({"_ld_i": i, "_ld_z": z, "_ld_k": F.xxhash64(F.col(text).cast("string"))})
+    same = ["_ld_i", "_ld_z", "_ld_k"]
+    rows = rows.withColumn("_ld_n", F.row_number().over(Window.partitionBy(*same).orderBy(F.xxhash64(*docs.columns))))
+    split = rows.join(covered, same, "left").withColumn("_ld_l", F.split(F.col(text).cast("string"), "\n", -1))
+    whole = F.when(F.size("_ld_l") >= span, _covered(F.filter(F.sequence(F.lit(0), F.size("_ld_l") - span), lambda p: _has_word(F.col("_ld_l"), p, span)), span))
+    split = split.withColumn("_ld_gone", F.when(F.col("_ld_n") > 1, whole).otherwise(F.col("_ld_gone")))
     kept = F.array_except(F.sequence(F.lit(0), F.size("_ld_l") - 1), F.col("_ld_gone"))
     new = F.when(F.col("_ld_gone").isNull(), F.col(text)).otherwise(F.array_join(F.transform(kept, lambda i: F.get("_ld_l", i)), "\n"))
     return split.select(
