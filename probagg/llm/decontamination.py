@@ -5,10 +5,12 @@ k = m // 16 edits; it is split into k + 1 pieces, one of which must occur unchan
 Aho-Corasick pass over a text finds all pieces; each hit gives a place where the item would start, and Myers'
 bit-parallel algorithm finds the least edit distance of the item to any substring around that place.
 
-Nulls and items without a word are never found; a null text has no matches. Texts are processed whole; every hit of
-every piece is followed, hits at one place once. Extra columns are carried along. Items are a query set: they are sent
-to the workers in blocks of at most BLOCK_BYTES of item text, each block a pass of its own over the documents' column
-in the same stage, so that their count may grow.
+Nulls and items without a word are never found; a null or empty text has no matches. Texts are processed whole, of any
+length; every hit of every piece is followed, hits at one place once. Of equal distances at several places the least
+distance is what counts, so ties make no difference. Repeated items are looked for once, repeated texts each on its own;
+items with equal item_ids and different texts are each found under that id. No items: nothing is found; no documents: an
+empty table. Extra columns are carried along. Items are a query set: it lies in the shared folder in blocks of some
+BLOCK_BYTES of item text, of which a worker builds each automaton once; all are searched in one stage.
 """
 
 from __future__ import annotations
@@ -20,6 +22,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from probagg.llm.common import filesystem, parts_for, shared_dir, total_bytes
+
 PER_EDIT = 16
 BLOCK_BYTES = 4 << 20
 
@@ -64,15 +68,15 @@ class Matcher:
 
         self.items = {}
         pieces: dict[str, list[tuple[int, int]]] = {}
-        for item_id, text in items:
+        for number, (item_id, text) in enumerate(items):
             norm = normalise(text)
             if not norm:
                 continue
             edits = len(norm) // PER_EDIT
-            self.items[item_id] = (norm, edits)
+            self.items[number] = (item_id, norm, edits)
             cuts = [len(norm) * i // (edits + 1) for i in range(edits + 2)]
             for a, b in zip(cuts, cuts[1:]):
-                pieces.setdefault(norm[a:b], []).append((item_id, a))
+                pieces.setdefault(norm[a:b], []).append((number, a))
         self.automaton = None
         if pieces:
             self.automaton = ahocorasick.Automaton()
@@ -87,11 +91,11 @@ class Matcher:
         norm = normalise(text)
         places: dict[int, set[int]] = {}
         for end, (length, uses) in self.automaton.iter(norm):
-            for item_id, offset in uses:
-                places.setdefault(item_id, set()).add(end + 1 - length - offset)
-        found = []
-        for item_id, starts in places.items():
-            pattern, edits = self.items[item_id]
+            for number, offset in uses:
+                places.setdefault(number, set()).add(end + 1 - length - offset)
+        found: dict[int, int] = {}
+        for number, starts in places.items():
+            item_id, pattern, edits = self.items[number]
             best, reach = None, None
             for at in sorted(starts):
                 if reach is not None and at <= reach:
@@ -103,8 +107,8 @@ class Matcher:
                 reach = hi + edits  # places so near to each other are tried together
             best = self._better(best, self._near(pattern, edits, norm, lo, hi))
             if best is not None:
-                found.append((item_id, best))
-        return sorted(found)
+                found[item_id] = min(best, found.get(item_id, best))
+        return sorted(found.items())
 
     @staticmethod
     def _better(a: int | None, b: int | None) -> int | None:
@@ -119,36 +123,48 @@ class Matcher:
         return near and near[0]
 
 
-@functools.lru_cache(maxsize=4)
-def matcher(items: tuple[tuple[int, str], ...]) -> Matcher:
-    return Matcher(items)
+@functools.cache
+def _matchers(folder: str) -> dict[int, Matcher]:
+    """A worker's automata of one query set, by block; each is built once."""
+    _matchers.cache_clear()  # those of another query set go
+    return {}
+
+
+def matcher(folder: str, block: int) -> Matcher:
+    import pyarrow.dataset as ds
+
+    held = _matchers(folder)
+    if block not in held:
+        fs, path = filesystem(folder)
+        rows = ds.dataset(f"{path}/block={block}", filesystem=fs, format="parquet").to_table(["item_id", "text"]).to_pylist()
+        held[block] = Matcher(tuple(sorted((r["item_id"], r["text"]) for r in rows)))
+    return held[block]
 
 
-def item_blocks(items: DataFrame) -> list[tuple[tuple[int, str], ...]]:
-    """The query set, in blocks of bounded size."""
-    blocks, size = [[]], 0
-    for item_id, text in items.select("item_id", "text").filter("item_id IS NOT NULL AND text IS NOT NULL").distinct().orderBy("item_id", "text").toLocalIterator():
-        if size > BLOCK_BYTES:
-            blocks.append([])
-            size = 0
-        blocks[-1].append((item_id, text))
-        size += len(text.encode())
-    return [tuple(b) for b in blocks]
+def item_blocks(items: DataFrame) -> tuple[str, list[int]]:
+    """The query set in the shared folder, in blocks of bounded size, for the workers to read; the folder and the blocks' numbers."""
+    rows = items.select("item_id", F.col("text").cast("string").alias("text")).filter("item_id IS NOT NULL AND text IS NOT NULL").distinct()
+    n = parts_for(total_bytes(rows), BLOCK_BYTES)
+    folder = shared_dir(items.sparkSession)
+    dealt = rows.withColumn("block", F.pmod(F.xxhash64("item_id"), F.lit(n)).cast("int"))
+    dealt.repartition(n, "block").write.partitionBy("block").parquet(folder)
+    return folder, sorted(r.block for r in dealt.select("block").distinct().collect())
 
 
 def found_items(text: Column, items: DataFrame) -> Column:
     """array<struct<item_id long, distance int>>: the items that occur in a text; empty, never null."""
     kind = "array<struct<item_id:long,distance:int>>"
+    folder, blocks = item_blocks(items)
 
-    def column(block):
+    def column(block: int):
         @F.pandas_udf(kind)
         def find(texts: pd.Series) -> pd.Series:
-            search = matcher(block)
+            search = matcher(folder, block)
             return pd.Series([[{"item_id": i, "distance": d} for i, d in search(t)] for t in texts])
 
         return find(text)
 
-    return F.concat(*[column(b) for b in item_blocks(items)])
+    return F.array_sort(F.concat(*[column(b) for b in blocks])) if blocks else F.array().cast(kind)
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, text: str = "text") -> DataFrame:

@@ -62,9 +62,9 @@ def test_pipeline_against_brute_force(spark, tmp_path):
     cut = brute_lines([r[:2] for r in want])
     want = [(d, cut[d]) for d, *_ in want]
     want = brute_near(want)
-    found = decontamination.matcher(tuple(items))
+    found = decontamination.Matcher(tuple(items))
     want = {d: t for d, t in want if not found(t)}
-    lib = piece_encoding.encoder(__import__("probagg._tokenizer_assets", fromlist=["path"]).path("piece_bpe_32k.model")).lib
+    lib = piece_encoding.pieces(__import__("probagg._tokenizer_assets", fromlist=["path"]).path("piece_bpe_32k.model")).lib
     made = {r.doc_id: list(r.piece_ids) for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
     assert made == {d: lib.encode(t) for d, t in want.items()}
     assert not {80, 81, 82, 83, 84} & set(made) and len(made) >= 40
