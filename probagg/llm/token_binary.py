@@ -7,13 +7,15 @@ ids, documents, position of the offsets, position of the document table) and the
 are in ascending doc_id order, and the files' doc_id ranges ascend with the file number.
 
 Nulls: a null text is an empty one; rows with a null doc_id come first, under the id -2**63. Equal doc_ids stay side by
-side in one file, in no defined order. An empty table makes no file. Extra columns are ignored.
+side in one file, in no defined order. A document is in one file, however long; its ids are written block by block. An
+empty table makes no file. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import array
 import functools
+import math
 import os
 import re
 import struct
@@ -26,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import BoundedTable, filesystem, parts_for, shared_dir, text_or_empty
+from probagg.llm.common import BoundedTable, filesystem, parts_for, shared_dir, text_or_empty, total_bytes
 
 MAGIC = b"FWTOKEN1"
 BLOCK = 4096
@@ -205,19 +207,36 @@ def encoder(path: str) -> ByteLevelEncoder:
 # ---------------------------------------------------------------- operator
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int | None = 0, file_bytes: int = 16 << 20) -> DataFrame:
+#: Bytes of packed ids that a file is made for: the square root of the input times 100, within these bounds.
+LEAST_FILE, MOST_FILE = 16 << 20, 1 << 30
+
+
+def _even_keys(spark, n: int) -> np.ndarray:
+    """For each of n partitions an integer that Spark's hash partitioning sends there, so that n parts get one each."""
+    if n == 1:
+        return np.zeros(1, np.int32)
+    tries = spark.range(int(n * (math.log(n) + 12))).select(F.col("id").cast("int").alias("key"))
+    found = tries.groupBy(F.pmod(F.hash("key"), F.lit(n)).alias("part")).agg(F.min("key").alias("key")).collect()  # n rows
+    out = np.arange(n, dtype=np.int32)  # a part without a key of its own, if ever, shares a partition
+    for r in found:
+        out[r.part] = r.key
+    return out
+
+
+def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int | None = 0, file_bytes: int | None = None) -> DataFrame:
     """Encodes docs (doc_id, text) and writes the files; returns one row a file: part, path, n_docs, n_tokens, base.
 
-    Parts are ranges of doc_id, so only the packed ids are shuffled. base: the ids in all files before.
+    Parts are ranges of doc_id, cut by a sketch of the ids, so only the packed ids are shuffled, and each part has a task
+    of its own. base: the ids in all files before.
     """
     spark = docs.sparkSession
     folder = folder or shared_dir(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    n_bytes = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = min(10_000, parts_for(n_bytes, 2 * file_bytes))
-    cuts = sorted(set(rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 100 * n)).first()[0] or [])) if n > 1 else []
-    part = functools.reduce(lambda a, b: a + b, [F.lit(0)])
-    part = F.array_size(F.filter(F.lit(cuts) if cuts else F.array().cast("array<long>"), lambda c: c < F.col("doc_id"))) if cuts else part
+    n_bytes = total_bytes(rows)
+    file_bytes = file_bytes or min(max(LEAST_FILE, 100 * math.isqrt(n_bytes)), MOST_FILE)
+    n = parts_for(n_bytes, 2 * file_bytes)
+    cuts = sorted(set(rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 20 * n)).first()[0] or [])) if n > 1 else []
+    cuts, keys = np.array(cuts, np.int64), _even_keys(spark, len(cuts) + 1)
     kind = encoder_kind(tokenizer)
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -226,7 +245,8 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
         for b in batches:
             for at in range(0, len(b), 256):
                 c = b.iloc[at : at + 256]
-                yield pd.DataFrame({"part": c["part"], "doc_id": c["doc_id"], "ids": [ids_of(t) + end for t in c["text"]]})
+                part = np.searchsorted(cuts, c["doc_id"].to_numpy(), side="left").astype(np.int32)
+                yield pd.DataFrame({"key": keys[part], "part": part, "doc_id": c["doc_id"], "ids": [ids_of(t) + end for t in c["text"]]})
 
     def write(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         fs, top = filesystem(folder)
@@ -252,8 +272,9 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
         finish()
         yield pd.DataFrame(out, columns=["part", "path", "n_docs", "n_tokens"]).astype({"part": "int32", "n_docs": "int64", "n_tokens": "int64"})
 
-    encoded = rows.select(part.cast("int").alias("part"), F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc_id"), "text").mapInPandas(encode, "part int, doc_id long, ids binary")
-    dealt = encoded.repartition(len(cuts) + 1, "part").sortWithinPartitions("part", "doc_id")
+    known = rows.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc_id"), "text")
+    encoded = known.mapInPandas(encode, "key int, part int, doc_id long, ids binary")
+    dealt = encoded.repartition(len(keys), "key").sortWithinPartitions("part", "doc_id")
     files = sorted(dealt.mapInPandas(write, "part int, path string, n_docs long, n_tokens long").collect())
     base, table = 0, []
     for p, path, n_docs, n_tokens in files:  # one row a file
