@@ -5,9 +5,9 @@ lexicon), hashed into one table of weights per language; transitions between lan
 gradient and the predictions come from forward-backward sums. A text's language is the one with the largest mean
 posterior over its words, which is also its score.
 
-Training takes a bounded sample of labelled texts: at most SAMPLE_DOCS per language and SAMPLE_WORDS leading words of
-each (documented parameters; the rest of the data is not looked at for training). Texts of one language say nothing of
-switches, so the training sequences join runs of words from texts of different languages.
+Training takes a bounded sample of labelled texts: at most SAMPLE_DOCS whole texts per language (a documented parameter;
+the rest of the data is not looked at for training). Texts of one language say nothing of switches, so the training
+sequences join runs of words from texts of different languages.
 
 Prediction uses the text alone, and all of it. Long texts are cut into blocks whose transfer matrices are multiplied
 first, so that the sums are those of the whole sequence while all blocks are worked on side by side.
@@ -28,9 +28,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import BLANK, text_or_empty
+from probagg.llm.common import text_or_empty
 
-SAMPLE_DOCS, SAMPLE_WORDS = 300, 200
+SAMPLE_DOCS = 200
 TABLE = 1 << 18
 BLOCK = 64
 #: Words a worker remembers.
@@ -212,8 +212,8 @@ def train(texts: list[tuple[str, list[str]]], length: int = 64, rounds: int = 40
     return Model(labels, weights, params[1], params[2])
 
 
-def training_sample(docs: DataFrame, text: str, label: str, docs_each: int = SAMPLE_DOCS, words_each: int = SAMPLE_WORDS) -> list[tuple[str, list[str]]]:
-    """At most docs_each texts a label, chosen by a hash of the row, and words_each leading words of each."""
+def training_sample(docs: DataFrame, text: str, label: str, docs_each: int = SAMPLE_DOCS) -> list[tuple[str, list[str]]]:
+    """The words of at most docs_each whole texts a label, chosen by a hash of the row."""
     rows = docs.filter(F.col(label).isNotNull() & F.col(text).isNotNull()).select(F.col(label).alias("l"), F.col(text).alias("t"), F.xxhash64("doc_id").alias("h"))
     counts = dict(rows.groupBy("l").count().collect())
     if not counts:
@@ -222,11 +222,10 @@ def training_sample(docs: DataFrame, text: str, label: str, docs_each: int = SAM
     for k, n in counts.items():
         cut = F.when(F.col("l") == k, F.lit(int(min(1.0, (1.5 * docs_each + 50) / n) * 1_000_000))).otherwise(cut)
     few = rows.filter(F.pmod("h", F.lit(1_000_000)) < cut)
-    few = few.select("l", "h", F.slice(F.split("t", f"[{BLANK}]+", words_each + 2), 1, words_each).alias("w")).collect()
     out: dict[str, list] = {}
-    for r in sorted(few, key=lambda r: (r.l, r.h, r.w)):
+    for r in few.orderBy("l", "h", "t").toLocalIterator():
         if len(out.setdefault(r.l, [])) < docs_each:
-            out[r.l].append((r.l, [w.lower() for w in WORDS(" ".join(r.w))]))
+            out[r.l].append((r.l, WORDS(r.t.lower())))
     return [x for part in out.values() for x in part]
 
 
