@@ -1,11 +1,18 @@
 """SentencePiece ids by a table of distinct marked words.
 
 No piece of the model has a white-space marker after another character, so a marked text falls into chunks (markers,
-then other characters) that are segmented apart. Each worker keeps a table of the chunks it has met; a chunk's ids are
-found once and joined back by position. That is decided from the model's vocabulary, not assumed: with a piece that
-crosses a marker, whole texts go to the library.
-
-Nulls: a null text is an empty one, with no ids. Other columns are kept or ignored as the caller selects.
+then other characters) that are segmented apart. So
+ 1. the distinct chunks of all texts are found by a DataFrame aggregate, which adds up before it moves rows;
+ 2. each of them is segmented once, by the library, and the table of chunks and ids is written to the shared folder;
+ 3. texts are dealt out in shards of some megabytes; a shard's distinct chunks are joined with the table, and its texts
+    with the result, where ids are joined back by position.
+What moves are texts once (compressed), and each shard's distinct chunks. A chunk of nearly all texts has a row a shard,
+whatever its number of occurrences. That chunks are apart is decided from the model's vocabulary, not assumed: with a
+piece that crosses a marker, whole texts go to the library in one pass.
+
+Nulls: a null or empty text has no ids; rows with a null doc_id are encoded like any other. Repeated rows come back as
+often as they came. Texts of any length are taken whole, and a long text without blanks is one chunk. Columns other
+than doc_id and text are ignored. An empty table gives an empty one. There are no ties: ids are the library's.
 """
 
 from __future__ import annotations
@@ -20,75 +27,116 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import BoundedTable, text_or_empty
+from probagg.llm.common import materialise, parts_for, text_or_empty, total_bytes
 
 MARK = "▁"
+#: Bytes of text that a shard is made for.
+SHARD_BYTES = 8 << 20
+SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
-class PieceEncoder:
-    WORDS = 500_000
+class Pieces:
+    """The library with a model, and how it treats a chunk."""
 
     def __init__(self, model: str):
         import sentencepiece
 
         self.lib = sentencepiece.SentencePieceProcessor(model_file=model)
         size = self.lib.get_piece_size()
-        pieces = [self.lib.id_to_piece(i) for i in range(size)]
-        self.separable = not any(re.search(f"[^{MARK}]{MARK}", p) for p in pieces) and self._plain()
+        self.separable = not any(re.search(f"[^{MARK}]{MARK}", self.lib.id_to_piece(i)) for i in range(size)) and self._plain()
         self.mark = np.array([self.lib.piece_to_id(MARK)], "<i4").tobytes()
-        self.word = BoundedTable(self._word, self.WORDS)
-        self.chunks = re.compile(f"{MARK}+[^{MARK}]*").findall
         self.names = [str(i) for i in range(size)]
+        self.chunks = re.compile(f"{MARK}+[^{MARK}]*").findall
 
     def _plain(self) -> bool:
         """Whether the model keeps the text as it is, but for a marker put first."""
         return self.lib.decode(self.lib.encode(" a  b\tc ")) == " a  b\tc " and self.lib.encode("a b", out_type=str)[0][:1] == MARK
 
-    def _word(self, word: str) -> bytes:
-        """Ids of the marker and the word; the library puts the marker first, but not before nothing."""
-        return np.array(self.lib.encode(word), "<i4").tobytes() if word else self.mark
+    def chunk(self, rest: str) -> bytes:
+        """The ids of a chunk, given without its first marker; the library puts that first, but not before nothing."""
+        return np.array(self.lib.encode(rest.replace(MARK, " ")), "<i4").tobytes() if rest else self.mark
 
-    def encode(self, text: str) -> list[int]:
+    def cut(self, text: str) -> list[str]:
+        """The chunks of a text, each without its first marker."""
         if not text:
             return []
-        if not self.separable:
-            return self.lib.encode(text)
         if "  " in text or MARK in text:
-            words = [c[1:].replace(MARK, " ") for c in self.chunks(MARK + text.replace(" ", MARK))]
-        else:
-            words = text.split(" ")
-            if not words[0]:  # a first blank: two markers before the next word
-                words[:2] = [f" {words[1]}"]
-        return np.frombuffer(b"".join(map(self.word.__getitem__, words)), "<i4").tolist()
+            return [c[1:] for c in self.chunks(MARK + text.replace(" ", MARK))]
+        words = text.split(" ")
+        if not words[0]:  # a first blank: two markers before the next word
+            words[:2] = [f"{MARK}{words[1]}"]
+        return words
 
-    def decode(self, ids: list[int]) -> str:
-        return self.lib.decode(ids)
+    def row(self, ids: list[int], with_ids: bool) -> tuple:
+        joined = ",".join(map(self.names.__getitem__, ids))
+        out = (len(ids), hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(self.lib.decode(ids).encode() if ids else b"").hexdigest())
+        return (*out, ids) if with_ids else out
 
 
 @functools.cache
-def encoder(model: str) -> PieceEncoder:
-    return PieceEncoder(model)
+def pieces(model: str) -> Pieces:
+    return Pieces(model)
+
+
+def _frame(rows: list[tuple], doc_ids, with_ids: bool) -> pd.DataFrame:
+    out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", *["piece_ids"] * with_ids])
+    out.insert(0, "doc_id", doc_ids)
+    return out
+
+
+def chunk_table(docs: DataFrame, model: str) -> DataFrame:
+    """chunk (without its first marker), ids binary: each distinct chunk of all texts once. docs: text."""
+    marked = F.concat(F.lit(MARK), F.translate("text", " ", MARK))
+    chunks = docs.filter("text <> ''").select(F.explode(F.array_distinct(F.regexp_extract_all(marked, F.lit(f"{MARK}+[^{MARK}]*"), F.lit(0)))).alias("c"))
+    distinct = chunks.distinct().select(F.substring("c", 2, 1 << 30).alias("chunk"))
+
+    def segment(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        own = pieces(model)
+        for b in batches:
+            yield pd.DataFrame({"chunk": b["chunk"], "ids": [own.chunk(c) for c in b["chunk"]]})
+
+    return materialise(distinct.mapInPandas(segment, "chunk string, ids binary"))
 
 
 def encode_pieces(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256, and with `ids` also piece_ids array<int>, of docs (doc_id, text)."""
-    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", piece_ids array<int>" * ids
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        enc = encoder(model)
+    schema = SCHEMA + ", piece_ids array<int>" * ids
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    if not pieces(model).separable:
+
+        def whole(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            own = pieces(model)
+            for b in batches:
+                for at in range(0, len(b), 512):
+                    c = b.iloc[at : at + 512]
+                    yield _frame([own.row(own.lib.encode(t) if t else [], ids) for t in c["text"]], c["doc_id"].to_numpy(), ids)
+
+        return rows.mapInPandas(whole, schema)
+    table = chunk_table(rows.select("text"), model)
+    shards = parts_for(total_bytes(rows), SHARD_BYTES)
+    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("int"))
+
+    def words(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """shard, chunk: the distinct chunks of each shard's texts in a task."""
+        own, held, n = pieces(model), {}, 0
+        frame = lambda: pd.DataFrame([(s, c) for s, cs in held.items() for c in cs], columns=["shard", "chunk"]).astype({"shard": "int32"})
         for b in batches:
-            for at in range(0, len(b), 512):
-                c, out = b.iloc[at : at + 512], []
-                for text in c["text"]:
-                    got = enc.encode(text)
-                    joined = ",".join(map(enc.names.__getitem__, got))
-                    row = (len(got), hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(enc.decode(got).encode() if got else b"").hexdigest())
-                    out.append((*row, got) if ids else row)
-                made = pd.DataFrame(out, columns=["n_tokens", "ids_sha256", "decoded_sha256", *["piece_ids"] * ids])
-                made.insert(0, "doc_id", c["doc_id"].to_numpy())
-                yield made
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).mapInPandas(run, schema)
+            for s, t in zip(b["shard"], b["text"], strict=True):
+                held.setdefault(s, set()).update(own.cut(t))
+                n += len(t)
+            if n > 4 * SHARD_BYTES:  # a bound on what is held; shards merge theirs below
+                yield frame()
+                held, n = {}, 0
+        yield frame()
+
+    def encode(texts: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
+        own, ids_of = pieces(model), dict(zip(found["chunk"], found["ids"], strict=True))
+        out = [own.row(np.frombuffer(b"".join(map(ids_of.__getitem__, own.cut(t))), "<i4").tolist(), ids) for t in texts["text"]]
+        return _frame(out, texts["doc_id"].to_numpy(), ids)
+
+    met = dealt.select("shard", "text").mapInPandas(words, "shard int, chunk string").distinct()
+    found = met.join(table, "chunk").select("shard", "chunk", "ids")
+    return dealt.groupBy("shard").cogroup(found.groupBy("shard")).applyInPandas(encode, schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -25,10 +25,11 @@ def test_byte_level_words_give_the_library_ids():
 
 
 def test_chunks_give_the_library_pieces():
-    enc = piece_encoding.encoder(tokenizers.path("piece_bpe_32k.model"))
-    assert enc.separable
+    own = piece_encoding.pieces(tokenizers.path("piece_bpe_32k.model"))
+    assert own.separable
     for t in texts():
-        assert enc.encode(t) == enc.lib.encode(t), repr(t)
+        ids = np.frombuffer(b"".join(own.chunk(c) for c in own.cut(t)), "<i4").tolist()
+        assert ids == own.lib.encode(t), repr(t)
 
 
 @pytest.mark.parametrize("bits", [1, 3, 8, 13, 16, 17, 32])
@@ -66,12 +67,24 @@ def test_token_files(spark):
     assert token_binary.read_token_files(token_binary.write_token_files(df.limit(0), path)).count() == 0
 
 
-def test_piece_table(spark):
-    lib = piece_encoding.encoder(tokenizers.path("piece_bpe_32k.model")).lib
-    rows = [(i, t) for i, t in enumerate(texts(30))] + [(99, None)]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
-    for r in piece_encoding.encode_pieces(df, tokenizers.path("piece_bpe_32k.model")).collect():
-        ids = lib.encode(dict(rows)[r.doc_id] or "")
-        assert r.n_tokens == len(ids) and list(r.piece_ids) == ids
-        assert r.ids_sha256 == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
-        assert r.decoded_sha256 == hashlib.sha256((lib.decode(ids) if ids else "").encode()).hexdigest()
+@pytest.mark.parametrize("small", [True, False])
+def test_piece_table(spark, monkeypatch, small):
+    if small:
+        monkeypatch.setattr(piece_encoding, "SHARD_BYTES", 500)
+    path = tokenizers.path("piece_bpe_32k.model")
+    lib = piece_encoding.pieces(path).lib
+    rows = [(i, t, "x") for i, t in enumerate(texts(30))] + [(99, None, "x"), (None, "no id", "y"), (5, "twice", "a"), (5, "twice", "a"), (5, "twice", "b"), (77, "long" * 50_000, "z")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, chunk string").repartition(3)
+    want = []
+    for d, t, _ in rows:
+        ids = lib.encode(t or "")
+        digest = hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
+        want.append((d, len(ids), digest, hashlib.sha256((lib.decode(ids) if ids else "").encode()).hexdigest(), tuple(ids)))
+    key = lambda r: (r[0] is None, r[0] or 0, r[2])
+    got = [(r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256, tuple(r.piece_ids)) for r in piece_encoding.encode_pieces(df, path).collect()]
+    assert sorted(got, key=key) == sorted(want, key=key)
+    assert piece_encoding.encode_pieces(df.limit(0), path).count() == 0
+    chunks = [r.chunk for r in piece_encoding.chunk_table(df.select(piece_encoding.text_or_empty().alias("text")), path).collect()]
+    assert len(chunks) == len(set(chunks))  # each distinct chunk is segmented once
+    monkeypatch.setattr(piece_encoding.pieces(path), "separable", False)
+    assert sorted(((r.doc_id, r.ids_sha256) for r in piece_encoding.encode_pieces(df, path).collect()), key=str) == sorted(((r[0], r[2]) for r in want), key=str)
