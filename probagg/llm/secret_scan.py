@@ -4,19 +4,23 @@ Base findings, each kind's leftmost non-overlapping matches: assign, access, hex
 weak candidates that say little alone: a name of an account (`login`), an address (`endpoint`), an unlabelled token of
 letters of both cases and digits (`token`). They are reported only when complementary parts co-occur: within `scope`
 code points, an identifier (access, login), a secret (assign, hex, token) and for an endpoint both. Parts are rows of
-(document, cell, start, end); a cell is `scope` code points wide, so an interval join is an equality join on the
-document and the cell or its neighbour, then a distance test, and never a product of a document's parts with each
-other: for each candidate only the nearest part of each role on each side is kept.
+(document, start, end); a cell is `scope` code points wide, so an interval join is an equality join on the document and
+the cells that a part touches, then a distance test, and never a product of a document's parts with each other: of a
+cell only the first start and the last end of each role are met.
 
-Positions are code points, ends exclusive. Nulls: a null text is empty. Rows with equal doc_ids are scanned each on its
-own. Extra columns are ignored. An empty table gives an empty one. Only DataFrame functions; rows without candidates
-never leave their task, others move as arrays of positions, never as text.
+Places are running sums of the lengths of matches and of what stands between them, so a text full of secrets takes time
+in proportion to its length (but for a sort of its matches). Positions are code points, ends exclusive. Nulls: a null
+or empty text has no findings; a null doc_id is kept. Rows with equal doc_ids, and repeated rows, are scanned each on
+its own, and come back as often as they came. Texts of any length are scanned whole. Ties: findings that start at one
+place are listed in the order of kinds. Extra columns are ignored. An empty table gives an empty one. Only DataFrame
+functions; what is written and moved are lengths and positions, never text.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from probagg.llm.common import materialise, text_or_empty
 
@@ -31,6 +35,8 @@ PATTERNS = {
     "token": r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z0-9+/_-]*[0-9])(?=[A-Za-z0-9+/_-]*[a-z])(?=[A-Za-z0-9+/_-]*[A-Z])[A-Za-z0-9+/_-]{20,}",
 }
 LEAST = {"assign": 12, "access": 18, "hex": 16}
+#: What is searched for: where a match runs on as far as it can, its least length is part of the pattern.
+SEARCH = PATTERNS | {"access": r"AKIA[A-Z0-9]{14,}", "hex": r"[0-9a-f]{16,}"}
 #: What a quick test of the whole text looks for; one that fails cannot match the pattern above it.
 QUICK = {
     "assign": r"(?i:password|passwd|secret|token|api_?key)[\"']?\x20*[:=]",
@@ -44,34 +50,49 @@ SCOPE = 200
 ROLE = {"assign": "secret", "hex": "secret", "token": "secret", "access": "id", "login": "id", "endpoint": "place"}
 
 
-def matches(text: Column, kind: str) -> Column:
-    """array<struct<k, s, e>> of one kind; null where the quick test fails. Lengths of the pieces between give the places."""
-    rank = KINDS.index(kind)
-    found = F.regexp_extract_all(text, F.lit(PATTERNS[kind]), F.lit(0))
-    parts = F.arrays_zip(F.split(text, PATTERNS[kind], -1).alias("gap"), found.alias("hit"))
-    ok = F.lit(True)
-    if kind == "assign":
-        parts = F.arrays_zip(F.split(text, PATTERNS[kind], -1).alias("gap"), found.alias("hit"), F.regexp_extract_all(text, F.lit(PATTERNS[kind]), F.lit(2)).alias("value"))
-    size = lambda x: F.length(x["value"]) if kind == "assign" else F.length(x["hit"])
-    spans = F.aggregate(
-        parts,
-        F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<k:int,s:int,e:int>>").alias("out")),
-        lambda acc, x: F.struct(
-            (acc["at"] + F.length(x["gap"]) + F.coalesce(F.length(x["hit"]), F.lit(0))).alias("at"),
-            F.when(
-                x["hit"].isNotNull() & (size(x) >= LEAST.get(kind, 1)) & ok,
-                F.array_append(
-                    acc["out"],
-                    F.struct(
-                        F.lit(rank).alias("k"),
-                        (acc["at"] + F.length(x["gap"])).cast("int").alias("s"),
-                        (acc["at"] + F.length(x["gap"]) + F.length(x["hit"])).cast("int").alias("e"),
-                    ),
-                ),
-            ).otherwise(acc["out"]).alias("out"),
+def pieces(text: Column, kind: str) -> Column:
+    """array<struct<k, i, gap, hit, ok>> of one kind, empty where the quick test fails: the lengths of each match and of what
+    stands before it, and whether the match counts."""
+    hits = F.regexp_extract_all(text, F.lit(SEARCH[kind]), F.lit(0))
+    values = F.regexp_extract_all(text, F.lit(SEARCH[kind]), F.lit(2)) if kind == "assign" else hits
+    parts = F.arrays_zip(F.split(text, SEARCH[kind], -1).alias("gap"), hits.alias("hit"), values.alias("value"))
+    made = F.transform(
+        F.filter(parts, lambda x: x["hit"].isNotNull()),
+        lambda x, i: F.struct(
+            F.lit(KINDS.index(kind)).alias("k"), i.alias("i"), F.length(x["gap"]).alias("gap"), F.length(x["hit"]).alias("hit"), (F.length(x["value"]) >= LEAST.get(kind, 1)).alias("ok")
         ),
-    )["out"]
-    return F.when(text.rlike(QUICK[kind]), spans)
+    )
+    return F.when(text.rlike(QUICK[kind]), made).otherwise(F.array().cast("array<struct<k:int,i:int,gap:int,hit:int,ok:boolean>>"))
+
+
+def spans_of(found: DataFrame) -> DataFrame:
+    """row, k, s, e of found (row, pieces): places are running sums of the lengths before, by row and kind."""
+    each = found.select("row", F.explode("pieces").alias("x")).select("row", "x.*")
+    upto = F.sum(F.col("gap") + F.col("hit")).over(Window.partitionBy("row", "k").orderBy("i").rowsBetween(Window.unboundedPreceding, 0))
+    return each.withColumn("e", upto.cast("int")).filter("ok").select("row", "k", (F.col("e") - F.col("hit")).alias("s"), "e")
+
+
+def _cells(spans: DataFrame, scope: int, beyond: int = 0) -> DataFrame:
+    """A row for each cell that a span touches, and for `beyond` more on each side."""
+    low, high = F.floor(F.col("s") / scope) - beyond, F.floor((F.col("e") - 1) / scope) + beyond
+    return spans.withColumn("cell", F.explode(F.sequence(low, high)))
+
+
+def linked_parts(base: DataFrame, weak: DataFrame, scope: int) -> DataFrame:
+    """The weak parts (row, k, s, e) that have their complement within `scope`, and that no base part overlaps."""
+    over = _cells(base.select("row", F.col("s").alias("bs"), F.col("e").alias("be"), "s", "e"), scope).select("row", "cell", "bs", "be")
+    inside = _cells(weak, scope).join(over, ["row", "cell"]).filter("bs < e AND s < be").select("row", "k", "s", "e")
+    weak = weak.join(inside.distinct(), ["row", "k", "s", "e"], "left_anti")
+    role = F.element_at(F.lit([ROLE[k] for k in KINDS]), F.col("k") + 1)
+    weak = weak.withColumn("role", role)
+    near = base.join(weak.select("row").distinct(), "row", "left_semi").withColumn("role", role)
+    # of each cell and role the first start and the last end are enough: they are the nearest to what lies outside of it
+    edge = _cells(near.unionByName(weak), scope).groupBy("row", "cell", "role").agg(F.min("s").alias("lo"), F.max("e").alias("hi"))
+    other = edge.select("row", "cell", F.col("role").alias("other"), "lo", "hi")
+    close = _cells(weak, scope, 1).join(other, ["row", "cell"]).filter((F.col("role") != F.col("other")) & (F.col("lo") < F.col("e") + scope) & (F.col("hi") > F.col("s") - scope))
+    has = lambda x: F.array_contains("others", x)
+    needs = F.when(F.col("role") == "place", has("id") & has("secret")).when(F.col("role") == "secret", has("id") | has("place")).otherwise(has("secret"))
+    return close.groupBy("row", "k", "s", "e", "role").agg(F.collect_set("other").alias("others")).filter(needs).select("row", "k", "s", "e")
 
 
 def _listed(spans: Column) -> Column:
@@ -83,39 +104,20 @@ def _listed(spans: Column) -> Column:
 def scan(docs: DataFrame, text: str = "text", scope: int = SCOPE) -> DataFrame:
     """doc_id, n_assign, n_access, n_hex, n_weak (long), base_sha256, spans; one row for each row of docs."""
     rows = docs.select(F.col("doc_id").alias("doc_id"), text_or_empty(text).alias("t"))
-    found = rows.select("doc_id", *[matches(F.col("t"), k).alias(k) for k in KINDS])
-    none = F.array().cast("array<struct<k:int,s:int,e:int>>")
-    flat = found.select(
-        "doc_id",
-        F.monotonically_increasing_id().alias("row"),
-        F.concat(*[F.coalesce(F.col(k), none) for k in KINDS[:3]]).alias("base"),
-        F.concat(*[F.coalesce(F.col(k), none) for k in KINDS[3:]]).alias("weak"),
-    )
-    # a weak part inside a base one says nothing new
-    flat = flat.withColumn("weak", F.filter("weak", lambda w: ~F.exists("base", lambda b: (b["s"] < w["e"]) & (w["s"] < b["e"]))))
-    stored = materialise(flat)
-    parts = stored.filter(F.size("weak") > 0).select("row", F.explode(F.concat("base", "weak")).alias("x")).select("row", F.col("x.k").alias("k"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
-    roles = F.element_at(F.lit([ROLE[k] for k in KINDS]), F.col("k") + 1)
-    parts = parts.withColumn("role", roles)
-    # a part is in all cells that it touches; of each cell and role the first start and the last end are enough: they are
-    # the nearest to what lies outside of it
-    low, high = F.floor(F.col("s") / scope), F.floor((F.col("e") - 1) / scope)
-    edge = parts.withColumn("cell", F.explode(F.sequence(low, high))).groupBy("row", "cell", "role").agg(F.min("s").alias("lo"), F.max("e").alias("hi"))
-    weak = parts.filter(F.col("k") >= 3).withColumn("near", F.explode(F.sequence(low - 1, high + 1)))
-    other = edge.select(F.col("row"), F.col("cell").alias("near"), F.col("role").alias("other"), "lo", "hi")
-    close = weak.join(other, ["row", "near"]).filter((F.col("role") != F.col("other")) & (F.col("lo") < F.col("e") + scope) & (F.col("hi") > F.col("s") - scope))
-    needs = F.when(F.col("role") == "place", F.array_contains("others", "id") & F.array_contains("others", "secret")).when(
-        F.col("role") == "secret", F.array_contains("others", "id") | F.array_contains("others", "place")
-    ).otherwise(F.array_contains("others", "secret"))
-    linked = close.groupBy("row", "k", "s", "e", "role").agg(F.collect_set("other").alias("others")).filter(needs)
-    linked = linked.groupBy("row").agg(F.collect_list(F.struct("k", "s", "e")).alias("more"))
-    count = lambda k: F.size(F.filter("base", lambda x: x["k"] == k)).cast("long")
-    return stored.drop("weak").join(linked, "row", "left").select(
+    found = rows.select("doc_id", F.monotonically_increasing_id().alias("row"), F.concat(*[pieces(F.col("t"), k) for k in KINDS]).alias("pieces"))
+    stored = materialise(found)
+    spans = materialise(spans_of(stored))
+    base, weak = spans.filter("k < 3"), spans.filter("k >= 3")
+    kept = base.unionByName(linked_parts(base, weak, scope))
+    lists = kept.groupBy("row").agg(F.collect_list(F.struct("k", "s", "e")).alias("all"))
+    out = stored.select("doc_id", "row").join(lists, "row", "left").withColumn("all", F.coalesce("all", F.array().cast("array<struct<k:int,s:int,e:int>>")))
+    count = lambda k: F.size(F.filter("all", lambda x: x["k"] == k)).cast("long")
+    return out.select(
         "doc_id",
         count(0).alias("n_assign"), count(1).alias("n_access"), count(2).alias("n_hex"),
-        F.coalesce(F.size("more"), F.lit(0)).cast("long").alias("n_weak"),
-        F.sha2(_listed(F.col("base")), 256).alias("base_sha256"),
-        _listed(F.concat("base", F.coalesce("more", none))).alias("spans"),
+        F.size(F.filter("all", lambda x: x["k"] >= 3)).cast("long").alias("n_weak"),
+        F.sha2(_listed(F.filter("all", lambda x: x["k"] < 3)), 256).alias("base_sha256"),
+        _listed(F.col("all")).alias("spans"),
     )
 
 

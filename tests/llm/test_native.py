@@ -2,8 +2,6 @@ import hashlib
 import random
 import re
 
-from pyspark.sql import functions as F
-
 from probagg.llm import line_dedup, quality_rules, secret_scan
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -67,13 +65,33 @@ def test_quality_boilerplate_depletes(spark):
     assert all(got[200 + i].kept for i in range(40))  # copies of one text are one document
 
 
+BASE = {"assign": (r"((?i:password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", 12), "access": ("AKIA[A-Z0-9]+", 18), "hex": ("[0-9a-f]+", 16)}
+
+
+def brute_parts(t):
+    """(kind's number, start, end) of all base and weak parts."""
+    out = []
+    for k, kind in enumerate(secret_scan.KINDS):
+        pattern, least = BASE.get(kind, (secret_scan.PATTERNS[kind], 1))
+        out += [(k, m.start(), m.end()) for m in re.finditer(pattern, t, re.A) if len(m.group(2) if kind == "assign" else m.group()) >= least]
+    return out
+
+
 def brute_secrets(t):
+    return ",".join(f"{secret_scan.KINDS[k]}:{s}:{e}" for s, k, e in sorted((s, k, e) for k, s, e in brute_parts(t) if k < 3))
+
+
+def brute_linked(t, scope):
+    parts = brute_parts(t)
+    base = [x for x in parts if x[0] < 3]
+    weak = [w for w in parts if w[0] >= 3 and not any(b[1] < w[2] and w[1] < b[2] for b in base)]
+    role = lambda x: secret_scan.ROLE[secret_scan.KINDS[x[0]]]
     out = []
-    for kind in ("assign", "access", "hex"):
-        for m in re.finditer(secret_scan.PATTERNS[kind], t, re.A):
-            if len(m.group(2) if kind == "assign" else m.group()) >= secret_scan.LEAST[kind]:
-                out.append((m.start(), secret_scan.KINDS.index(kind), f"{kind}:{m.start()}:{m.end()}"))
-    return ",".join(x for _, _, x in sorted(out))
+    for w in weak:
+        o = {role(x) for x in base + weak if x[1] < w[2] + scope and x[2] > w[1] - scope} - {role(w)}
+        if {"place": {"id", "secret"} <= o, "secret": bool(o & {"id", "place"})}.get(role(w), "secret" in o):
+            out.append(f"{secret_scan.KINDS[w[0]]}:{w[1]}:{w[2]}")
+    return set(out)
 
 
 def test_secret_spans_against_brute_force(spark):
@@ -104,24 +122,31 @@ def test_weak_parts_need_their_complement(spark):
 
 def test_weak_parts_beside_long_ones_by_brute_force(spark):
     """Parts of over two scopes against a join of all parts by distance; a short scope makes every part a long one."""
-    from probagg.llm import secret_scan as X
-
     pick = random.Random(5)
     texts = ["host=https://" + "a" * 500 + ".example.com/x user: someone password = " + "Zz9" * pick.randint(10, 200) + " " * k + " login: me" for k in range(0, 12, 3)]
     texts += [" ".join(pick.sample(t.split(" ") * 2, 8)) for t in texts]
-    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    flat = docs.select("doc_id", *[X.matches(F.col("text"), k).alias(k) for k in X.KINDS]).collect()
+    texts += ["aB3" * 170 + " user: alice", "é" * 190 + " user: alice " + "x" * 180 + " aB3dEfGhIjKlMnOpQrStUv", None, ""]
+    rows = [*enumerate(texts), (0, texts[0]), (None, texts[1])]
+    docs = spark.createDataFrame([(d, t, "c") for d, t in rows], "doc_id long, text string, spans string")
     for scope in (3, 20, 200):
-        want = {}
-        for r in flat:
-            parts = [(x["k"], x["s"], x["e"]) for k in X.KINDS for x in (r[k] or [])]
-            base = [x for x in parts if x[0] < 3]
-            weak = [w for w in parts if w[0] >= 3 and not any(b[1] < w[2] and w[1] < b[2] for b in base)]
-            role = lambda x: X.ROLE[X.KINDS[x[0]]]
-            n = 0
-            for w in weak:
-                o = {role(x) for x in base + weak if x[1] < w[2] + scope and x[2] > w[1] - scope} - {role(w)}
-                n += {"place": {"id", "secret"} <= o, "secret": bool(o & {"id", "place"})}.get(role(w), "secret" in o)
-            want[r.doc_id] = n
-        assert {r.doc_id: r.n_weak for r in X.scan(docs, scope=scope).collect()} == want
-    assert any(want.values())
+        got = sorted((str(r.doc_id), r.n_weak, r.spans) for r in secret_scan.scan(docs, scope=scope).collect())
+        assert len(got) == len(rows)
+        want = {str(d): brute_linked(t or "", scope) for d, t in rows}
+        assert all(n == len(want[d]) and {x for x in spans.split(",") if x.split(":")[0] in secret_scan.KINDS[3:]} == want[d] for d, n, spans in got)
+    assert any(want.values()) and secret_scan.scan(docs.limit(0)).count() == 0
+
+
+def test_repeated_rows_lose_their_lines(spark):
+    rows = [(1, "a\nb\nc\nd", "x"), (1, "a\nb\nc\nd", "x"), (2, "a\nb\nc\nd", "x"), (1, "a\nb\nc\nd\n", "y"), (None, "q\nr\ns", "x"), (None, "q\nr\ns", "z"), (3, "\n\n\n", "x"), (3, "\n\n\n", "x"), (4, None, "x"), (4, None, "x")]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string, _ld_i string").repartition(3)).collect()
+    assert sorted(r.n_removed for r in got if r.doc_id == 1) == [0, 4, 4] and [r.n_removed for r in got if r.doc_id == 2] == [4]
+    assert sorted(r.n_removed for r in got if r.doc_id is None) == [0, 3] and all(r.n_removed == 0 for r in got if r.doc_id in (3, 4))
+
+
+def test_quality_of_repeated_rows_and_no_rows(spark):
+    body = " ".join(f"w{i}" for i in range(60))
+    df = spark.createDataFrame([(1, body, "h", 1), (1, body, "h", 1), (1, "short", "h", 1), (None, body, None, 2)], "doc_id long, text string, source string, kept int")
+    assert sorted(str((r.doc_id, r.n_words, r.kept)) for r in quality_rules.judge(df).collect()) == sorted(map(str, [(1, 60, True), (1, 60, True), (1, 1, False), (None, 60, True)]))
+    kept = quality_rules.keep_good(df)
+    assert kept.columns == df.columns and sorted(str(r.doc_id) for r in kept.collect()) == ["1", "1", "None"]
+    assert quality_rules.judge(df.limit(0)).count() == 0 and quality_rules.keep_good(df.limit(0)).count() == 0
