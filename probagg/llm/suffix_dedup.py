@@ -5,18 +5,20 @@ them with a stack and yields the nodes of the interval tree; `repeats` keeps tho
 on their left (an occurrence at a string's start counts as different), which are the maximal repeats, each with all of
 its occurrences.
 
-Over documents. Every string of `least` bytes has a minimizer: of its GRAM-byte grams the one with the least hash.
-Neighbouring strings with one minimizer make a window (Kmer-counting's way of dealing out a sequence), and equal strings
-lie in windows with equal minimizers. So
- 1. hashes of minimizers are counted in buckets; only those in two documents or more go on (a shuffle of hashes);
- 2. windows with such a minimizer go to its bucket, each different window once a shard of documents (a shuffle of texts
-    by shard, then one of windows);
- 3. each bucket makes the enhanced suffix array of its windows, restricted to the starts that they own, and reports per
-    window which stretches repeat one of a smaller doc_id;
+Over documents. Every string of `least` bytes has a minimizer: of its GRAM-byte grams the one with the least hash, and
+as its key that gram with the bytes on one side of it that still lie within the string. Neighbouring strings with one
+minimizer and side make a window (k-mer counting's way of dealing out a sequence), and equal strings lie in windows
+with equal keys. So
+ 1. keys are counted in buckets; only those in two documents or more go on (a shuffle of 32 bits a window);
+ 2. windows with such a key go to its bucket, each different window once a shard of documents (a shuffle of texts by
+    shard, then one of windows);
+ 3. each bucket drops the starts whose string has no twin in another document, makes the enhanced suffix array of the
+    others, and reports per window which stretches repeat one of a smaller doc_id;
  4. shards mark the bytes (a shuffle of texts by shard again) and drop them.
-No string is lost: a minimizer depends on the string alone. Counts, hashes and windows are merged per shard before they
-move, so a passage in a third of all documents is one entry a shard. Buckets and shards grow in number with the input,
-not in size. Texts move compressed.
+No string is lost: a key depends on the string alone. Counts, hashes and windows are merged per shard before they move,
+so a passage in a third of all documents is one entry a shard; what follows or precedes a passage is part of the key,
+so a common gram's windows are dealt out by their surroundings. Shards and buckets have 3 to 16 MB of text, growing with
+the square root of the input, since each shard has something for each bucket. Texts move compressed.
 
 Nulls: a null text is empty; a null doc_id is the smallest. Documents with equal doc_ids never cover each other. Texts
 shorter than `least` bytes are kept whole. Extra columns are ignored. An empty table gives an empty one.
@@ -24,7 +26,9 @@ shorter than `least` bytes are kept whole. Extra columns are ignored. An empty t
 
 from __future__ import annotations
 
+import functools
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,8 +39,8 @@ from pyspark.sql import functions as F
 from probagg.llm.common import materialise, parts_for, text_or_empty, total_bytes
 
 LEAST, GRAM = 50, 16
-#: Bytes of text a bucket and a shard are made for.
-BUCKET_BYTES, SHARD_BYTES = 3 << 20, 3 << 20
+#: Bytes of text a bucket and a shard are made for, and the most that these grow to.
+BUCKET_BYTES, SHARD_BYTES, MOST_BYTES = 3 << 20, 3 << 20, 16 << 20
 LOWEST = -(1 << 63)
 
 _RANDOM = np.random.default_rng(20240501).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -117,80 +121,75 @@ def repeats(strings: list[bytes], least: int) -> list[tuple[bytes, list[tuple[in
 
 
 class Windows:
-    """The windows of a run of documents: data (all bytes), start and size of each, its document, minimizer hash and own hash."""
+    """The windows of a run of documents: data (all bytes), start and size of each, its document, key and own hash.
+
+    A window is a run of neighbouring starts whose strings have one minimizer on the same side (see `_side`). Its key is a
+    hash of the minimizer with the bytes next to it that every such string holds. Work goes on in blocks that stay in a
+    processor's cache; a run that a block's end cuts is two windows, which changes nothing but their number.
+    """
+
+    BLOCK = 1 << 15
 
     def __init__(self, texts: list[bytes], least: int):
+        self.least = least
         self.data = np.frombuffer(b"".join(texts), np.uint8)
         sizes = np.array([len(t) for t in texts], np.int64)
-        self.doc_start = np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64) if len(sizes) else np.empty(0, np.int64)
-        none = np.empty(0, np.int64)
-        self.start = self.size = self.doc = none
-        self.anchor = self.own = none.astype(np.uint64)
+        ends = np.cumsum(sizes)
+        self.doc_start = ends - sizes
         n = len(self.data)
-        if n < least:
-            return
-        grams = self._grams(n)
-        span = least - GRAM + 1
-        ends = np.repeat(self.doc_start + sizes, sizes)
-        firsts, anchors = [], []
-        block = (1 << 22) - 64
-        for at in range(0, n - least + 1, block):
-            g = grams[at : at + block + span - 1]
-            x = (g & ~np.uint64((1 << 22) - 1)) | np.arange(len(g), dtype=np.uint64)
-            width = 1
+        open_ = np.ones(n, bool)  # starts whose string ends within their document
+        for a, b in zip(np.maximum(self.doc_start, ends - least + 1).tolist(), ends.tolist(), strict=True):
+            open_[a:b] = False
+        found = [self._block(at, open_) for at in range(0, max(0, n - least + 1), self.BLOCK)]
+        none = np.empty(0, np.int64)
+        self.start, self.size, key, own = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (none, none, none, none)
+        self.key, self.own = key.astype(np.uint64), own.astype(np.uint64)
+        self.doc = np.searchsorted(ends, self.start, side="right")
+
+    def _block(self, at: int, open_: np.ndarray) -> tuple[np.ndarray, ...]:
+        """start, size, key and own hash of the windows that start in a block; a context before the block is read with it."""
+        least, mask = self.least, np.uint64(0xFFFF)
+        n = min(self.BLOCK, len(self.data) - least + 1 - at)
+        data = self.data[at : at + n + 2 * least]
+        grams = {1: _RANDOM[data]}
+        with np.errstate(over="ignore"):
+            size = 1
+            while 2 * size <= least:
+                x = grams[size]
+                grams[2 * size] = x[:-size] * np.uint64(pow(_BASE, size, _WRAP)) + x[size:]
+                size *= 2
+            x = grams[GRAM][: n + least - GRAM]
+            x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+            x = (x & ~mask) | np.arange(len(x), dtype=np.uint64)
+            width, span = 1, least - GRAM + 1
             while 2 * width <= span:
                 x = np.minimum(x[:-width], x[width:])
                 width *= 2
             if width < span:
                 x = np.minimum(x[: len(x) - (span - width)], x[span - width :])
-            place = np.arange(at, at + len(x))
-            fits = place + least <= ends[at : at + len(x)]
-            firsts.append(place[fits])
-            anchors.append((x[fits] & np.uint64((1 << 22) - 1)).astype(np.int64) + at)
-        place, anchor = np.concatenate(firsts), np.concatenate(anchors)
-        if not len(place):
-            return
-        # a window begins where the minimizer changes, or the document does
-        new = np.flatnonzero(np.concatenate([[True], (anchor[1:] != anchor[:-1]) | (place[1:] != place[:-1] + 1)]))
-        runs = np.diff(np.append(new, len(place)))
-        self.start, self.size = place[new], runs + least - 1
-        self.doc = np.searchsorted(self.doc_start + sizes, self.start, side="right")
-        self.anchor = grams[anchor[new]]
-
-    def _grams(self, n: int) -> np.ndarray:
-        x, size = _RANDOM[self.data], 1
-        with np.errstate(over="ignore"):
-            while size < GRAM:
-                x = x[:-size] * np.uint64(pow(_BASE, size, _WRAP)) + x[size:]
-                size *= 2
-            x ^= x >> np.uint64(31)
-            x *= np.uint64(0xBF58476D1CE4E5B9)
-            x ^= x >> np.uint64(29)
-        return x
-
-    def own_hashes(self) -> np.ndarray:
-        """A hash of each window's bytes."""
-        with np.errstate(over="ignore"):
-            powers = np.empty(len(self.data) + 1, np.uint64)
-            powers[0] = 1
-            if len(self.data):
-                powers[1:] = np.multiply.accumulate(np.full(len(self.data), np.uint64(pow(_BASE, -1, _WRAP))))
-            sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_RANDOM[self.data] * powers[1:], dtype=np.uint64)])
-            back = self._power(self.start)
-            x = (sums[self.start + self.size] - sums[self.start]) * back
-            x ^= x >> np.uint64(32)
-            x = x * np.uint64(0x94D049BB133111EB) + self.size.astype(np.uint64)
-            return (x ^ (x >> np.uint64(29))) * np.uint64(0xD6E8FEB86659FD93)
-
-    @staticmethod
-    def _power(exponents: np.ndarray) -> np.ndarray:
-        """_BASE to the given powers."""
-        out, square, e = np.ones(len(exponents), np.uint64), _BASE, exponents.copy()
-        while e.any():
-            out = np.where(e & 1, out * np.uint64(square), out)
-            square = square * square % _WRAP
-            e >>= 1
-        return out
+            anchor = (x & mask).astype(np.int64)
+            place = np.arange(n)
+            left, context = _side(least)
+            late = anchor - place > left  # the minimizer is in the second half of the string
+            kind = 2 * anchor + late
+            here = open_[at : at + n]
+            apart = kind[1:] != kind[:-1]
+            first = here.copy()
+            first[1:] &= apart | ~here[:-1]
+            last = here.copy()
+            last[:-1] &= apart | ~here[1:]
+            start, end = np.flatnonzero(first), np.flatnonzero(last)
+            late = late[start]
+            begin = anchor[start] - np.where(late, context - GRAM, 0)
+            big = grams[size]
+            step = 1 << (context.bit_length() - 1)
+            wide = grams[step]
+            key = _mixed(wide[begin] + _mixed(wide[begin + context - step] + late.astype(np.uint64)))
+            runs = end - start + least
+            own = runs.astype(np.uint64)
+            for i in range(-(-(2 * least) // size)):
+                own = _mixed(own + big[start + np.minimum(i * size, runs - size)])
+        return start + at, runs, key, own
 
     def rows(self, which: np.ndarray, width: int) -> np.ndarray:
         """The bytes of the given windows, zero-padded to `width`."""
@@ -199,17 +198,52 @@ class Windows:
         return np.where(inside, self.data[np.minimum(at, len(self.data) - 1)], 0).astype(np.uint8)
 
 
-def _packed(kinds: list[np.ndarray]) -> bytes:
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(32))) * np.uint64(0x94D049BB133111EB)
+    return (x ^ (x >> np.uint64(29))) * np.uint64(0xD6E8FEB86659FD93)
+
+
+def _side(least: int) -> tuple[int, int]:
+    """(left, context): a minimizer at most `left` bytes after its string's start has the bytes from it on as context, any
+    other one those up to its end; either context is `context` bytes long and lies within the string."""
+    left = (least - GRAM) // 2
+    return left, min(least - left, GRAM + left + 1)
+
+
+def string_hashes(data: np.ndarray, least: int, block: int = Windows.BLOCK) -> np.ndarray:
+    """A hash of the `least` bytes from every place on, in blocks."""
+    out = np.empty(max(0, len(data) - least + 1), np.uint64)
+    with np.errstate(over="ignore"):
+        for at in range(0, len(out), block):
+            x, size, done = _RANDOM[data[at : at + block + least - 1]], 1, 0
+            n = min(block, len(out) - at)
+            total = np.zeros(n, np.uint64)
+            while True:
+                if least & size:
+                    total = total * np.uint64(pow(_BASE, size, _WRAP)) + x[done : done + n]
+                    done += size
+                if 2 * size > least:
+                    break
+                x = x[:-size] * np.uint64(pow(_BASE, size, _WRAP)) + x[size:]
+                size *= 2
+            out[at : at + n] = _mixed(total)
+    return out
+
+
+@functools.cache
+def _zstd():
     import zstandard
 
+    return zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor()
+
+
+def _packed(kinds: list[np.ndarray]) -> bytes:
     head = np.array([len(kinds), *(a.nbytes for a in kinds)], "<i8").tobytes()
-    return zstandard.ZstdCompressor(level=1).compress(head + b"".join(np.ascontiguousarray(a).tobytes() for a in kinds))
+    return _zstd()[0].compress(head + b"".join([a.tobytes() for a in kinds]))
 
 
 def _unpacked(data: bytes, kinds: list[str]) -> list[np.ndarray]:
-    import zstandard
-
-    raw = zstandard.ZstdDecompressor().decompress(data)
+    raw = _zstd()[1].decompress(data)
     head = np.frombuffer(raw, "<i8", 1 + len(kinds))
     out, at = [], 8 * len(head)
     for kind, n in zip(kinds, head[1:], strict=True):
@@ -246,44 +280,50 @@ def _text_runs(batches: Iterator[pd.DataFrame], most: int = 4 << 20) -> Iterator
 # ---------------------------------------------------------------- stages
 
 
+def _codes(key: np.ndarray, buckets: int) -> np.ndarray:
+    """A key's bucket in the upper half, 32 bits of the rest in the lower one."""
+    bucket, rest = key % np.uint64(buckets), key // np.uint64(buckets)
+    return bucket << np.uint64(32) | rest & np.uint64(0xFFFFFFFF)
+
+
 def _hashes(least: int, buckets: int):
-    """1a: minimizer hashes by bucket, in runs by shard; each once a shard and run, with whether two documents have it."""
+    """1a: window keys by bucket, in runs by shard; each once a shard and run, with whether two documents have it."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for shards, ids, texts in _text_runs(batches):
-            w = Windows(texts, least)
-            shard, doc = np.array(shards, np.int64)[w.doc], np.array(ids, np.int64)[w.doc]
-            order = np.lexsort((doc, w.anchor, shard, w.anchor % np.uint64(buckets)))
-            a, s, d = w.anchor[order], shard[order], doc[order]
-            if not len(a):
+            by = sorted(range(len(ids)), key=lambda i: (shards[i], ids[i]))
+            w = Windows([texts[i] for i in by], least)
+            if not len(w.start):
                 continue
-            new = np.concatenate([[True], (a[1:] != a[:-1]) | (s[1:] != s[:-1])])
-            at = np.flatnonzero(new)
-            last = np.append(at[1:], len(a)) - 1
-            low, high, a, s = d[at], d[last], a[at], s[at]
-            found = []
-            for bucket, i, j in _cut(a % np.uint64(buckets)):
-                # one document's id tells those of other shards apart; of more, any two differ
-                found.append((bucket, _packed([a[i:j].astype("<u8"), s[i:j].astype("<i4"), (low[i:j] != high[i:j])])))
+            shards, ids = np.array(shards, np.int32)[by], np.array(ids, np.int64)[by]
+            code = _codes(w.key, buckets)
+            order = np.argsort(code, kind="stable")  # documents are in order of shard and doc_id already
+            c, at = code[order], w.doc[order]
+            s, d = shards[at], ids[at]
+            first = np.flatnonzero(np.concatenate([[True], (c[1:] != c[:-1]) | (s[1:] != s[:-1])]))
+            last = np.append(first[1:], len(c)) - 1
+            several, c, s = d[first] != d[last], c[first], s[first]
+            found = [(bucket, _packed([c[i:j].astype("<u4"), s[i:j], several[i:j]])) for bucket, i, j in _cut(c >> np.uint64(32))]
             yield pd.DataFrame(found, columns=["bucket", "data"])
 
     return run
 
 
 def _repeated(group: pd.DataFrame) -> pd.DataFrame:
-    """1b: the hashes that two documents have, for each shard that has them."""
-    parts = [_unpacked(x, ["<u8", "<i4", "?"]) for x in group["data"]]
-    a, s, m = (np.concatenate(x) for x in zip(*parts, strict=True))
-    order = np.argsort(a, kind="stable")
-    a, s, m = a[order], s[order], m[order]
-    first = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]]))
-    # equal hashes of two runs or shards may be one document's only if its row came twice; then a later stage finds nothing
-    several = np.logical_or.reduceat(m, first) | (np.diff(np.append(first, len(a))) > 1)
-    keep = np.repeat(several, np.diff(np.append(first, len(a))))
-    a, s = a[keep], s[keep]
-    order = np.lexsort((a, s))
-    a, s = a[order], s[order]
-    out = [(shard, _packed([np.unique(a[i:j]).astype("<u8")])) for shard, i, j in _cut(s)]
+    """1b: the keys that two documents have, for each shard that has them."""
+    parts = [_unpacked(x, ["<u4", "<i4", "?"]) for x in group["data"]]
+    c, s, m = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.argsort(c, kind="stable")
+    c, s, m = c[order], s[order], m[order]
+    first = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]]))
+    counts = np.diff(np.append(first, len(c)))
+    # two entries of one key may be one document's only if its row came twice; then a later stage finds nothing
+    keep = np.repeat(np.logical_or.reduceat(m, first) | (counts > 1), counts)
+    c, s = c[keep], s[keep]
+    order = np.lexsort((c, s))
+    c, s = c[order], s[order]
+    bucket = np.array([group["bucket"].iloc[0]], "<u8")
+    out = [(shard, _packed([bucket, np.unique(c[i:j])])) for shard, i, j in _cut(s)]
     return pd.DataFrame(out, columns=["shard", "data"]).astype({"shard": "int32"})
 
 
@@ -295,7 +335,7 @@ def _pack_texts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             by.setdefault(s, []).append(i)
         out = []
         for s, rows in by.items():
-            joined = np.frombuffer(b"".join(texts[i] for i in rows), np.uint8)
+            joined = np.frombuffer(b"".join([texts[i] for i in rows]), np.uint8)
             out.append((s, _packed([np.array([ids[i] for i in rows], "<i8"), np.array([len(texts[i]) for i in rows], "<i8"), joined])))
         yield pd.DataFrame(out, columns=["shard", "texts"]).astype({"shard": "int32"})
 
@@ -311,7 +351,7 @@ def _shard(group: pd.DataFrame) -> tuple[np.ndarray, list[bytes]]:
 
 
 def _candidates(least: int, buckets: int):
-    """2: a shard's different windows whose minimizer two documents have, by bucket, with the least and largest doc_id."""
+    """2: a shard's different windows whose key two documents have, by bucket, with the least and largest doc_id."""
 
     def run(docs: pd.DataFrame, marks: pd.DataFrame) -> pd.DataFrame:
         empty = pd.DataFrame({"bucket": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
@@ -319,106 +359,108 @@ def _candidates(least: int, buckets: int):
             return empty
         ids, texts = _shard(docs)
         w = Windows(texts, least)
-        wanted = np.sort(np.concatenate([_unpacked(x, ["<u8"])[0] for x in marks["data"]]))
-        at = np.searchsorted(wanted, w.anchor)
-        pick = np.flatnonzero(wanted[np.minimum(at, len(wanted) - 1)] == w.anchor)
+        parts = [_unpacked(x, ["<u8", "<u4"]) for x in marks["data"]]
+        wanted = np.sort(np.concatenate([bucket[0] << np.uint64(32) | c.astype(np.uint64) for bucket, c in parts]))
+        code = _codes(w.key, buckets)
+        pick = np.flatnonzero(wanted[np.minimum(np.searchsorted(wanted, code), len(wanted) - 1)] == code)
         if not len(pick):
             return empty
-        own, doc = w.own_hashes()[pick], ids[w.doc[pick]]
-        order = np.lexsort((doc, own, w.anchor[pick] % np.uint64(buckets)))
-        pick, own, doc = pick[order], own[order], doc[order]
-        at = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+        own, doc, bucket = w.own[pick], ids[w.doc[pick]], code[pick] >> np.uint64(32)
+        order = np.lexsort((doc, own, bucket))
+        pick, own, doc, bucket = pick[order], own[order], doc[order], bucket[order]
+        at = np.flatnonzero(np.concatenate([[True], (own[1:] != own[:-1]) | (bucket[1:] != bucket[:-1])]))
         low, high = doc[at], doc[np.append(at[1:], len(own)) - 1]
-        pick, own = pick[at], own[at]
-        shard = int(docs["shard"].iloc[0])
-        out = []
-        for bucket, i, j in _cut(w.anchor[pick] % np.uint64(buckets)):
-            rows = w.rows(pick[i:j], int(w.size[pick[i:j]].max()))
-            inside = np.arange(rows.shape[1]) < w.size[pick[i:j]][:, None]
-            out.append((bucket, _packed([own[i:j].astype("<u8"), w.size[pick[i:j]].astype("<i4"), low[i:j].astype("<i8"), high[i:j].astype("<i8"), np.full(j - i, shard, "<i4"), (w.anchor[pick[i:j]] >> np.uint64(32)).astype("<u4"), rows[inside]])))
+        pick, own, size = pick[at], own[at], w.size[pick[at]].astype("<i4")
+        rows = w.rows(pick, int(size.max()))
+        data = rows[np.arange(rows.shape[1]) < size[:, None]]
+        cut = np.concatenate([[0], np.cumsum(size, dtype=np.int64)])
+        shard = np.array([docs["shard"].iloc[0]], "<i4")
+        out = [(b, _packed([own[i:j], size[i:j], low[i:j], high[i:j], np.repeat(shard, j - i), data[cut[i] : cut[j]]])) for b, i, j in _cut(bucket[at])]
         return pd.DataFrame(out, columns=["bucket", "data"]).astype({"bucket": "int32"})
 
     return run
 
 
+def _each_start(size: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """(window, offset) of every string of `least` bytes in windows of the given sizes."""
+    counts = (size - least + 1).astype(np.int64)
+    window = np.repeat(np.arange(len(size)), counts)
+    return window, np.arange(len(window)) - np.repeat(np.cumsum(counts) - counts, counts)
+
+
 def _covers(least: int):
     """3: the interval tree of a bucket's windows; for each shard's windows (own hash, offset, length, least doc_id) that repeat."""
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
-        parts = [_unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "<u4", "u1"]) for x in group["data"]]
-        own, size, low, high, shard, anchor, data = (np.concatenate(x) for x in zip(*parts, strict=True))
-        start = np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64)
+        none = pd.DataFrame({"shard": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
+        parts = [_unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "u1"]) for x in group["data"]]
+        own, size, low, high, shard, data = (np.concatenate(x) for x in zip(*parts, strict=True))
+        start = np.cumsum(size, dtype=np.int64) - size
         # one entry for each different window
         order = np.lexsort((low, own))
         at = np.flatnonzero(np.concatenate([[True], own[order][1:] != own[order][:-1]]))
         one = order[at]
-        least_doc = low[one]
-        largest = np.maximum.reduceat(high[order], at)
-        # equal strings have equal minimizers, so a minimizer's only window has its twin nowhere else: its first start stands for all
-        _, kind, windows = np.unique(anchor[one], return_inverse=True, return_counts=True)
-        starts_each = np.where(windows[kind] == 1, 1, size[one] - least + 1).astype(np.int64)
-        n = int(starts_each.sum())
-        window = np.repeat(np.arange(len(one)), starts_each)
-        offset = np.arange(n) - np.repeat(np.cumsum(starts_each) - starts_each, starts_each)
-        rest = size[one][window] - offset
-        width = int(size.max())
-        padded = np.concatenate([data, np.zeros(width + 8, np.uint8)])
-        # every byte position's next eight bytes as one number, then one column for each eight bytes of a suffix
-        eight = np.zeros(len(data) + width, np.uint64)
-        for b in range(8):
-            eight = (eight << np.uint64(8)) | padded[b : b + len(eight)].astype(np.uint64)
+        least_doc, largest = low[one], np.maximum.reduceat(high[order], at)
+        # Classes of starts whose strings have one hash. A start without a twin in another document repeats nothing; and
+        # where all twins have the same byte on their left, the class of the starts before says the same and more. All
+        # starts of such classes go before anything is sorted by its bytes.
+        window, offset = _each_start(size[one], least)
         place = start[one][window] + offset
-        words = np.empty((n, -(-width // 8)), np.uint64)
-        for j in range(words.shape[1]):
-            left = np.clip(rest - 8 * j, 0, 8)
-            keep = np.where(left > 0, ~np.uint64(0) << (np.uint64(8) * (8 - np.maximum(left, 1)).astype(np.uint64)), np.uint64(0))
-            words[:, j] = eight[np.minimum(place + 8 * j, len(eight) - 1)] & keep
-        order_s, shared = enhanced_suffix_array(words, rest)
-        del words
-        # classes of suffixes that share `least` bytes; only those of several documents whose left bytes differ matter
-        head = np.flatnonzero(shared < least)
+        code = string_hashes(data, least)[place]
+        by = np.argsort(code)
+        code = code[by]
+        head = np.flatnonzero(np.concatenate([[True], code[1:] != code[:-1]]))
+        lo, hi = np.minimum.reduceat(least_doc[window[by]], head), np.maximum.reduceat(largest[window[by]], head)
+        left = np.where(offset > 0, data[place - 1].astype(np.int16), np.int16(-1))
+        left_by = left[by]
+        small = np.minimum.reduceat(left_by, head)
+        keep = (lo != hi) & ((small < 0) | (small != np.maximum.reduceat(left_by, head)))
+        pick = by[np.repeat(keep, np.diff(np.append(head, len(by))))]
+        if not len(pick):
+            return none
+        window, offset, place, left = window[pick], offset[pick], place[pick], left[pick]
+        rest = size[one][window] - offset
+        width = -(-int(rest.max()) // 8) * 8
+        padded = np.concatenate([data, np.zeros(width, np.uint8)])
+        suffixes = np.lib.stride_tricks.sliding_window_view(padded, width)[place]
+        suffixes[np.arange(width) >= rest[:, None]] = 0
+        order_s, shared = enhanced_suffix_array(_words(suffixes), rest)
+        del suffixes
+        # spans of the suffix array: first, end, length, least doc_id
         w_s = window[order_s]
-        lo = np.minimum.reduceat(least_doc[w_s], head)
-        hi = np.maximum.reduceat(largest[w_s], head)
-        left = np.where(offset > 0, data[np.maximum(place - 1, 0)].astype(np.int64), -1)[order_s]
-        same = (np.minimum.reduceat(left, head) == np.maximum.reduceat(left, head)) & (left[head] >= 0)
-        tail = np.append(head[1:], n)
-        found: list[tuple[int, int, int, int, int]] = []
-        for a, b, m, top, alike in zip(head.tolist(), tail.tolist(), lo.tolist(), hi.tolist(), same.tolist(), strict=True):
-            if m == top or alike:
-                continue
-            if b - a == 1:
-                found.append((a, b, int(rest[order_s[a]]), m, 0))
-                continue
-            depth = shared[a:b].tolist()
+        docs = least_doc[w_s]
+        head = np.flatnonzero(shared < least)
+        tail = np.append(head[1:], len(order_s))
+        found: list[tuple[int, int, int, int]] = []
+        depths, lefts, firsts = shared.tolist(), left[order_s].tolist(), docs.tolist()
+        many = tail - head > 1
+        for a, b in zip(head[many].tolist(), tail[many].tolist(), strict=True):
+            depth = depths[a:b]
             depth[0] = 0
-            lefts, docs = left[a:b], least_doc[w_s[a:b]]
             for length, i, j in prefix_intervals(depth, least):
-                part = lefts[i : j + 1]
-                if part.min() < 0 or part.min() != part.max():
-                    found.append((a + i, a + j + 1, length, int(docs[i : j + 1].min()), 1))
-            # a window that several documents have repeats as far as it goes, though it is one entry here
-            for i in range(b - a):
-                k = w_s[a + i]
-                if least_doc[k] != largest[k]:
-                    found.append((a + i, a + i + 1, int(rest[order_s[a + i]]), int(least_doc[k]), 0))
-        if not found:
-            return pd.DataFrame({"shard": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
-        spans = np.array(found, np.int64)
+                part = lefts[a + i : a + j + 1]
+                if min(part) < 0 or min(part) != max(part):
+                    found.append((a + i, a + j + 1, length, min(firsts[a + i : a + j + 1])))
+        # a window that several documents have repeats as far as it goes, though it is one entry here
+        alone = np.flatnonzero(docs != largest[w_s])
+        spans = np.concatenate([np.array(found, np.int64).reshape(-1, 4), np.stack([alone, alone + 1, rest[order_s][alone], docs[alone]], axis=1)])
+        if not len(spans):
+            return none
         counts = spans[:, 1] - spans[:, 0]
         inner = np.repeat(spans[:, 0], counts) + np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
         which, off = w_s[inner], offset[order_s[inner]]
         length, doc = np.repeat(spans[:, 2], counts), np.repeat(spans[:, 3], counts)
         # back to the shards' entries
         copies = np.diff(np.append(at, len(own)))
-        many = copies[which]
-        entry = order[np.repeat(at[which], many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)]
-        off, length, doc = np.repeat(off, many), np.repeat(length, many), np.repeat(doc, many)
+        times = copies[which]
+        entry = order[np.repeat(at[which], times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)]
+        off, length, doc = np.repeat(off, times), np.repeat(length, times), np.repeat(doc, times)
         keep = high[entry] > doc
-        entry, off, length, doc = entry[keep], off[keep], length[keep], doc[keep]
+        entry, off, length, doc = entry[keep], off[keep].astype("<i4"), length[keep].astype("<i4"), doc[keep]
         by = np.lexsort((off, own[entry], shard[entry]))
         entry, off, length, doc = entry[by], off[by], length[by], doc[by]
-        out = [(s, _packed([own[entry[i:j]].astype("<u8"), off[i:j].astype("<i4"), length[i:j].astype("<i4"), doc[i:j].astype("<i8")])) for s, i, j in _cut(shard[entry])]
+        own = own[entry]
+        out = [(s, _packed([own[i:j], off[i:j], length[i:j], doc[i:j]])) for s, i, j in _cut(shard[entry])]
         return pd.DataFrame(out, columns=["shard", "data"]).astype({"shard": "int32"})
 
     return run
@@ -439,7 +481,7 @@ def _remove(least: int, texts_too: bool):
             own, off, length, doc = (np.concatenate(x) for x in zip(*(_unpacked(x, ["<u8", "<i4", "<i4", "<i8"]) for x in covers["data"]), strict=True))
             order = np.argsort(own, kind="stable")
             own, off, length, doc = own[order], off[order], length[order], doc[order]
-            mine = w.own_hashes()
+            mine = w.own
             a, b = np.searchsorted(own, mine, side="left"), np.searchsorted(own, mine, side="right")
             hit = np.flatnonzero(b > a)
             many = (b - a)[hit]
@@ -474,7 +516,9 @@ def dedup_suffixes(docs: DataFrame, text: str = "text", least: int = LEAST, text
     if least < GRAM + 2:
         raise ValueError(f"least must be {GRAM + 2} or more")
     n_bytes = total_bytes(docs, text)
-    buckets, shards = parts_for(n_bytes, BUCKET_BYTES), parts_for(n_bytes, SHARD_BYTES)
+    # a shard has something for each bucket, so both grow with the square root of the input, within bounds
+    grown = 32 * math.isqrt(n_bytes)
+    buckets, shards = (parts_for(n_bytes, min(max(x, grown), MOST_BYTES)) for x in (BUCKET_BYTES, SHARD_BYTES))
     rows = docs.select(
         F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"),
         F.pmod(F.xxhash64("doc_id"), F.lit(shards)).cast("int").alias("shard"),
