@@ -94,6 +94,15 @@ def kept_by_brute_force(rows, words=5):
     return sorted({rows[find(i)][0] for i in range(len(rows))})
 
 
+@pytest.fixture(params=["as set", "one by one", "in parts"])
+def sizes(request, monkeypatch):
+    """Buckets as they are met in large tables: with all pairs listed, compared in tasks, and in several parts."""
+    if request.param != "as set":
+        monkeypatch.setattr(S, "FEW", 2)
+    if request.param == "in parts":
+        monkeypatch.setattr(S, "MEMBERS", 7)
+
+
 def test_every_link_of_short_texts_is_found(spark):
     """Pairs of 50 to 100 words with J just above 0.8 and just below, each pair by itself."""
     pick = random.Random(8)
@@ -111,7 +120,7 @@ def test_every_link_of_short_texts_is_found(spark):
     assert got == kept_by_brute_force(rows) and 300 < len(got) < 600
 
 
-def test_links_of_a_drifting_group_are_found(spark):
+def test_links_of_a_drifting_group_are_found(spark, sizes):
     """Each text is like its neighbours only, so most buckets have a least text that is unlike the others."""
     rows = []
     for k in range(4):
@@ -132,3 +141,28 @@ def test_long_texts_near_the_limit_are_judged_exactly(spark):
         rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(w[: 700 - cut] + [f"new{k}x{i}" for i in range(cut)]))]
     got = sorted(r.doc_id for r in S.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == kept_by_brute_force(rows) and 38 < len(got) < 76
+
+
+def test_a_group_whose_copies_are_unlike_each_other(spark, sizes):
+    """Copies of one text with many words changed: some are linked, most are not, and no bucket tells which."""
+    pick = random.Random(2)
+    w = [f"w{i}" for i in range(120)]
+    rows = []
+    for k in range(60):
+        v = list(w)
+        for _ in range(pick.choice([2, 3, 4])):
+            v[pick.randrange(120)] = f"new{k}x{pick.randrange(9)}"
+        rows.append((k, " ".join(v), "x"))
+    df = spark.createDataFrame([*rows, (None, None, "x"), (61, "", "y"), (7, rows[7][1], "z")], "doc_id long, text string, s string")
+    got = [r.doc_id for r in S.keep_one(df).collect()]
+    want = kept_by_brute_force([r[:2] for r in rows])
+    assert sorted(x for x in got if x is not None) == want and got.count(None) == 1 and 1 < len(want) < 60
+
+
+def test_compared_parts_give_links_that_span(spark):
+    """One link less than members for what is connected, and none within a component."""
+    import pandas as pd
+
+    sets = [np.arange(100) + k for k in range(12)] + [np.arange(100) + 1000]
+    g = pd.DataFrame({"side": [0] * 7 + [1] * 6, "s": range(13), "r": range(13), "h": sets})
+    assert len(S._compare(0.8)(g)) == 11 and len(S._compare(0.8)(g.assign(r=0))) == 0
