@@ -315,6 +315,20 @@ def countmin_point(spark, d):
     return rounded(point.cm_query(point.cm_build(us, 4, 128, 1), us.df.select("item").distinct(), 4, 128, 1))
 
 
+def digest_sql(stream: str, eps: float, bits: int, weight: str = "p") -> str:
+    """CTE g: level, node, mass; one CTE a level, as the digest passes light nodes up."""
+    parts = [f"t AS (SELECT sum({weight}) * {eps} / {bits} AS edge FROM ({stream})), h0 AS (SELECT item AS node, sum({weight}) AS mass FROM ({stream}) GROUP BY item)"]
+    parts += [f"h{i + 1} AS (SELECT node >> 1 AS node, sum(mass) AS mass FROM h{i}, t WHERE mass < edge GROUP BY 1)" for i in range(bits)]
+    kept = " UNION ALL ".join(f"SELECT {i} AS level, node, mass FROM h{i}, t WHERE mass >= edge OR {i} = {bits}" for i in range(bits + 1))
+    return "WITH " + ", ".join(parts) + f", g AS ({kept})"
+
+
+_DIGEST_QUANTILES = (
+    ", r AS (SELECT ((node + 1) << level) - 1 AS item, sum(mass) OVER (ORDER BY ((node + 1) << level) - 1, level) AS up, sum(mass) OVER () AS total FROM g) "
+    "SELECT phi::DOUBLE AS phi, min(item) AS item FROM r, (VALUES (0.1), (0.5), (0.9)) AS t(phi) WHERE up >= phi * total - 1e-9 GROUP BY phi"
+)
+
+
 @register("space_saving")
 def space_saving(spark, d):
     return rounded(point.space_saving(W.zipf(spark, d, 1.0), 200))
@@ -325,7 +339,17 @@ def heavy_hitters_summary(spark, d):
     return rounded(point.heavy_hitters(W.zipf(spark, d, 1.0), 0.01, 0.002))
 
 
-@register("tree_digest_quantiles")
+@register("heavy_hitters_summary_variance")
+def heavy_hitters_summary_variance(spark, d):
+    return rounded(point.heavy_hitters(W.zipf(spark, d, 1.0), 0.01, 0.002, "var"))
+
+
+@register("tree_digest_quantiles_variance", digest_sql(W.SQL["W4"], 0.02, 10, "p * (1 - p)") + _DIGEST_QUANTILES)
+def tree_digest_quantiles_variance(spark, d):
+    return point.digest_quantiles(point.tree_digest(W.load(spark, d, "W4"), 0.02, 10, "var"), [0.1, 0.5, 0.9])
+
+
+@register("tree_digest_quantiles", digest_sql(W.SQL["W4"], 0.02, 10) + _DIGEST_QUANTILES)
 def tree_digest_quantiles(spark, d):
     return point.digest_quantiles(point.tree_digest(W.load(spark, d, "W4"), 0.02, 10), [0.1, 0.5, 0.9])
 
@@ -342,13 +366,16 @@ _ITEMS4 = f"it AS (SELECT item, sum(CASE WHEN p < 1 THEN ln(1 - p) ELSE 0 END) A
 
 def occ_sql(stream: str, copies: int, orders: list[int], groups: int, combine: str, shared: bool = False, levels: int = 31, seed: int = 1) -> str:
     """CTEs c (cells), b (basic estimates), k (levels), e (estimates: m, k_star, estimate)."""
+    cells = f"SELECT copy::INT AS copy, {H.level_sql(H.hash_sql('item', 'abcd'), levels)} AS level, sum(ls) AS ls, bool_or(sure) AS sure FROM it, {H.params_sql(seed, copies, 'level')} GROUP BY 1, 2"
+    return f"WITH {_ITEMS4.format(s=stream)}, c AS ({cells}), {occ_estimates_sql(copies, orders, groups, combine, shared, levels)}"
+
+
+def occ_estimates_sql(copies: int, orders: list[int], groups: int, combine: str, shared: bool = False, levels: int = 31) -> str:
+    """CTEs x, b, k and e of the cells c."""
     ms = ", ".join(f"({m})" for m in orders)
     sizes = ", ".join(f"({g}, {len(range(g, copies, groups))})" for g in range(groups))
     how = f"sum(d_hat) / {copies}" if combine == "mean" else "median(d_hat)"
-    kk = "m" if not shared else str(orders[0])
     return f"""
-WITH {_ITEMS4.format(s=stream)},
-c AS (SELECT copy::INT AS copy, {H.level_sql(H.hash_sql('item', 'abcd'), levels)} AS level, sum(ls) AS ls, bool_or(sure) AS sure FROM it, {H.params_sql(seed, copies, 'level')} GROUP BY 1, 2),
 x AS (SELECT m, copy, level, CASE WHEN sure THEN 1 ELSE 1 - exp(ls * m) END AS cell,
              CASE WHEN coalesce(bool_or(sure) OVER w, false) THEN 0 ELSE exp(m * coalesce(sum(CASE WHEN NOT sure THEN ls END) OVER w, 0)) END AS free
       FROM c, (VALUES {ms}) AS t(m) WINDOW w AS (PARTITION BY m, copy ORDER BY level DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
@@ -440,13 +467,27 @@ def occ_merged(spark, d):
     return rounded(a.merge(b).cells, 8)
 
 
-@register("occ_set_sizes")
+def _one_estimate(stream: str) -> str:
+    return "(SELECT estimate FROM (" + occ_sql(stream, 256, [1], 5, "median") + "SELECT estimate FROM e))"
+
+
+_BOTH = f"SELECT item, p FROM ({W.SQL['W4']}) UNION ALL SELECT item, p FROM ({W.SQL['W8']})"
+
+
+@register(
+    "occ_set_sizes",
+    f"SELECT round(a, 6) AS a_, round(b, 6) AS b_, round(u, 6) AS union_, round(a + b - u, 6) AS intersection FROM (SELECT {_one_estimate(W.SQL['W4'])} AS a, {_one_estimate(W.SQL['W8'])} AS b, {_one_estimate(_BOTH)} AS u)",
+)
 def occ_set_sizes(spark, d):
     a, b = (occ_sketch.occ_build(W.load(spark, d, n), 256) for n in ("W4", "W8"))
     return rounded(occ_sketch.occurrence_of_sketches(a, b, combine="median"))
 
 
-@register("occ_stochastic_average")
+@register(
+    "occ_stochastic_average",
+    f"WITH c AS (SELECT (({H.hash_sql('item', H.coefficients(1, 0, 'bucket'))}) // 2 % 256)::INT AS copy, {H.level_sql(H.hash_sql('item', H.coefficients(1, 0, 'level')), 31)} AS level, "
+    f"sum(CASE WHEN p < 1 THEN ln(1 - p) ELSE 0 END) AS ls, bool_or(p >= 1) AS sure FROM ({W.SQL['W2']}) GROUP BY 1, 2), {occ_estimates_sql(256, [1], 1, 'median')} SELECT round(estimate * 256, 6) AS estimate FROM e",
+)
 def occ_stochastic_average(spark, d):
     return rounded(occ_sketch.stochastic_average(W.load(spark, d, "W2")))
 
@@ -469,7 +510,7 @@ def fm_estimate(spark, d):
     return rounded(reduce(DataFrame.unionByName, [fm.fm_estimate(maps, r).withColumn("rule", F.lit(r)) for r in ("highest", "lowest_zero")]), 4)
 
 
-@register("fm_two_stage")
+@register("fm_two_stage", occ_sql(f"SELECT DISTINCT item, 1.0::DOUBLE AS p FROM ({W.SQL['W4']})", 256, [1], 5, "median") + "SELECT round(estimate, 6) AS estimate FROM e")
 def fm_two_stage(spark, d):
     return rounded(fm.fm_estimate(fm.fm_build(W.load(spark, d, "W4").df, copies=256), "two_stage", 256))
 
@@ -570,7 +611,19 @@ def f3_precondition(spark, d):
     return rounded(each(spark, d, "W1 W2 W4", suffix_sampler.f3_precondition), 4)
 
 
-@register("fk_level_sampling")
+@register("f4_sketch", _SUFFIX.replace(", 3)", ", 4)") + ", " + cum_sql(W.SQL["W4"], 5, 256) + "SELECT round((SELECT sum(k4) FROM st) + (SELECT median(v) FROM (SELECT row, sum(4 * D * A + 3 * C * C + 6 * A * B * C) AS v FROM z GROUP BY row)) + (SELECT median(m) FROM (SELECT copy % 5 AS g, avg(x) AS m FROM x GROUP BY g)), 2) AS mean")
+def f4_sketch(spark, d):
+    return rounded(suffix_sampler.f4_mean(W.load(spark, d, "W4", True), 5, 256, 50, 5, family="portable"), 2)
+
+
+@register(
+    "fk_level_sampling",
+    f"WITH v AS (SELECT item, sum(p) AS v, {H.level_sql(H.hash_sql('item', H.coefficients(1, 0, 'level')), 16)} - 1 AS top FROM ({W.SQL['W4']}) GROUP BY item), "
+    "r AS (SELECT item, v, level, row_number() OVER (PARTITION BY level ORDER BY v DESC, item) AS n FROM (SELECT item, v, unnest(range(0, top + 1)) AS level FROM v)), "
+    "k AS (SELECT * FROM r WHERE n <= 256), e AS (SELECT level, min(v) FILTER (n = 256) AS edge FROM k GROUP BY level) "
+    "SELECT round(coalesce(sum(v ** 3 * 2.0 ** k.level), 0), 6) AS value FROM k JOIN e ON k.level = e.level LEFT JOIN e o ON o.level + 1 = k.level "
+    "WHERE (k.level = 0 OR (o.edge IS NOT NULL AND v < o.edge)) AND (e.edge IS NULL OR v >= e.edge)",
+)
 def fk_level_sampling(spark, d):
     return rounded(suffix_sampler.fk_level_sampling(W.load(spark, d, "W4"), 3))
 
@@ -825,6 +878,15 @@ def hash_sample(spark, d):
     return relational.bernoulli_sample(W.load(spark, d, "W4", True).df, 0.1).select("row_id")
 
 
+_RATES = {"view": 0.05, "purchase": 0.5}
+
+
+@register("stratified_sample", "SELECT event_id, event_type FROM events WHERE " + " OR ".join(f"(event_type = '{k}' AND {H.hash_sql('event_id', H.coefficients(1, 0, 'stage'))} < {int(r * H.P)})" for k, r in _RATES.items()))
+def stratified_sample(spark, d):
+    rows = W.table(spark, d, "events").select("event_id", "event_type", F.col("event_id").alias("row_id"))
+    return relational.stratified_sample(rows, "event_type", _RATES).drop("row_id")
+
+
 _GRAMS = "SELECT DISTINCT {key}, list_aggregate(w[i + 1 : i + 4], 'string_agg', ' ') AS g FROM (SELECT {key}, w, unnest(range(0, len(w) - 3)) AS i FROM (SELECT {key}, regexp_split_to_array(trim(lower(text)), '\\s+') AS w FROM {table}) WHERE len(w) >= 4)"
 
 

@@ -114,6 +114,26 @@ class CumulantSketch:
         return cross.crossJoin(self.scalars).crossJoin(fourths).select(F.expr("k4 + cross + value").alias("mean"))  # one row each
 
 
+class LocalCumulants:
+    """A finished sketch on the driver: rows x buckets numbers an array, whatever the data. The same estimates in numpy."""
+
+    def __init__(self, sketch: CumulantSketch):
+        self.kinds = sketch.kinds
+        self.cells = {n: np.zeros((sketch.rows, sketch.buckets)) for n in sketch.kinds}
+        for r in sketch.cells.collect():
+            for n in sketch.kinds:
+                self.cells[n][r["row"], r["bucket"]] = r[n]
+        self.scalars = sketch.scalars.first()
+
+    def f2_mean(self) -> float:
+        return float(np.median((self.cells["A"] ** 2).sum(axis=1))) + self.scalars["k2"]
+
+    def f2_variance(self, formula: str = "corrected") -> float:
+        a, b, c, d = (self.cells[n] for n in "ABCD")
+        twice = 1 if formula == "as_printed" else 2
+        return float(np.median((4 * d * a + twice * c * c + 4 * a * b * c).sum(axis=1))) + self.scalars["k4"]
+
+
 #: What each array adds up: the order of the cumulant, and which signs it takes.
 SUMS = {"A": (1, "x"), "B": (1, "xy"), "C": (2, "y"), "D": (3, "x"), "E": (2, "x")}
 

@@ -136,6 +136,41 @@ class OccurrenceSketch:
         return wide.select(F.col("e1").alias("mean"), v.alias("variance"), F.greatest(v, F.lit(0.0)).alias("clamped"))
 
 
+class LocalOccurrence:
+    """A finished sketch on the driver: copies x levels numbers, whatever the data. The same estimates in numpy, for the first `copies` copies."""
+
+    def __init__(self, sketch: OccurrenceSketch):
+        self.levels = sketch.levels
+        self.ls, self.sure = np.zeros((sketch.copies, sketch.levels + 1)), np.zeros((sketch.copies, sketch.levels + 1), bool)
+        for r in sketch.cells.collect():
+            self.ls[r.copy, r.level], self.sure[r.copy, r.level] = r.ls, r.sure
+
+    def _cells(self, copies: int, m: int) -> np.ndarray:
+        return np.where(self.sure[:copies], 1.0, -np.expm1(self.ls[:copies] * m))
+
+    def estimate(self, copies: int, m: int = 1, groups: int = 5, combine: str = "mean", level_factor: float = 8) -> float:
+        cell = self._cells(copies, m)
+        free = np.ones_like(cell)
+        free[:, :-1] = np.cumprod((1 - cell)[:, :0:-1], axis=1)[:, ::-1]
+        d_hat = (cell * free) @ (2.0 ** np.arange(self.levels + 1))
+        coarse = d_hat.sum() / copies if combine == "mean" else float(np.median(d_hat))
+        k = min(self.levels - 1, max(1, math.ceil(math.log2(max(level_factor * coarse, 1.0)))))
+        return float(np.median([cell[g::groups, k].mean() for g in range(groups)])) * 2.0**k
+
+    def log_estimate(self, copies: int, m: int = 1, target: float = 0.6) -> float:
+        c = self._cells(copies, m).sum(axis=0) / copies
+        open_ = [(round(abs(x - target), 9), k) for k, x in enumerate(c) if 0 < x < 1]
+        if not open_:
+            return 0.0
+        k = min(open_)[1]
+        return -math.log1p(-c[k]) * 2.0**k
+
+    def moments(self, copies: int, how: str) -> tuple[float, float]:
+        """(mean, variance); how: mean, median or log."""
+        one = (lambda m: self.log_estimate(copies, m)) if how == "log" else (lambda m: self.estimate(copies, m, combine=how))
+        return one(1), one(2) - one(1)
+
+
 def merge_cells(cells: DataFrame, keys: list[str]) -> DataFrame:
     return cells.groupBy(*keys).agg(F.sum("ls").alias("ls"), F.max("sure").alias("sure"))
 

@@ -52,14 +52,10 @@ def top_items(us: UncertainStream, k: int = 10, by: str = "mean") -> DataFrame:
 def running_mass(us: UncertainStream, moment: str = "mean", parts: int | None = None) -> DataFrame:
     """item, mass, before (mass of all smaller items). Ranges of items are added up apart, then offset: no task sees all items.
 
-    Range edges come from quantiles of the item ids, a sketch of bounded size.
+    Spark deals the items out by range; the ranges are written once, so that both uses see the same.
     """
-    per = item_mass(us, moment)
     parts = parts or int(us.df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    cuts = us.df.agg(F.percentile_approx("item", [i / parts for i in range(1, parts)] or [0.5], 10_000)).first()[0] or []
-    cuts = sorted(set(cuts))
-    part = F.array_size(F.filter(F.lit(cuts) if cuts else F.array().cast("array<long>"), lambda c: c < F.col("item"))).alias("part")
-    ranged = per.select("item", "mass", part)
+    ranged = materialise(item_mass(us, moment).repartitionByRange(parts, "item").withColumn("part", F.spark_partition_id()))
     inside = Window.partitionBy("part").orderBy("item").rowsBetween(Window.unboundedPreceding, -1)
     sums = ranged.groupBy("part").agg(F.sum("mass").alias("all"))
     offset = sums.select("part", F.coalesce(F.sum("all").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)).alias("offset"))  # one row a part

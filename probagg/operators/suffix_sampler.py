@@ -98,8 +98,8 @@ class _Held:
         return pd.DataFrame({"copy": c.astype(np.int32), "key": self.key[c], "item": self.item[c], "p": self.p[c], "row_id": self.row[c], "total": self.total})
 
 
-def samples(us: UncertainStream, copies: int, seed: int = 1, family: str = "xx64") -> DataFrame:
-    """copy, item, p, row_id of each copy's sampled row, and total (the stream's weight)."""
+def partial_samples(rows: DataFrame, copies: int, seed: int = 1, family: str = "xx64") -> DataFrame:
+    """copy, key, item, p, row_id, total: each task's row with the least key, for each copy, and the task's weight."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held = _Held(copies, seed, family)
@@ -108,7 +108,12 @@ def samples(us: UncertainStream, copies: int, seed: int = 1, family: str = "xx64
                 held.add(b["item"].to_numpy(), b["p"].to_numpy(), b["row_id"].to_numpy())
         yield held.frame()
 
-    partial = us.df.select("item", "p", "row_id").mapInPandas(run, "copy int, key double, item long, p double, row_id long, total double")
+    return rows.select("item", "p", "row_id").mapInPandas(run, "copy int, key double, item long, p double, row_id long, total double")
+
+
+def samples(us: UncertainStream, copies: int, seed: int = 1, family: str = "xx64") -> DataFrame:
+    """copy, item, p, row_id of each copy's sampled row, and total (the stream's weight)."""
+    partial = partial_samples(us.df, copies, seed, family)
     best = partial.groupBy("copy").agg(F.min_by(F.struct("item", "p", "row_id"), F.struct("key", "row_id")).alias("x"), F.sum("total").alias("total"))
     return best.select("copy", "x.*", "total")
 

@@ -18,7 +18,7 @@ from probagg.functions import hashing as H
 from probagg.model import UncertainStream
 
 WORD = 62
-ROWS = 4096
+ROWS = 1 << 14
 FM_FACTOR = 0.77351
 
 

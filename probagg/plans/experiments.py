@@ -1,20 +1,33 @@
 """The experiments: errors and times of every method against exact answers, at equal space, over skew, space and worlds.
 
-Each returns a DataFrame (experiment, workload, method, parameter, value, exact, error): one row an estimate. The rows
-are measures of small results, so they are collected and compared on the driver.
+Each returns a DataFrame: one row a method, workload and parameter, with the mean of the estimates over SEEDS, their mean
+error, their spread (one standard deviation, relative to the exact value) and their coverage (the share within EPS).
+What is compared on the driver are finished sketches, of the size that a parameter sets, and single numbers.
+
+Skews are drawn by the Zipf source, ROWS rows each, as published. Structures are as large as they are charged for.
 """
 
 from __future__ import annotations
 
+import functools
+import math
+from statistics import mean
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from probagg.operators import cum_sketch, exact, occ_sketch, suffix_sampler, worlds
+from probagg.model import UncertainStream
+from probagg.operators import cum_sketch, exact, occ_sketch, point, suffix_sampler, worlds
 from probagg.plans import metrics, planner
 from probagg.sources import workloads as W
+from probagg.sources.shared import materialise
 
-SCHEMA = "experiment string, workload string, method string, parameter double, value double, exact double, error double"
-SKEWS = (0.0, 1.0, 2.0)
-SPACES = (32 << 10, 128 << 10)
+SCHEMA = "experiment string, workload string, method string, parameter double, value double, exact double, error double, spread double, coverage double"
+SKEWS = (0.0, 0.5, 1.0, 1.5, 2.0)
+SPACES = (16 << 10, 32 << 10, 64 << 10, 128 << 10)
+SEEDS = (1, 2, 3)
+WORLDS, EPS = 62, 0.1
+ROWS, ITEMS, PARTS = 1_000_000, 100_000, 8
 
 
 def _first(df: DataFrame, column: str) -> float:
@@ -25,61 +38,103 @@ class Runs:
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.name, self.rows = spark, name, []
 
-    def add(self, workload: str, method: str, parameter: float, value: float, truth: float, scale: float | None = None) -> None:
-        error = metrics.rel_error(value, truth) if scale is None else metrics.scaled_error(value, truth, scale)
-        self.rows.append((self.name, workload, method, float(parameter), float(value), float(truth), float(error)))
+    def add(self, workload: str, method: str, parameter: float, values: float | list[float], truth: float, scale: float | None = None) -> None:
+        """scale: what errors are relative to, where that is not the exact value."""
+        values = values if isinstance(values, list) else [values]
+        errors = [metrics.rel_error(v, truth) if scale is None else metrics.scaled_error(v, truth, scale) for v in values]
+        own = abs(scale or truth) or 1.0
+        near = mean(e <= EPS for e in errors)
+        self.rows.append((self.name, workload, method, float(parameter), float(mean(values)), float(truth), float(mean(errors)), metrics.spread(values) / own, float(near)))
 
     def frame(self) -> DataFrame:
         return self.spark.createDataFrame(self.rows, SCHEMA)
 
 
-def _f0(r: Runs, us, name: str, parameter: float, size: int, variance: bool) -> None:
+def zipf(spark: SparkSession, z: float, rows: int | None = None) -> UncertainStream:
+    """The published kind of data: items by Zipf's law, uniform chances."""
+    from probagg.sources.zipf_source import register
+
+    register(spark)
+    df = spark.read.format("zipf_uncertain").option("rows", str(rows or ROWS)).option("z", str(z)).option("items", str(ITEMS)).option("parts", str(PARTS)).load()
+    return UncertainStream.of(df, "item", "p", "row_id")
+
+
+@functools.lru_cache(maxsize=32)
+def _held(app: str, d: str, name: str) -> UncertainStream:
+    spark = SparkSession.active()
+    special = {"W6": W.words_linkage, "W7": W.cosine_linkage}
+    us = special[name](spark, d) if name in special else W.load(spark, d, name, True)
+    return UncertainStream(materialise(us.df.repartition(PARTS)))
+
+
+def _stream(spark: SparkSession, d: str, name: str) -> UncertainStream:
+    """A workload; a given one is made once and written, as several methods read it several times."""
+    return zipf(spark, float(name[5:])) if name.startswith("zipf ") else _held(spark.sparkContext.applicationId, d, name)
+
+
+@functools.lru_cache(maxsize=64)
+def _f0_runs(app: str, d: str, name: str, sizes: tuple[int, ...]) -> tuple:
+    """(exact, {(method, size): [(mean, variance) by seed]}): one sketch a seed answers for all sizes, which are its first copies."""
+    us = _stream(SparkSession.active(), d, name)
     truth = exact.f0_exact(us).first()
-    fit = planner.plan_equal_space(size)
-    sketch = occ_sketch.occ_build(us, fit["occurrence_copies"])
-    got, log = sketch.variance(combine="median").first(), sketch.log_variance().first()
-    sampled = worlds.world_sampler(us, "f0", 62, "fm", copies=fit["fm_copies"]).first()
-    if variance:  # the guarantee is in terms of the mean
-        r.add(name, "occurrence sketch", parameter, got["variance"], truth["variance"], truth["mean"])
-        r.add(name, "occurrence sketch, log-corrected", parameter, log["variance"], truth["variance"], truth["mean"])
-        r.add(name, "world sampler, printed", parameter, sampled["var_printed"], truth["variance"], truth["mean"])
-        r.add(name, "world sampler, corrected", parameter, sampled["var_bessel"], truth["variance"], truth["mean"])
-    else:
-        r.add(name, "occurrence sketch", parameter, got["mean"], truth["mean"])
-        r.add(name, "occurrence sketch, log-corrected", parameter, log["mean"], truth["mean"])
-        r.add(name, "world sampler", parameter, sampled["mean"], truth["mean"])
-
-
-def _f2(r: Runs, us, name: str, parameter: float, size: int, variance: bool) -> None:
+    out: dict[tuple[str, int], list] = {}
+    for seed in SEEDS:
+        sketch = occ_sketch.LocalOccurrence(occ_sketch.occ_build(us, planner.plan_equal_space(max(sizes))["occurrence_copies"], seed=seed))
+        for size in sizes:
+            fit = planner.plan_equal_space(size, worlds=WORLDS)
+            for how, label in (("mean", "occurrence sketch"), ("median", "occurrence sketch, median"), ("log", "occurrence sketch, log-corrected")):
+                out.setdefault((label, size), []).append(sketch.moments(fit["occurrence_copies"], how))
+            got = worlds.world_sampler(us, "f0", WORLDS, "fm", copies=fit["fm_copies"], seed=seed).first()
+            out.setdefault(("world sampler, corrected", size), []).append((got["mean"], got["var_bessel"]))
+            out.setdefault(("world sampler, printed", size), []).append((got["mean"], got["var_printed"]))
+    return truth["mean"], truth["variance"], out
+
+
+@functools.lru_cache(maxsize=64)
+def _f2_runs(app: str, d: str, name: str, sizes: tuple[int, ...]) -> tuple:
+    us = _stream(SparkSession.active(), d, name)
     truth = exact.f2_exact(us).first()
-    fit = planner.plan_equal_space(size)
-    sampled = worlds.world_sampler(us, "f2", 62, "tow", buckets=fit["tow_buckets"]).first()
-    if variance:
-        got = cum_sketch.cum_build(us, 5, fit["cumulant_buckets"]).f2_variance().first()
-        r.add(name, "cumulant sketch", parameter, got["variance"], truth["variance"])
-        r.add(name, "world sampler, printed", parameter, sampled["var_printed"], truth["variance"])
-        r.add(name, "world sampler, corrected", parameter, sampled["var_bessel"], truth["variance"])
-    else:
-        r.add(name, "cumulant sketch", parameter, _first(cum_sketch.cum_build(us, 5, fit["f2_mean_buckets"]).f2_mean(), "mean"), truth["mean"])
-        r.add(name, "world sampler", parameter, sampled["mean"], truth["mean"])
-
-
-def _sweep(kind, variance: bool, by: str, source: str = "orders"):
+    out: dict[tuple[str, int], list] = {}
+    for seed in SEEDS:
+        for size in sizes:
+            fit = planner.plan_equal_space(size, worlds=WORLDS)
+            one = cum_sketch.LocalCumulants(cum_sketch.cum_build(us, 5, fit["f2_mean_buckets"], seed, kinds="A")).f2_mean()
+            four = cum_sketch.LocalCumulants(cum_sketch.cum_build(us, 5, fit["cumulant_buckets"], seed, kinds="ABCD")).f2_variance()
+            out.setdefault(("cumulant sketch", size), []).append((one, four))
+            got = worlds.world_sampler(us, "f2", WORLDS, "tow", buckets=fit["tow_buckets"], seed=seed).first()
+            out.setdefault(("world sampler, corrected", size), []).append((got["mean"], got["var_bessel"]))
+            out.setdefault(("world sampler, printed", size), []).append((got["mean"], got["var_printed"]))
+    return truth["mean"], truth["variance"], out
+
+
+def _sweep(runs, variance: bool, names: tuple[str, ...], sizes: tuple[int, ...]):
+    """Errors of variances are relative to the scale of their guarantee: the mean for the distinct count, the mean to the power 1.5 for
+    the self-join size; the latter's are given relative to the exact value as well."""
+
     def go(spark, d, r: Runs) -> None:
-        if by == "skew":
-            for z in SKEWS:
-                kind(r, W.zipf(spark, d, z, source), f"zipf {z:g}", z, SPACES[1], variance)
-        else:
-            for name in {"space": ("W2", "W5"), "space_uniform": ("W1", "W5"), "real": ("W4", "W6")}[by]:
-                us = W.zipf(spark, d, 1.0, source) if name == "W5" else W.words_linkage(spark, d) if name == "W6" else W.load(spark, d, name, True)
-                for size in SPACES:
-                    kind(r, us, name, size, size, variance)
+        for name in names:
+            m, v, out = runs(spark.sparkContext.applicationId, d, name, sizes)
+            for (method, size), got in out.items():
+                parameter = float(name[5:]) if len(sizes) == 1 and name.startswith("zipf") else size
+                if not variance:
+                    if method != "world sampler, printed":  # the means are the same
+                        r.add(name, method, parameter, [x for x, _ in got], m)
+                    continue
+                values = [y for _, y in got]
+                if runs is _f0_runs:
+                    r.add(name, method, parameter, values, v, m)
+                else:
+                    r.add(name, method, parameter, values, v)
+                    r.add(name, f"{method}, over mean^1.5", parameter, values, v, m**1.5)
 
     return go
 
 
+_SKEWED = tuple(f"zipf {z:g}" for z in SKEWS)
+
+
 def _f1_worlds(spark, d, r: Runs) -> None:
-    us = W.load(spark, d, "W1", True)
+    us = _stream(spark, d, "W1")
     truth = exact.f1_moments(us).first()["variance"]
     for s in (10, 30, 100, 300, 1000):
         r.add("W1", "world sampler, corrected", s, _first(worlds.world_sampler(us, "f1", s), "var_bessel"), truth)
@@ -87,72 +142,102 @@ def _f1_worlds(spark, d, r: Runs) -> None:
 
 
 def _times(spark, d, r: Runs) -> None:
-    """value: seconds; exact: rows a second (in millions)."""
-    us = W.load(spark, d, "W2", True)
-    n = us.df.count()
+    """value: seconds; exact: rows a second (in millions); error: seconds over those of the sketch of the same kind."""
+    for name in ("W2", "zipf 1"):
+        us = _stream(spark, d, name)
+        n = us.df.count()
+        for size in SPACES[::3]:
+            fit = planner.plan_equal_space(size, worlds=WORLDS)
+            base = 0.0
+            for method, run in (
+                ("occurrence sketch", lambda: occ_sketch.occ_build(us, fit["occurrence_copies"]).cells.collect()),
+                ("world sampler, bitmaps", lambda: worlds.per_world(us, "f0", WORLDS, "fm", copies=fit["fm_copies"]).collect()),
+                ("cumulant sketch, mean", lambda: cum_sketch.cum_build(us, 5, fit["f2_mean_buckets"], kinds="A").cells.collect()),
+                ("cumulant sketch, variance", lambda: cum_sketch.cum_build(us, 5, fit["cumulant_buckets"], kinds="ABCD").cells.collect()),
+                ("world sampler, counters", lambda: worlds.per_world(us, "f2", WORLDS, "tow", buckets=fit["tow_buckets"]).collect()),
+            ):
+                seconds, _ = metrics.timed(run)
+                base = seconds if method in ("occurrence sketch", "cumulant sketch, mean") else base
+                r.rows.append((r.name, name, method, float(size), seconds, n / seconds / 1e6, seconds / base, 0.0, 1.0))
+
+
+def _updates(spark, d, r: Runs) -> None:
+    """value: hash evaluations a row, for what fits in each size; exact: bytes it holds."""
     for size in SPACES:
-        fit = planner.plan_equal_space(size)
-        for method, run in (
-            ("occurrence sketch", lambda: occ_sketch.occ_build(us, fit["occurrence_copies"]).estimate(combine="median").collect()),
-            ("world sampler, bitmaps", lambda: worlds.world_sampler(us, "f0", 62, "fm", copies=fit["fm_copies"]).collect()),
-            ("cumulant sketch, mean", lambda: cum_sketch.cum_build(us, 5, fit["f2_mean_buckets"]).f2_mean().collect()),
-            ("cumulant sketch, variance", lambda: cum_sketch.cum_build(us, 5, fit["cumulant_buckets"]).f2_variance().collect()),
-            ("world sampler, counters", lambda: worlds.world_sampler(us, "f2", 62, "tow", buckets=fit["tow_buckets"]).collect()),
+        fit = planner.plan_equal_space(size, worlds=WORLDS)
+        for kind, cells, n in (
+            ("occurrence", {"copies": fit["occurrence_copies"], "levels": 31}, {"copies": fit["occurrence_copies"]}),
+            ("sampler_fm", {"worlds": WORLDS, "copies": fit["fm_copies"], "levels": 31}, {"worlds": WORLDS, "copies": fit["fm_copies"]}),
+            ("cumulant", {"rows": 5, "buckets": fit["cumulant_buckets"], "cells": 4}, {"rows": 5}),
+            ("sampler_tow", {"worlds": WORLDS, "rows": 5, "buckets": fit["tow_buckets"]}, {"worlds": WORLDS, "rows": 5}),
         ):
-            seconds, _ = metrics.timed(run)
-            r.rows.append((r.name, "W2", method, float(size), seconds, n / seconds / 1e6, 0.0))
+            r.rows.append((r.name, "any", kind, float(size), float(metrics.updates_per_row(kind, **n)), float(planner.space_bytes(kind, **cells)), 0.0, 0.0, 1.0))
 
 
 def _more_worlds(spark, d, r: Runs) -> None:
-    us = W.zipf(spark, d, 1.0)
+    us = zipf(spark, 1.0)
     truth = exact.f2_exact(us).first()
     for s in (31, 62, 124):
-        buckets = max(1, SPACES[1] // (5 * planner.COUNTER * s))
-        r.add("zipf 1", "world sampler, corrected", s, _first(worlds.world_sampler(us, "f2", s, "tow", buckets=buckets), "var_bessel"), truth["variance"])
+        buckets = max(1, SPACES[-1] // (5 * planner.COUNTER * s))
+        got = [_first(worlds.world_sampler(us, "f2", s, "tow", buckets=buckets, seed=seed), "var_bessel") for seed in SEEDS]
+        r.add("zipf 1", "world sampler, corrected", s, got, truth["variance"])
 
 
 def _joins(spark, d, r: Runs) -> None:
     a, b = W.load(spark, d, "W1"), W.load(spark, d, "W8")
     truth = exact.join_size_exact(a, b).first()["mean"]
     for buckets in (256, 1024, 4096):
-        got = cum_sketch.cum_build(a, 5, buckets).join_size(cum_sketch.cum_build(b, 5, buckets)).first()
-        r.add("W1 x W8", "cumulant sketch", buckets, got["value"], truth, got["scale"])
+        got = [cum_sketch.cum_build(a, 5, buckets, seed, kinds="A").join_size(cum_sketch.cum_build(b, 5, buckets, seed, kinds="A")).first() for seed in SEEDS]
+        r.add("W1 x W8", "cumulant sketch", buckets, [g["value"] for g in got], truth, got[0]["scale"])
 
 
 def _third(spark, d, r: Runs) -> None:
-    us = W.load(spark, d, "W4", True)
-    truth = exact.fk_moments(us, 3, 1).first()["mean"]
-    for copies in (100, 400):
-        r.add("W4", "cumulant sketch and suffix sampler", copies, _first(suffix_sampler.f3_mean(us, 5, 1024, copies), "mean"), truth)
+    """W1 and W4 keep the precondition (a weight of the number of items at least), W2 does not."""
+    for name in ("W1", "W4", "W2"):
+        us = _stream(spark, d, name)
+        holds = suffix_sampler.f3_precondition(us).first()["holds"]
+        truth = exact.fk_moments(us, 3, 1).first()["mean"]
+        for copies in (125, 1000):
+            got = [_first(suffix_sampler.f3_mean(us, 5, 1024, copies, seed=seed), "mean") for seed in SEEDS]
+            r.add(name, f"cumulant sketch and suffix sampler, precondition {'holds' if holds else 'fails'}", copies, got, truth)
+    us = _stream(spark, d, "W4")
     cubes = exact.fractional_moment(us, 3).first()["value"]
     r.add("W4", "level sampling, cubes", 0, _first(suffix_sampler.fk_level_sampling(us, 3), "value"), cubes)
 
 
 def _points(spark, d, r: Runs) -> None:
-    from probagg.operators import point
-
-    us = W.zipf(spark, d, 1.0)
-    truth = {x.item: x.mass for x in point.item_mass(us).collect()}
-    total = sum(truth.values())
-    summary = {x.item: x.est for x in point.space_saving(us, 200).collect()}
-    counts = {x.item: x.estimate for x in point.cm_query(point.cm_build(us, 4, 200), us.df.select("item").distinct(), 4, 200).collect()}
-    for name, got in (("space saving", summary), ("count-min", counts)):
-        worst = max(got[i] - truth.get(i, 0.0) for i in got)
-        r.add("zipf 1", f"{name}, largest excess", 200, worst, 0.0, total)
-        r.add("zipf 1", f"{name}, below the truth", 200, metrics.one_sided_violations({i: truth.get(i, 0.0) for i in got}, got), 0.0)
+    """Excess over the truth, estimates below it, and the mass by which quantiles are off, all over the whole mass."""
+    us = zipf(spark, 1.0)
+    for moment in ("mean", "var"):
+        per = point.item_mass(us, moment)
+        total = _first(per.agg(F.sum("mass").alias("m")), "m")
+        counts = point.cm_query(point.cm_build(us, 4, 200, moment=moment), per.select("item"), 4, 200).withColumnRenamed("estimate", "est")
+        for name, got in (("space saving", point.space_saving(us, 200, moment).select("item", "est")), ("count-min", counts)):
+            both = got.join(per, "item", "left").select((F.col("est") - F.coalesce("mass", F.lit(0.0))).alias("over"))
+            found = both.agg(F.max("over").alias("worst"), F.sum((F.col("over") < -1e-6).cast("int")).alias("below")).first()
+            r.add("zipf 1", f"{name}, {moment}, largest excess", 200, found["worst"], 0.0, total)
+            r.add("zipf 1", f"{name}, {moment}, below the truth", 200, float(found["below"]), 0.0)
+        run = point.running_mass(us, moment)
+        for eps in (0.05, 0.01):
+            cut = point.digest_quantiles(point.tree_digest(us, eps, 17, moment), [0.1, 0.5, 0.9])
+            at = cut.join(run, "item").select("phi", ((F.col("before") + F.col("mass")) / total).alias("up"), (F.col("before") / total).alias("low"))
+            off = at.select(F.greatest(F.col("low") - F.col("phi"), F.col("phi") - F.col("up"), F.lit(0.0)).alias("off"))
+            r.add("zipf 1", f"tree digest, {moment}, quantile off by", eps, _first(off.agg(F.max("off").alias("off")), "off"), 0.0, 1.0)
 
 
 def _rare(spark, d, r: Runs) -> None:
-    us = W.load(spark, d, "W11", True)
+    us = _stream(spark, d, "W11")
     truth = exact.f0_exact(us).first()["mean"]
-    r.add("W11", "occurrence sketch", 1024, _first(occ_sketch.occ_build(us, 1024).estimate(combine="median"), "estimate"), truth)
+    sketches = [occ_sketch.LocalOccurrence(occ_sketch.occ_build(us, 1024, seed=seed)) for seed in SEEDS]
+    r.add("W11", "occurrence sketch, median", 1024, [s.moments(1024, "median")[0] for s in sketches], truth)
+    r.add("W11", "occurrence sketch, log-corrected", 1024, [s.moments(1024, "log")[0] for s in sketches], truth)
     r.add("W11", "world sampler", 62, _first(worlds.world_sampler(us, "f0", 62), "mean"), truth)
     r.add("10^4 items at 10^-10", "worlds until one holds a row", 0, planner.worlds_until_nonempty(10_000, 1e-10), 1e6)
 
 
 def _formulas(spark, d, r: Runs) -> None:
     """Ablations: formulas as printed and corrected, coarse estimates by mean and median, shared and own levels."""
-    us = W.load(spark, d, "W4", True)
+    us = _stream(spark, d, "W4")
     truth = exact.f0_exact(us).first()
     sketch = occ_sketch.occ_build(us, 512)
     for combine in ("mean", "median"):
@@ -169,19 +254,20 @@ def _formulas(spark, d, r: Runs) -> None:
 
 
 ALL = {
-    "f0_mean_by_skew": _sweep(_f0, False, "skew"),
-    "f0_mean_by_space": _sweep(_f0, False, "space"),
-    "f0_mean_real": _sweep(_f0, False, "real"),
-    "f0_variance_by_skew": _sweep(_f0, True, "skew"),
-    "f0_variance_by_space": _sweep(_f0, True, "space"),
-    "f0_variance_real": _sweep(_f0, True, "real"),
+    "f0_mean_by_skew": _sweep(_f0_runs, False, _SKEWED, SPACES[-1:]),
+    "f0_mean_by_space": _sweep(_f0_runs, False, ("W2", "zipf 1"), SPACES),
+    "f0_mean_real": _sweep(_f0_runs, False, ("W4", "W6", "W7"), SPACES[::3]),
+    "f0_variance_by_skew": _sweep(_f0_runs, True, _SKEWED, SPACES[-1:]),
+    "f0_variance_by_space": _sweep(_f0_runs, True, ("W2", "zipf 1"), SPACES),
+    "f0_variance_real": _sweep(_f0_runs, True, ("W4", "W6", "W7"), SPACES[::3]),
     "times_by_space": _times,
-    "f2_mean_by_skew": _sweep(_f2, False, "skew"),
-    "f2_mean_by_space": _sweep(_f2, False, "space_uniform"),
-    "f2_mean_real": _sweep(_f2, False, "real"),
-    "f2_variance_by_skew": _sweep(_f2, True, "skew"),
-    "f2_variance_by_space": _sweep(_f2, True, "space_uniform"),
-    "f2_variance_real": _sweep(_f2, True, "real"),
+    "updates_by_space": _updates,
+    "f2_mean_by_skew": _sweep(_f2_runs, False, _SKEWED, SPACES[-1:]),
+    "f2_mean_by_space": _sweep(_f2_runs, False, ("W1", "zipf 1"), SPACES),
+    "f2_mean_real": _sweep(_f2_runs, False, ("W4", "W6", "W7"), SPACES[::3]),
+    "f2_variance_by_skew": _sweep(_f2_runs, True, _SKEWED, SPACES[-1:]),
+    "f2_variance_by_space": _sweep(_f2_runs, True, ("W1", "zipf 1"), SPACES),
+    "f2_variance_real": _sweep(_f2_runs, True, ("W4", "W6", "W7"), SPACES[::3]),
     "f1_variance_by_worlds": _f1_worlds,
     "more_worlds_at_equal_space": _more_worlds,
     "join_size": _joins,

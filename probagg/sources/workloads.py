@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -61,6 +63,7 @@ def toy(spark: SparkSession) -> UncertainStream:
     return UncertainStream.of(spark.createDataFrame([(1, 0.5, 1), (2, 0.25, 2), (2, 1 / 3, 3)], "item long, p double, row_id long"), "item", "p", "row_id")
 
 
+@functools.lru_cache(maxsize=32)
 def zipf_cuts(z: float, items: int = ZIPF_ITEMS) -> list[int]:
     """Upper ends of the items' shares of [0, P): integers, so that engines agree."""
     weights = [i**-z for i in range(1, items + 1)]

@@ -18,11 +18,16 @@ def test_every_oracle_has_a_query():
     assert set(E.oracle_sql()) <= set(E.queries()) and len(catalogue.oracle_sql()) > 70
 
 
-@pytest.mark.parametrize("name", ["f2_exact", "occ_basic", "occ_log_corrected", "f2_var_sketch", "world_sampler_f0_fm", "suffix_sampler_k3", "quantiles_exact", "set_union", "f1_cube", "asof_reliability", "linkage_matches"])
-def test_oracle(spark, name):
+@pytest.fixture(scope="module")
+def con():
     con = duckdb.connect()
     for t in TABLES.split():
         con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    return con
+
+
+@pytest.mark.parametrize("name", sorted(catalogue.oracle_sql()))
+def test_oracle(spark, con, name):
     got = catalogue.queries()[name](spark, SF)
     cols = sorted(got.columns)
     want = con.sql(catalogue.oracle_sql()[name]).df()

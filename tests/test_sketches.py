@@ -4,6 +4,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from probagg.functions import hashing as H
+from probagg.model import UncertainStream
 from probagg.operators import cum_sketch, exact, fm, occ_sketch, point, suffix_sampler, worlds
 from probagg.plans import metrics, planner
 from probagg.sources import sketch_store, zipf_source
@@ -189,3 +191,95 @@ def test_sql_surface(spark, w4):
     packed = w4.df.groupBy().agg(sqlapi.occ_sketch_agg(4)("item", "p").alias("x")).first().x
     want = cells(occ_sketch.occ_build(w4, 4))
     assert {k: round(v[0], 6) for k, v in want.items() if not v[1]} == {(i // 32, i % 32): round(x, 6) for i, x in enumerate(packed) if x and x != float("-inf")}
+
+
+def test_numpy_hashes_are_the_portable_ones():
+    x = np.array([0, 1, 2, H.P - 1, H.P, H.P + 1, 2**40 + 12345, 2**62, 2**63 - 1], np.int64)
+    for copy in range(50):
+        co = H.coefficients(3, copy, "level")
+        assert H.hash_np(x, co).tolist() == [H.hash_int(int(v), co) for v in x]
+    wide = H.Hasher(np.arange(20000), 1, "xx64")(5, "level")
+    assert len(np.unique(wide)) == 20000 and wide.min() >= 0 and wide.max() < 1 << 62
+    share = np.bincount(worlds.levels_of(wide, 48), minlength=6)[1:6] / 20000
+    assert np.allclose(share, [1 / 2, 1 / 4, 1 / 8, 1 / 16, 1 / 32], atol=0.02)
+
+
+@pytest.mark.parametrize("family", ["portable", "xx64"])
+def test_coins_of_small_chances(family):
+    """Chances below the range of one hash: the first digit decides nearly always, the second one in the rest."""
+    assert H.coin_matrix(np.arange(5), np.ones(5), 9, 1, family).all()
+    rows = np.arange(200_000)
+    for p in (0.3, 1e-3):
+        assert abs(H.coin_matrix(rows, np.full(len(rows), p), 4, 1, family).mean() - p) < 5 * (p / 8e5) ** 0.5
+    if family == "portable":  # chances whose first digit is that of the row's coin: the second one decides
+        first, second = (H.hash_int(7, H.coefficients(1, 0, r)) for r in ("coin", "coin2"))
+        for more, want in ((-(10**6), False), (10**6, True)):
+            p = (first + (second + more) / H.P) / H.P
+            assert int(p * H.P) == first and bool(H.coin_matrix(np.array([7]), np.array([p]), 1, 1)[0, 0]) == want == H.alive_int(7, p, 0, 1)
+
+
+def test_finished_sketches_say_the_same_on_the_driver(w2, w4):
+    sketch = occ_sketch.occ_build(w4, 200)
+    local = occ_sketch.LocalOccurrence(sketch)
+    for combine in ("mean", "median"):
+        got = sketch.variance(combine=combine).first()
+        assert local.moments(200, combine) == pytest.approx((got["mean"], got["variance"]))
+    got = sketch.log_variance().first()
+    assert local.moments(200, "log") == pytest.approx((got["mean"], got["variance"]))
+    first = occ_sketch.occ_build(w4, 50)
+    assert local.estimate(50) == pytest.approx(first.estimate().first()[0])  # the first copies are the smaller sketch
+    cum = cum_sketch.cum_build(w2, 5, 128, kinds="ABCD")
+    mine = cum_sketch.LocalCumulants(cum)
+    got = cum.f2_variance().first()
+    assert mine.f2_mean() == pytest.approx(got["mean"]) and mine.f2_variance() == pytest.approx(got["variance"])
+    assert cum.bytes() == 5 * 128 * 8 * 4 == planner.space_bytes("cumulant", rows=5, buckets=128, cells=4)
+    with pytest.raises(ValueError):
+        cum_sketch.cum_build(w2, 5, 128, kinds="A").f2_variance()
+
+
+@pytest.mark.parametrize("family", ["portable", "xx64"])
+def test_families_estimate_the_same(w4, family):
+    f0, f2 = exact.f0_exact(w4).first()["mean"], exact.f2_exact(w4).first()["mean"]
+    assert metrics.rel_error(occ_sketch.occ_build(w4, 512, family=family).log_variance().first()["mean"], f0) < 0.15
+    assert metrics.rel_error(cum_sketch.cum_build(w4, 5, 2048, family=family, kinds="A").f2_mean().first()["mean"], f2) < 0.1
+    assert metrics.rel_error(worlds.world_sampler(w4, "f0", 62, "fm", copies=64, family=family).first()["mean"], f0) < 0.2
+    cm = point.cm_query(point.cm_build(w4, 4, 256, family=family), w4.df.select("item").distinct(), 4, 256, family=family)
+    truth = {r.item: r.mass for r in point.item_mass(w4).collect()}
+    assert metrics.one_sided_violations(truth, {r.item: r.estimate for r in cm.collect()}) == 0
+
+
+def test_row_samples_follow_the_weights(spark):
+    """Both ways of drawing keys give row j with probability p_j / P; tasks and their order make no difference."""
+    rows = [(i, p, i * 11) for i, p in enumerate((0.9, 0.1, 0.5, 1.0, 0.5))]
+    for family in ("portable", "xx64"):
+        many = suffix_sampler.samples(UncertainStream.of(spark.createDataFrame(rows, "item long, p double, row_id long").repartition(3), "item", "p", "row_id"), 4000, 5, family)
+        share = {r.item: r["count"] / 4000 for r in many.groupBy("item").count().collect()}
+        assert all(abs(share[i] - p / 3) < 0.03 for i, p, _ in rows)
+        one = suffix_sampler.samples(UncertainStream.of(spark.createDataFrame(rows[::-1], "item long, p double, row_id long").coalesce(1), "item", "p", "row_id"), 4000, 5, family)
+        pick = lambda df: {r.copy: r.row_id for r in df.collect()}
+        assert pick(many) == pick(one)
+
+
+def test_sampler_with_builtin_sketches(w4):
+    """The HLL inner estimator on the same coins as the exact one."""
+    for family in ("portable", "xx64"):
+        inner = {how: worlds.world_sampler(w4, "f0", 16, how, family=family).first()["mean"] for how in ("exact", "hll")}
+        assert metrics.rel_error(inner["hll"], inner["exact"]) < 0.06
+
+
+def test_fourth_moment_and_copies(w4):
+    truth = exact.fk_moments(w4, 4, 1).first()["mean"]
+    assert metrics.rel_error(suffix_sampler.f4_mean(w4, 5, 2048, 2000).first()["mean"], truth) < 0.3
+    assert suffix_sampler.plan_copies(3, 10**9, 0.1, 0.05)[0] > 10**8
+    with pytest.warns(UserWarning):
+        assert suffix_sampler.plan_copies(3, 10**9, 0.1, 0.05, most=1000)[0] == 1000
+
+
+def test_variance_summaries(spark):
+    us = W.zipf(spark, SF, 1.0)
+    truth = {r.item: r.mass for r in point.item_mass(us, "var").collect()}
+    total = sum(truth.values())
+    found = {r.item for r in point.heavy_hitters(us, 0.05, 0.02, "var").collect()}
+    assert {i for i, t in truth.items() if t >= 0.07 * total} <= found <= {i for i, t in truth.items() if t >= 0.03 * total}
+    for r in point.digest_quantiles(point.tree_digest(us, 0.05, 10, "var"), [0.25, 0.5, 0.9]).collect():
+        assert abs(sum(t for j, t in truth.items() if j <= r.item) - r.phi * total) <= 0.06 * total + max(truth.values())

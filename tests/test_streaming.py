@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from probagg.model import UncertainStream
-from probagg.operators import occ_sketch, relational
+from probagg.operators import occ_sketch, relational, suffix_sampler
 from probagg.sources import workloads as W
 from probagg.streaming import reservoir, sketches
 
@@ -82,3 +82,18 @@ def test_reservoir_state(spark, files):
         state = reservoir.step((0.0, None, 0.0, None, 0.0), batch["item"].to_numpy(), batch["p"].to_numpy(), batch["row_id"].to_numpy(), c, 1)
         assert got[c].total == pytest.approx(state[0]) and got[c].row_id == state[3]
         assert got[c].x == pytest.approx(((state[2] + state[4]) ** 3 - state[4] ** 3) * state[0] / state[2])
+
+
+def test_reservoir_by_micro_batches(spark, files):
+    """Three micro-batches, one of them replayed, give the samples and later weights of all rows at once."""
+    us = W.load(spark, SF, "W4", True)
+    cuts = [0, 300, 301, 10**9]
+    kept = reservoir.SuffixReservoir(spark, 20, family="portable")
+    for i in (0, 1, 1, 2):
+        kept.update(us.df.filter((us.df.row_id >= cuts[i]) & (us.df.row_id < cuts[i + 1])).repartition(3), i)
+    want = {r.copy: r.x for r in suffix_sampler.copy_estimates(us, 3, 20, family="portable").collect()}
+    assert {r.copy: r.x for r in kept.estimates(3).collect()} == pytest.approx(want)
+    query = sketches.read_events(spark, files).df
+    live = reservoir.SuffixReservoir(spark, 20, family="portable")
+    query.writeStream.foreachBatch(live.update).trigger(availableNow=True).start().awaitTermination()
+    assert {r.copy: r.x for r in live.estimates(3).collect()} == pytest.approx(want)
