@@ -54,3 +54,14 @@ def test_items_against_brute_force(spark):
     clean = D.decontaminate(docs, bench)
     assert clean.columns == docs.columns and {r.doc_id for r in clean.collect()} == {d for d in got if not got[d]}
     assert D.report(docs.limit(0), bench).count() == 0 and D.decontaminate(docs, bench.limit(0)).count() == len(rows)
+
+
+def test_repeated_items_and_texts(spark, monkeypatch):
+    """Two texts under one item_id, an item twice, rows twice; in several blocks, too."""
+    first, second = "the quick brown fox jumps over", "lazy dogs sleep in the warm sun"
+    bench = spark.createDataFrame([(1, first), (1, second), (1, first), (2, second)], "item_id long, text string")
+    docs = spark.createDataFrame([(5, f"so {first} it"), (5, f"so {first} it"), (6, f"then {second}"), (None, second)], "doc_id long, text string")
+    for block in (4 << 20, 16):
+        monkeypatch.setattr(D, "BLOCK_BYTES", block)
+        got = sorted(str((r.doc_id, r.item_ids, r.distances)) for r in D.report(docs, bench).collect())
+        assert got == sorted(["(5, [1], [0])", "(5, [1], [0])", "(6, [1, 2], [0, 0])", "(None, [1, 2], [0, 0])"])

@@ -61,3 +61,15 @@ def test_code_switched_text():
     got = L.posteriors(model.word_scores(words).astype(float), np.array([80]), model.transitions, model.start).argmax(axis=1)
     want = np.repeat([model.labels.index("de"), model.labels.index("fr")], 40)
     assert (got == want).mean() > 0.85
+
+
+def test_whole_texts_are_learned_from(spark):
+    """A language whose words come late in its texts, and rows that come twice."""
+    tail = {"aa": "mumo lumo numo " * 30, "bb": "kiri tiri siri " * 30}
+    rows = [(i, "12 34 " * 300 + tail[x], x) for i, x in enumerate(["aa", "bb"] * 12)]
+    docs = spark.createDataFrame(rows + rows[:2] + [(None, "kiri siri", None)], "doc_id long, text string, lang string")
+    sample = L.training_sample(docs, "text", "lang")
+    assert max(len(w) for _, w in sample) == 90
+    got = L.predict(docs, L.train(sample)).collect()
+    assert len(got) == 27 and all(r.lang_pred == ("aa" if r.doc_id % 2 == 0 else "bb") for r in got if r.doc_id is not None)
+    assert [r.lang_pred for r in got if r.doc_id is None] == ["bb"]

@@ -99,3 +99,18 @@ def test_boilerplate_lines_go_from_kept_texts(spark):
     got = got.collect()
     assert {r.doc_id: r.text for r in got} == want and len(got) == 45
     assert all(r.n_chars == len(r.text) for r in got)
+
+
+def test_stages_on_odd_tables(spark, tmp_path):
+    """No rows, nulls in every column, repeated rows and a further column that every operator uses a name of."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, row int"
+    words = " ".join(f"word{i}" for i in range(80))
+    rows = [(1, words, "en", "s", 3, 1), (1, words, "en", "s", 3, 1), (None, words + " more", None, None, None, None), (2, None, None, None, None, None), (3, "", "en", "s", 0, 1), (4, " \n ", "en", "s", 0, 1)]
+    spark.createDataFrame([(1, "an item that is nowhere"), (None, None)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    some = spark.createDataFrame(rows, schema)
+    want = {"quality": 3, "lines": 6, "near_copies": 2, "benchmark": 6, "pieces": 6}
+    for _, stage in corpus_pipeline.STAGES:
+        out = stage(spark, some, str(tmp_path))
+        assert out.count() == want[stage.__name__], stage
+        assert stage is corpus_pipeline.pieces or out.columns == some.columns
+        assert stage(spark, some.limit(0), str(tmp_path)).count() == 0

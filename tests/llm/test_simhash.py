@@ -166,3 +166,9 @@ def test_compared_parts_give_links_that_span(spark):
     sets = [np.arange(100) + k for k in range(12)] + [np.arange(100) + 1000]
     g = pd.DataFrame({"side": [0] * 7 + [1] * 6, "s": range(13), "r": range(13), "h": sets})
     assert len(S._compare(0.8)(g)) == 11 and len(S._compare(0.8)(g.assign(r=0))) == 0
+
+
+def test_groups_of_repeated_rows(spark):
+    rows = [(3, "a b c d"), (3, "a b c d"), (9, "A b  c d"), (None, "a b c d"), (4, None), (5, "")]
+    got = sorted(str((r.doc_id, r.component_id)) for r in S.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == sorted(["(3, 3)", "(3, 3)", "(9, 3)", "(None, 3)", "(4, 4)", "(5, 4)"])
