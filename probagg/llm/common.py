@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+import functools
+from collections.abc import Iterator
 from urllib.parse import urlparse
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -48,3 +52,69 @@ class BoundedTable(dict):
         if len(self) < self.limit:
             self[key] = value
         return value
+
+
+# ---------------------------------------------------------------- texts in shards, packed
+
+
+@functools.cache
+def _zstd():
+    import zstandard
+
+    return zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor()
+
+
+def packed(kinds: list[np.ndarray]) -> bytes:
+    head = np.array([len(kinds), *(a.nbytes for a in kinds)], "<i8").tobytes()
+    return _zstd()[0].compress(head + b"".join([a.tobytes() for a in kinds]))
+
+
+def unpacked(data: bytes, kinds: list[str]) -> list[np.ndarray]:
+    raw = _zstd()[1].decompress(data)
+    head = np.frombuffer(raw, "<i8", 1 + len(kinds))
+    out, at = [], 8 * len(head)
+    for kind, n in zip(kinds, head[1:], strict=True):
+        out.append(np.frombuffer(raw, kind, int(n) // np.dtype(kind).itemsize, at))
+        at += int(n)
+    return out
+
+
+def text_runs(batches: Iterator[pd.DataFrame], most: int = 4 << 20) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
+    """Runs of (shards, doc_ids, texts) of about `most` bytes."""
+    shards, ids, texts, held = [], [], [], 0
+    for b in batches:
+        for s, d, t in zip(b["shard"], b["doc_id"], b["text"], strict=True):
+            t = t.encode("utf-8", "surrogatepass")
+            shards.append(s)
+            ids.append(d)
+            texts.append(t)
+            held += len(t)
+            if held >= most:
+                yield shards, ids, texts
+                shards, ids, texts, held = [], [], [], 0
+    if ids:
+        yield shards, ids, texts
+
+
+def pack_texts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Documents of a task by shard, compressed."""
+    for shards, ids, texts in text_runs(batches, 32 << 20):
+        by: dict[int, list[int]] = {}
+        for i, s in enumerate(shards):
+            by.setdefault(s, []).append(i)
+        out = []
+        for s, rows in by.items():
+            joined = np.frombuffer(b"".join([texts[i] for i in rows]), np.uint8)
+            out.append((s, packed([np.array([ids[i] for i in rows], "<i8"), np.array([len(texts[i]) for i in rows], "<i8"), joined])))
+        yield pd.DataFrame(out, columns=["shard", "texts"]).astype({"shard": "int32"})
+
+
+def shard_texts(group: pd.DataFrame) -> tuple[np.ndarray, list[bytes]]:
+    """The ids and texts of a shard, as pack_texts packed them."""
+    ids, texts = [], []
+    for x in group["texts"]:
+        i, sizes, data = unpacked(x, ["<i8", "<i8", "u1"])
+        ids.append(i)
+        raw, ends = data.tobytes(), np.cumsum(sizes)
+        texts += [raw[e - n : e] for e, n in zip(ends.tolist(), sizes.tolist(), strict=True)]
+    return np.concatenate(ids), texts

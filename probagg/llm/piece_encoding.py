@@ -2,13 +2,14 @@
 
 No piece of the model has a white-space marker after another character, so a marked text falls into chunks (markers,
 then other characters) that are segmented apart. So
- 1. the distinct chunks of all texts are found by a DataFrame aggregate, which adds up before it moves rows;
- 2. each of them is segmented once, by the library, and the table of chunks and ids is written to the shared folder;
- 3. texts are dealt out in shards of some megabytes; a shard's distinct chunks are joined with the table, and its texts
-    with the result, where ids are joined back by position.
-What moves are texts once (compressed), and each shard's distinct chunks. A chunk of nearly all texts has a row a shard,
-whatever its number of occurrences. That chunks are apart is decided from the model's vocabulary, not assumed: with a
-piece that crosses a marker, whole texts go to the library in one pass.
+ 1. texts are dealt out in shards of some megabytes, packed;
+ 2. a shard sends its distinct chunks, sorted and packed, to buckets by a hash of the chunk;
+ 3. a bucket has each of its distinct chunks segmented once by the library: these are the table's rows; it sends each
+    shard the ids of that shard's chunks, in their order;
+ 4. a shard cuts its texts again and joins ids back by position.
+What moves are texts twice, and each shard's distinct chunks and their ids, all compressed. A chunk of nearly all texts
+is one entry a shard, whatever its number of occurrences. That chunks are apart is decided from the model's vocabulary,
+not assumed: with a piece that crosses a marker, whole texts go to the library in one pass.
 
 Nulls: a null or empty text has no ids; rows with a null doc_id are encoded like any other. Repeated rows come back as
 often as they came. Texts of any length are taken whole, and a long text without blanks is one chunk. Columns other
@@ -19,6 +20,7 @@ from __future__ import annotations
 
 import functools
 import hashlib
+import math
 import re
 from collections.abc import Iterator
 
@@ -27,11 +29,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import materialise, parts_for, text_or_empty, total_bytes
+from probagg.llm.common import pack_texts, packed, parts_for, shard_texts, text_or_empty, total_bytes, unpacked
 
 MARK = "▁"
-#: Bytes of text that a shard is made for.
-SHARD_BYTES = 8 << 20
+#: Bytes of text that a shard is made for: the square root of the input times 100, within these bounds.
+SHARD_BYTES, MOST_BYTES = 16 << 20, 128 << 20
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -46,6 +48,7 @@ class Pieces:
         self.separable = not any(re.search(f"[^{MARK}]{MARK}", self.lib.id_to_piece(i)) for i in range(size)) and self._plain()
         self.mark = np.array([self.lib.piece_to_id(MARK)], "<i4").tobytes()
         self.names = [str(i) for i in range(size)]
+        self.kind = "<u2" if size <= 1 << 16 else "<u4"
         self.chunks = re.compile(f"{MARK}+[^{MARK}]*").findall
 
     def _plain(self) -> bool:
@@ -84,18 +87,54 @@ def _frame(rows: list[tuple], doc_ids, with_ids: bool) -> pd.DataFrame:
     return out
 
 
-def chunk_table(docs: DataFrame, model: str) -> DataFrame:
-    """chunk (without its first marker), ids binary: each distinct chunk of all texts once. docs: text."""
-    marked = F.concat(F.lit(MARK), F.translate("text", " ", MARK))
-    chunks = docs.filter("text <> ''").select(F.explode(F.array_distinct(F.regexp_extract_all(marked, F.lit(f"{MARK}+[^{MARK}]*"), F.lit(0)))).alias("c"))
-    distinct = chunks.distinct().select(F.substring("c", 2, 1 << 30).alias("chunk"))
+def _by_bucket(texts: list[bytes], own: Pieces, buckets: int) -> list[tuple[int, list[bytes]]]:
+    """The distinct chunks of a shard's texts, sorted, by bucket."""
+    import xxhash
 
-    def segment(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = pieces(model)
-        for b in batches:
-            yield pd.DataFrame({"chunk": b["chunk"], "ids": [own.chunk(c) for c in b["chunk"]]})
+    found: set[str] = set()
+    for t in texts:
+        found.update(own.cut(t.decode("utf-8", "surrogatepass")))
+    out: dict[int, list[bytes]] = {}
+    for c in found:
+        c = c.encode("utf-8", "surrogatepass")
+        out.setdefault(xxhash.xxh64_intdigest(c) % buckets, []).append(c)
+    return [(b, sorted(out[b])) for b in sorted(out)]
+
+
+def _slices(data: bytes, sizes: np.ndarray) -> list[bytes]:
+    ends = np.cumsum(sizes).tolist()
+    return [data[e - n : e] for e, n in zip(ends, sizes.tolist(), strict=True)]
+
+
+def _chunks(model: str, buckets: int):
+    """2: for each bucket a shard's distinct chunks."""
+
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        texts = [t[1:] for t in shard_texts(group)[1]]
+        shard, by = group["shard"].iloc[0], _by_bucket(texts, pieces(model), buckets)
+        out = [(b, shard, packed([np.array([len(c) for c in cs], "<u4"), np.frombuffer(b"".join(cs), np.uint8)])) for b, cs in by]
+        return pd.DataFrame(out, columns=["bucket", "shard", "chunks"]).astype({"bucket": "int32", "shard": "int32"})
 
-    return materialise(distinct.mapInPandas(segment, "chunk string, ids binary"))
+    return run
+
+
+def segment(model: str):
+    """3: a bucket's table, each distinct chunk segmented once; for each shard the ids of its chunks."""
+
+    def run(group: pd.DataFrame) -> pd.DataFrame:
+        own, table, out = pieces(model), {}, []
+        for shard, data in zip(group["shard"], group["chunks"], strict=True):
+            sizes, joined = unpacked(data, ["<u4", "u1"])
+            mine = _slices(joined.tobytes(), sizes)
+            for c in mine:
+                if c not in table:
+                    table[c] = own.chunk(c.decode("utf-8", "surrogatepass"))
+            ids = [table[c] for c in mine]
+            flat = np.frombuffer(b"".join(ids), "<i4").astype(own.kind)
+            out.append((shard, group["bucket"].iloc[0], packed([np.array([len(x) // 4 for x in ids], "<u4"), flat])))
+        return pd.DataFrame(out, columns=["shard", "bucket", "ids"]).astype({"bucket": "int32", "shard": "int32"})
+
+    return run
 
 
 def encode_pieces(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
@@ -112,30 +151,29 @@ def encode_pieces(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
                     yield _frame([own.row(own.lib.encode(t) if t else [], ids) for t in c["text"]], c["doc_id"].to_numpy(), ids)
 
         return rows.mapInPandas(whole, schema)
-    table = chunk_table(rows.select("text"), model)
-    shards = parts_for(total_bytes(rows), SHARD_BYTES)
-    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("int"))
-
-    def words(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        """shard, chunk: the distinct chunks of each shard's texts in a task."""
-        own, held, n = pieces(model), {}, 0
-        frame = lambda: pd.DataFrame([(s, c) for s, cs in held.items() for c in cs], columns=["shard", "chunk"]).astype({"shard": "int32"})
-        for b in batches:
-            for s, t in zip(b["shard"], b["text"], strict=True):
-                held.setdefault(s, set()).update(own.cut(t))
-                n += len(t)
-            if n > 4 * SHARD_BYTES:  # a bound on what is held; shards merge theirs below
-                yield frame()
-                held, n = {}, 0
-        yield frame()
+    n_bytes = total_bytes(rows)
+    shards = buckets = parts_for(n_bytes, min(max(SHARD_BYTES, 100 * math.isqrt(n_bytes)), MOST_BYTES))
+    # a letter before each text says whether it has a doc_id
+    numbered = rows.select(
+        F.coalesce("doc_id", F.lit(0)).alias("doc_id"), F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("int").alias("shard"),
+        F.concat(F.when(F.col("doc_id").isNull(), "-").otherwise("+"), "text").alias("text"),
+    )
 
     def encode(texts: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
-        own, ids_of = pieces(model), dict(zip(found["chunk"], found["ids"], strict=True))
-        out = [own.row(np.frombuffer(b"".join(map(ids_of.__getitem__, own.cut(t))), "<i4").tolist(), ids) for t in texts["text"]]
-        return _frame(out, texts["doc_id"].to_numpy(), ids)
-
-    met = dealt.select("shard", "text").mapInPandas(words, "shard int, chunk string").distinct()
-    found = met.join(table, "chunk").select("shard", "chunk", "ids")
+        own = pieces(model)
+        doc_ids, marked = shard_texts(texts)
+        bodies = [t[1:] for t in marked]
+        of = {b: unpacked(data, ["<u4", own.kind]) for b, data in zip(found["bucket"], found["ids"], strict=True)}
+        table: dict[str, bytes] = {}
+        for b, cs in _by_bucket(bodies, own, buckets):
+            counts, ids_ = of[b]
+            table.update(zip((c.decode("utf-8", "surrogatepass") for c in cs), _slices(ids_.astype("<i4").tobytes(), counts.astype(np.int64) * 4), strict=True))
+        out = [own.row(np.frombuffer(b"".join(map(table.__getitem__, own.cut(t.decode("utf-8", "surrogatepass")))), "<i4").tolist(), ids) for t in bodies]
+        return _frame(out, pd.array([d if t[:1] == b"+" else None for d, t in zip(doc_ids.tolist(), marked, strict=True)], dtype="Int64"), ids)
+
+    dealt = numbered.mapInPandas(pack_texts, "shard int, texts binary")
+    sent = dealt.groupBy("shard").applyInPandas(_chunks(model, buckets), "bucket int, shard int, chunks binary")
+    found = sent.groupBy("bucket").applyInPandas(segment(model), "shard int, bucket int, ids binary")
     return dealt.groupBy("shard").cogroup(found.groupBy("shard")).applyInPandas(encode, schema)
 
 

@@ -26,7 +26,6 @@ shorter than `least` bytes are kept whole. Extra columns are ignored. An empty t
 
 from __future__ import annotations
 
-import functools
 import hashlib
 import math
 from collections.abc import Iterator
@@ -36,7 +35,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import materialise, parts_for, text_or_empty, total_bytes
+from probagg.llm.common import materialise, pack_texts, packed, parts_for, shard_texts, text_or_empty, text_runs, total_bytes, unpacked
 
 LEAST, GRAM = 50, 16
 #: Bytes of text a bucket and a shard are made for, and the most that these grow to.
@@ -230,28 +229,6 @@ def string_hashes(data: np.ndarray, least: int, block: int = Windows.BLOCK) -> n
     return out
 
 
-@functools.cache
-def _zstd():
-    import zstandard
-
-    return zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor()
-
-
-def _packed(kinds: list[np.ndarray]) -> bytes:
-    head = np.array([len(kinds), *(a.nbytes for a in kinds)], "<i8").tobytes()
-    return _zstd()[0].compress(head + b"".join([a.tobytes() for a in kinds]))
-
-
-def _unpacked(data: bytes, kinds: list[str]) -> list[np.ndarray]:
-    raw = _zstd()[1].decompress(data)
-    head = np.frombuffer(raw, "<i8", 1 + len(kinds))
-    out, at = [], 8 * len(head)
-    for kind, n in zip(kinds, head[1:], strict=True):
-        out.append(np.frombuffer(raw, kind, int(n) // np.dtype(kind).itemsize, at))
-        at += int(n)
-    return out
-
-
 def _cut(keys: np.ndarray) -> Iterator[tuple[int, int, int]]:
     """(key, from, to) of the runs of sorted keys."""
     if len(keys):
@@ -260,23 +237,6 @@ def _cut(keys: np.ndarray) -> Iterator[tuple[int, int, int]]:
             yield int(keys[a]), int(a), int(b)
 
 
-def _text_runs(batches: Iterator[pd.DataFrame], most: int = 4 << 20) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
-    """Runs of (shards, doc_ids, texts) of about `most` bytes."""
-    shards, ids, texts, held = [], [], [], 0
-    for b in batches:
-        for s, d, t in zip(b["shard"], b["doc_id"], b["text"], strict=True):
-            t = t.encode("utf-8", "surrogatepass")
-            shards.append(s)
-            ids.append(d)
-            texts.append(t)
-            held += len(t)
-            if held >= most:
-                yield shards, ids, texts
-                shards, ids, texts, held = [], [], [], 0
-    if ids:
-        yield shards, ids, texts
-
-
 # ---------------------------------------------------------------- stages
 
 
@@ -290,7 +250,7 @@ def _hashes(least: int, buckets: int):
     """1a: window keys by bucket, in runs by shard; each once a shard and run, with whether two documents have it."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for shards, ids, texts in _text_runs(batches):
+        for shards, ids, texts in text_runs(batches):
             by = sorted(range(len(ids)), key=lambda i: (shards[i], ids[i]))
             w = Windows([texts[i] for i in by], least)
             if not len(w.start):
@@ -303,7 +263,7 @@ def _hashes(least: int, buckets: int):
             first = np.flatnonzero(np.concatenate([[True], (c[1:] != c[:-1]) | (s[1:] != s[:-1])]))
             last = np.append(first[1:], len(c)) - 1
             several, c, s = d[first] != d[last], c[first], s[first]
-            found = [(bucket, _packed([c[i:j].astype("<u4"), s[i:j], several[i:j]])) for bucket, i, j in _cut(c >> np.uint64(32))]
+            found = [(bucket, packed([c[i:j].astype("<u4"), s[i:j], several[i:j]])) for bucket, i, j in _cut(c >> np.uint64(32))]
             yield pd.DataFrame(found, columns=["bucket", "data"])
 
     return run
@@ -311,7 +271,7 @@ def _hashes(least: int, buckets: int):
 
 def _repeated(group: pd.DataFrame) -> pd.DataFrame:
     """1b: the keys that two documents have, for each shard that has them."""
-    parts = [_unpacked(x, ["<u4", "<i4", "?"]) for x in group["data"]]
+    parts = [unpacked(x, ["<u4", "<i4", "?"]) for x in group["data"]]
     c, s, m = (np.concatenate(x) for x in zip(*parts, strict=True))
     order = np.argsort(c, kind="stable")
     c, s, m = c[order], s[order], m[order]
@@ -323,33 +283,10 @@ def _repeated(group: pd.DataFrame) -> pd.DataFrame:
     order = np.lexsort((c, s))
     c, s = c[order], s[order]
     bucket = np.array([group["bucket"].iloc[0]], "<u8")
-    out = [(shard, _packed([bucket, np.unique(c[i:j])])) for shard, i, j in _cut(s)]
+    out = [(shard, packed([bucket, np.unique(c[i:j])])) for shard, i, j in _cut(s)]
     return pd.DataFrame(out, columns=["shard", "data"]).astype({"shard": "int32"})
 
 
-def _pack_texts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Documents of a task by shard, compressed."""
-    for shards, ids, texts in _text_runs(batches, 32 << 20):
-        by: dict[int, list[int]] = {}
-        for i, s in enumerate(shards):
-            by.setdefault(s, []).append(i)
-        out = []
-        for s, rows in by.items():
-            joined = np.frombuffer(b"".join([texts[i] for i in rows]), np.uint8)
-            out.append((s, _packed([np.array([ids[i] for i in rows], "<i8"), np.array([len(texts[i]) for i in rows], "<i8"), joined])))
-        yield pd.DataFrame(out, columns=["shard", "texts"]).astype({"shard": "int32"})
-
-
-def _shard(group: pd.DataFrame) -> tuple[np.ndarray, list[bytes]]:
-    ids, texts = [], []
-    for x in group["texts"]:
-        i, sizes, data = _unpacked(x, ["<i8", "<i8", "u1"])
-        ids.append(i)
-        raw, ends = data.tobytes(), np.cumsum(sizes)
-        texts += [raw[e - n : e] for e, n in zip(ends.tolist(), sizes.tolist(), strict=True)]
-    return np.concatenate(ids), texts
-
-
 def _candidates(least: int, buckets: int):
     """2: a shard's different windows whose key two documents have, by bucket, with the least and largest doc_id."""
 
@@ -357,9 +294,9 @@ def _candidates(least: int, buckets: int):
         empty = pd.DataFrame({"bucket": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
         if not len(docs) or not len(marks):
             return empty
-        ids, texts = _shard(docs)
+        ids, texts = shard_texts(docs)
         w = Windows(texts, least)
-        parts = [_unpacked(x, ["<u8", "<u4"]) for x in marks["data"]]
+        parts = [unpacked(x, ["<u8", "<u4"]) for x in marks["data"]]
         wanted = np.sort(np.concatenate([bucket[0] << np.uint64(32) | c.astype(np.uint64) for bucket, c in parts]))
         code = _codes(w.key, buckets)
         pick = np.flatnonzero(wanted[np.minimum(np.searchsorted(wanted, code), len(wanted) - 1)] == code)
@@ -375,7 +312,7 @@ def _candidates(least: int, buckets: int):
         data = rows[np.arange(rows.shape[1]) < size[:, None]]
         cut = np.concatenate([[0], np.cumsum(size, dtype=np.int64)])
         shard = np.array([docs["shard"].iloc[0]], "<i4")
-        out = [(b, _packed([own[i:j], size[i:j], low[i:j], high[i:j], np.repeat(shard, j - i), data[cut[i] : cut[j]]])) for b, i, j in _cut(bucket[at])]
+        out = [(b, packed([own[i:j], size[i:j], low[i:j], high[i:j], np.repeat(shard, j - i), data[cut[i] : cut[j]]])) for b, i, j in _cut(bucket[at])]
         return pd.DataFrame(out, columns=["bucket", "data"]).astype({"bucket": "int32"})
 
     return run
@@ -393,7 +330,7 @@ def _covers(least: int):
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         none = pd.DataFrame({"shard": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
-        parts = [_unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "u1"]) for x in group["data"]]
+        parts = [unpacked(x, ["<u8", "<i4", "<i8", "<i8", "<i4", "u1"]) for x in group["data"]]
         own, size, low, high, shard, data = (np.concatenate(x) for x in zip(*parts, strict=True))
         start = np.cumsum(size, dtype=np.int64) - size
         # one entry for each different window
@@ -460,7 +397,7 @@ def _covers(least: int):
         by = np.lexsort((off, own[entry], shard[entry]))
         entry, off, length, doc = entry[by], off[by], length[by], doc[by]
         own = own[entry]
-        out = [(s, _packed([own[i:j], off[i:j], length[i:j], doc[i:j]])) for s, i, j in _cut(shard[entry])]
+        out = [(s, packed([own[i:j], off[i:j], length[i:j], doc[i:j]])) for s, i, j in _cut(shard[entry])]
         return pd.DataFrame(out, columns=["shard", "data"]).astype({"shard": "int32"})
 
     return run
@@ -473,12 +410,12 @@ def _remove(least: int, texts_too: bool):
     def run(docs: pd.DataFrame, covers: pd.DataFrame) -> pd.DataFrame:
         if not len(docs):
             return pd.DataFrame({c: [] for c in columns})
-        ids, texts = _shard(docs)
+        ids, texts = shard_texts(docs)
         sizes = np.array([len(t) for t in texts], np.int64)
         marks = np.zeros(int(sizes.sum()) + 1, np.int64)
         w = Windows(texts, least)
         if len(covers) and len(w.start):
-            own, off, length, doc = (np.concatenate(x) for x in zip(*(_unpacked(x, ["<u8", "<i4", "<i4", "<i8"]) for x in covers["data"]), strict=True))
+            own, off, length, doc = (np.concatenate(x) for x in zip(*(unpacked(x, ["<u8", "<i4", "<i4", "<i8"]) for x in covers["data"]), strict=True))
             order = np.argsort(own, kind="stable")
             own, off, length, doc = own[order], off[order], length[order], doc[order]
             mine = w.own
@@ -526,11 +463,11 @@ def dedup_suffixes(docs: DataFrame, text: str = "text", least: int = LEAST, text
     )
     hashes = rows.mapInPandas(_hashes(least, buckets), "bucket int, data binary")
     marks = materialise(hashes.groupBy("bucket").applyInPandas(_repeated, "shard int, data binary"))
-    packed = rows.mapInPandas(_pack_texts, "shard int, texts binary")
-    windows = packed.groupBy("shard").cogroup(marks.groupBy("shard")).applyInPandas(_candidates(least, buckets), "bucket int, data binary")
+    dealt = rows.mapInPandas(pack_texts, "shard int, texts binary")
+    windows = dealt.groupBy("shard").cogroup(marks.groupBy("shard")).applyInPandas(_candidates(least, buckets), "bucket int, data binary")
     covers = materialise(windows.groupBy("bucket").applyInPandas(_covers(least), "shard int, data binary"))
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * texts_too
-    out = packed.groupBy("shard").cogroup(covers.groupBy("shard")).applyInPandas(_remove(least, texts_too), schema)
+    out = dealt.groupBy("shard").cogroup(covers.groupBy("shard")).applyInPandas(_remove(least, texts_too), schema)
     return out.withColumn("doc_id", F.when(F.col("doc_id") != LOWEST, F.col("doc_id")))
 
 

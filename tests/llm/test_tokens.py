@@ -71,6 +71,7 @@ def test_token_files(spark):
 def test_piece_table(spark, monkeypatch, small):
     if small:
         monkeypatch.setattr(piece_encoding, "SHARD_BYTES", 500)
+        monkeypatch.setattr(piece_encoding, "MOST_BYTES", 500)
     path = tokenizers.path("piece_bpe_32k.model")
     lib = piece_encoding.pieces(path).lib
     rows = [(i, t, "x") for i, t in enumerate(texts(30))] + [(99, None, "x"), (None, "no id", "y"), (5, "twice", "a"), (5, "twice", "a"), (5, "twice", "b"), (77, "long" * 50_000, "z")]
@@ -84,7 +85,22 @@ def test_piece_table(spark, monkeypatch, small):
     got = [(r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256, tuple(r.piece_ids)) for r in piece_encoding.encode_pieces(df, path).collect()]
     assert sorted(got, key=key) == sorted(want, key=key)
     assert piece_encoding.encode_pieces(df.limit(0), path).count() == 0
-    chunks = [r.chunk for r in piece_encoding.chunk_table(df.select(piece_encoding.text_or_empty().alias("text")), path).collect()]
-    assert len(chunks) == len(set(chunks))  # each distinct chunk is segmented once
     monkeypatch.setattr(piece_encoding.pieces(path), "separable", False)
     assert sorted(((r.doc_id, r.ids_sha256) for r in piece_encoding.encode_pieces(df, path).collect()), key=str) == sorted(((r[0], r[2]) for r in want), key=str)
+
+
+def test_each_distinct_chunk_is_segmented_once(monkeypatch):
+    import pandas as pd
+
+    path = tokenizers.path("piece_bpe_32k.model")
+    own, met = piece_encoding.pieces(path), []
+    monkeypatch.setattr(own, "chunk", lambda c, f=own.chunk: (met.append(c), f(c))[1])
+    shards = [[b"a b a  c", b"b a"], [b"a a d", b""]]
+    sent = []
+    for i, texts in enumerate(shards):
+        frame = pd.DataFrame({"shard": [i] * len(texts), "doc_id": range(len(texts)), "text": ["+" + t.decode() for t in texts]})
+        for part in piece_encoding.pack_texts(iter([frame])):
+            sent.append(piece_encoding._chunks(path, 3)(part))
+    for _, group in pd.concat(sent).groupby("bucket"):
+        piece_encoding.segment(path)(group)
+    assert sorted(met) == sorted(["a", "b", f"{piece_encoding.MARK}c", "d"])
