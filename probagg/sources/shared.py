@@ -8,6 +8,9 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Folders that this driver has handed out.
+_MADE: list[str] = []
+
 
 def shared_dir(spark: SparkSession) -> str:
     """A new folder's URI below the one that spark.checkpoint.dir names; only on a local master may that be unset."""
@@ -18,7 +21,18 @@ def shared_dir(spark: SparkSession) -> str:
         base = f"file://{tempfile.gettempdir()}/probagg-checkpoints"
     if "://" not in base and not base.startswith("file:"):
         base = f"file://{os.path.abspath(base)}"
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+    _MADE.append(f"{base.rstrip('/')}/{uuid.uuid4().hex}")
+    return _MADE[-1]
+
+
+def clear(spark: SparkSession) -> int:
+    """Deletes all that was written to the shared folder so far, and says how many folders. Results that are not yet
+    computed or written may still read them, so this is the caller's to time."""
+    n = 0
+    while _MADE:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        n += bool(path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True))
+    return n
 
 
 def materialise(df: DataFrame, uri: str | None = None) -> DataFrame:

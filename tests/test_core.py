@@ -187,3 +187,15 @@ def test_all_embeddings_are_queries(spark, tmp_path):
     for block in (500, 5000):
         got = workloads.cosine_linkage(spark, str(tmp_path), block=block).df.toPandas()
         assert sorted(got["item"]) == sorted(i) and abs(got["p"].sum() - np.minimum(1, c[i, j]).sum()) < 1e-6
+
+
+def test_written_tables_are_cleared(spark, monkeypatch):
+    import os
+
+    from probagg.sources import shared
+
+    monkeypatch.setattr(shared, "_MADE", [])
+    held = shared.materialise(spark.range(10))
+    (path,) = (x.removeprefix("file://") for x in shared._MADE)
+    assert held.count() == 10 and os.path.isdir(path)
+    assert shared.clear(spark) == 1 and not os.path.exists(path) and shared.clear(spark) == 0
