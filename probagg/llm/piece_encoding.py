@@ -73,7 +73,7 @@ class Pieces:
     def row(self, ids: list[int], with_ids: bool) -> tuple:
         joined = ",".join(map(self.names.__getitem__, ids))
         out = (len(ids), hashlib.sha256(joined.encode()).hexdigest(), hashlib.sha256(self.lib.decode(ids).encode() if ids else b"").hexdigest())
-        return (*out, ids) if with_ids else out
+        return (*out, np.array(ids, np.int32)) if with_ids else out
 
 
 @functools.cache
@@ -152,7 +152,8 @@ def encode_pieces(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
 
         return rows.mapInPandas(whole, schema)
     n_bytes = total_bytes(rows)
-    shards = buckets = parts_for(n_bytes, min(max(SHARD_BYTES, 100 * math.isqrt(n_bytes)), MOST_BYTES))
+    each = min(max(SHARD_BYTES, 100 * math.isqrt(n_bytes)), MOST_BYTES)
+    shards = buckets = parts_for(n_bytes, each // 3 if ids else each)  # a shard's ids are a frame in memory, too
     # a letter before each text says whether it has a doc_id
     numbered = rows.select(
         F.coalesce("doc_id", F.lit(0)).alias("doc_id"), F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)).cast("int").alias("shard"),
