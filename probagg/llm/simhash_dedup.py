@@ -189,8 +189,8 @@ def near_groups(docs: DataFrame, words: int = 3, radius: int = 2, limit: int = L
 FREQUENT, OFTEN, PART = 50_000, 3, 16
 #: Cells of a histogram of a set's hashes.
 CELLS = 256
-#: Members of a large bucket that one task pairs with the others.
-BLOCK = 256
+#: Members of a bucket whose pairs are listed one by one; of a larger bucket's part, the most members and hashes of their sets.
+FEW, MEMBERS, HASHES = 64, 2048, 1 << 19
 SIMILARITY = 0.8
 
 
@@ -254,48 +254,83 @@ def set_name(h: np.ndarray) -> int:
 
 
 def _buckets(sig: DataFrame) -> DataFrame:
-    """l: the different sets of texts with a key in common, two members (n, s) at least, by n."""
+    """key, part, parts, least, l: the different sets of texts with a key in common, two members (n, s) at least, by n.
+
+    A bucket of many members is in several parts, by a hash of the member; `least` is the bucket's least member. Buckets
+    in one part that hold the same sets are one.
+    """
     met = sig.select(F.explode("keys").alias("key"), "n", "s")
-    shared = met.groupBy("key").agg(F.min("s").alias("lo"), F.max("s").alias("hi")).filter("lo < hi").select("key")
-    lists = met.join(shared, "key").groupBy("key").agg(F.array_sort(F.collect_set(F.struct("n", "s"))).alias("l"))
-    return materialise(lists.select("l").distinct())
+    shared = met.groupBy("key").agg(F.min("s").alias("lo"), F.max("s").alias("hi"), F.min(F.struct("n", "s")).alias("least"), F.count(F.lit(1)).alias("m"), F.sum("n").alias("hashes"))
+    parts = F.ceil(F.greatest(F.col("m") / MEMBERS, F.col("hashes") / HASHES)).cast("int").alias("parts")
+    rows = met.join(shared.filter("lo < hi").select("key", "least", parts), "key")
+    lists = rows.groupBy("key", F.pmod(F.xxhash64("s"), F.col("parts")).cast("int").alias("part")).agg(F.first("parts").alias("parts"), F.first("least").alias("least"), F.array_sort(F.collect_set(F.struct("n", "s"))).alias("l"))
+    one, several = lists.filter("parts = 1"), lists.filter("parts > 1")
+    return materialise(one.groupBy("l").agg(F.min("key").alias("key"), F.first("part").alias("part"), F.first("parts").alias("parts"), F.first("least").alias("least")).unionByName(several))
 
 
 def _first_pairs(buckets: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) of each bucket: neighbours by size, and the least one with every other; as many as members."""
-    rest = F.slice("l", F.lit(2), F.size("l") - 1)
-    star = F.transform(rest, lambda x: F.struct(F.get("l", 0).alias("x"), x.alias("y")))
-    chain = F.transform(rest, lambda x, i: F.struct(F.get("l", i).alias("x"), x.alias("y")))
-    both = buckets.select(F.explode(F.concat(star, chain)).alias("p")).filter(F.col("p.x.n") >= similarity * F.col("p.y.n") - 1e-6)
+    """(a, b) of each bucket: neighbours by size within a part, and the least one with every other; as many as members."""
+    star = F.transform("l", lambda x: F.struct(F.col("least").alias("x"), x.alias("y")))
+    chain = F.transform(F.slice("l", F.lit(2), F.size("l")), lambda x, i: F.struct(F.get("l", i).alias("x"), x.alias("y")))
+    both = buckets.select(F.explode(F.concat(star, chain)).alias("p")).filter((F.col("p.x.s") != F.col("p.y.s")) & (F.col("p.x.n") >= similarity * F.col("p.y.n") - 1e-6))
     return both.select(F.least("p.x.s", "p.y.s").alias("a"), F.greatest("p.x.s", "p.y.s").alias("b")).distinct()
 
 
-def _other_pairs(buckets: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
-    """(a, b): all pairs of a bucket that are not yet in one component; a large bucket's are made by several tasks."""
-    many = buckets.filter(F.size("l") > 3).select(F.monotonically_increasing_id().alias("bucket"), "l")
-    many = materialise(many)
-    named = many.select("bucket", F.explode("l").alias("x")).select("bucket", "x.n", "x.s")
-    named = named.join(roots, F.col("s") == F.col("node"), "left").select("bucket", "n", "s", F.coalesce("root", "s").alias("r"))
-    split = named.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi")).filter("lo < hi").select("bucket")
-    lists = named.join(split, "bucket").groupBy("bucket").agg(F.array_sort(F.collect_list(F.struct("n", "s", "r"))).alias("l")).select("l").distinct()
-    blocks = lists.select(F.explode(F.sequence(F.lit(0), F.size("l") - 1, F.lit(BLOCK))).alias("at"), F.col("l")).select(
-        "at", F.transform("l", lambda x: x["n"]).alias("n"), F.transform("l", lambda x: x["s"]).alias("s"), F.transform("l", lambda x: x["r"]).alias("r")
-    )
+def _unlinked(buckets: DataFrame, roots: DataFrame) -> DataFrame:
+    """key, part, parts, m, l (n, s, r): the buckets whose m members are not in one component yet; r is a member's component."""
+    named = buckets.select("key", "part", "parts", F.explode("l").alias("x")).select("key", "part", "parts", "x.n", "x.s")
+    named = named.join(roots, F.col("s") == F.col("node"), "left").select("key", "part", "parts", "n", "s", F.coalesce("root", "s").alias("r"))
+    split = named.groupBy("key").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.count(F.lit(1)).alias("m")).filter("lo < hi").select("key", "m")
+    lists = named.join(split, "key").groupBy("key", "part").agg(F.first("parts").alias("parts"), F.first("m").alias("m"), F.array_sort(F.collect_list(F.struct("n", "s", "r"))).alias("l"))
+    return materialise(lists)
+
+
+def _few_pairs(lists: DataFrame, similarity: float) -> DataFrame:
+    """(a, b): of buckets of FEW members at most, all pairs that are not in one component."""
+    rest = lambda i: F.slice("l", i + 2, F.size("l"))
+    fits = lambda x, y: (x["r"] != y["r"]) & (x["n"] >= similarity * y["n"] - 1e-6)
+    pairs = F.flatten(F.transform("l", lambda x, i: F.transform(F.filter(rest(i), lambda y: fits(x, y)), lambda y: F.struct(F.least(x["s"], y["s"]).alias("a"), F.greatest(x["s"], y["s"]).alias("b")))))
+    return lists.select(F.explode(pairs).alias("p")).select("p.a", "p.b").distinct()
+
+
+def _compare(similarity: float):
+    """Of two parts of a bucket (or one with itself) with whole sets: links that connect whatever all links connect."""
+
+    def run(g: pd.DataFrame) -> pd.DataFrame:
+        left = g[g["side"] == 0]
+        right = g[g["side"] == 1] if (g["side"] == 1).any() else left
+        _, tokens = np.unique(np.concatenate([*left["h"], *right["h"]]), return_inverse=True)
+        own_n, n = (x["h"].map(len).to_numpy() for x in (left, right))
+        own, other = tokens[: own_n.sum()], tokens[own_n.sum() :]
+        begin, at = np.cumsum(own_n) - own_n, np.cumsum(n) - n
+        own_s, s = left["s"].to_numpy(), right["s"].to_numpy()
+        own_r, r = left["r"].to_numpy(), right["r"].to_numpy().copy()
+        named: dict[int, int] = {}  # components that have become part of another
+
+        def name(x: int) -> int:
+            while x in named:
+                x = named[x]
+            return x
+
+        has = np.zeros(int(tokens.max()) + 1, np.uint8)
+        found = []
+        for i in range(len(left)):
+            mine = name(int(own_r[i]))
+            apart = r != mine
+            if not apart.any():
+                continue
+            here = own[begin[i] : begin[i] + own_n[i]]
+            has[here] = 1
+            both = np.add.reduceat(has[other], at, dtype=np.int64)
+            has[here] = 0
+            for j in np.flatnonzero(apart & (both >= similarity * (own_n[i] + n - both))):
+                if r[j] != mine:
+                    found.append((own_s[i], s[j]))
+                    named[int(r[j])] = mine
+                    r[r == r[j]] = mine
+        return pd.DataFrame(found, columns=["a", "b"]).astype("int64")
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            for at, n, s, r in zip(b["at"], b["n"], b["s"], b["r"], strict=True):
-                n, s, r = np.asarray(n), np.asarray(s, np.int64), np.asarray(r, np.int64)
-                found, size = [], 0
-                for i in range(at, min(at + BLOCK, len(n))):
-                    j = i + 1 + np.flatnonzero((n[i] >= similarity * n[i + 1 :] - 1e-6) & (r[i] != r[i + 1 :]))
-                    found.append((np.minimum(s[i], s[j]), np.maximum(s[i], s[j])))
-                    size += len(j)
-                    if size > 50_000 or i + 1 == min(at + BLOCK, len(n)):
-                        yield pd.DataFrame({"a": np.concatenate([x for x, _ in found]), "b": np.concatenate([y for _, y in found])})
-                        found, size = [], 0
-
-    return blocks.repartition(int(buckets.sparkSession.conf.get("spark.sql.shuffle.partitions")), "at", F.xxhash64("s")).mapInPandas(run, "a long, b long").distinct()
+    return run
 
 
 def _possible(similarity: float):
@@ -325,9 +360,11 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, te
     """docs without all but one document (the least doc_id) of each group of near copies; columns as they were.
 
     Two texts are linked if the Jaccard similarity of their whole shingle sets is `similarity` or more. Every such pair has a
-    key in common (see _signatures). Equal sets are one node. Of a bucket, neighbours by size and the least member with
-    the others are tried first, then every pair that these links do not connect: nothing is left out, and a bucket of
-    copies of one text costs as many trials as it has members.
+    key in common (see _signatures), so it meets in a bucket. Equal sets are one node. Of a bucket, neighbours by size and
+    the least member with the others are tried first, as many pairs as members. Buckets that these links leave in several
+    components are gone through whole: small ones pair by pair; of larger ones, parts of bounded size meet in tasks that
+    have the whole sets, skip what is in one component already, and give back one link for each two components that they
+    join. So no link between components is lost, and what moves does not grow with the pairs of a bucket.
     """
     content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
     low = F.lit(-(1 << 63))
@@ -338,20 +375,32 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, te
     texts = materialise(texts.join(buckets.select(F.explode("l").alias("x")).select("x.s").distinct(), "s").select("s", "x.*"))
     cells = lambda x: texts.select(F.col("s").alias(x), F.col("n").alias(f"n_{x}"), F.col("cells").alias(f"c_{x}"))
 
+    def sets(names: DataFrame) -> DataFrame:
+        """s and h, the whole sets of the given names."""
+        asked = names.distinct().join(texts.select("s", "d", "c"), "s")
+        return rows.join(asked, ["d", "c"]).dropDuplicates(["d", "c"]).select("s", "text").mapInPandas(_sets(words), "s long, h array<long>")
+
     def linked(pairs: DataFrame) -> DataFrame:
         near = pairs.join(cells("a"), "a").join(cells("b"), "b").filter(_possible(similarity)("n_a", "c_a", "n_b", "c_b"))
         near = materialise(near.select("a", "b"))
         # whole sets are made, stored and moved for these pairs only
-        asked = near.select(F.explode(F.array("a", "b")).alias("s")).distinct().join(texts.select("s", "d", "c"), "s")
-        sets = materialise(rows.join(asked, ["d", "c"]).dropDuplicates(["d", "c"]).select("s", "text").mapInPandas(_sets(words), "s long, h array<long>"))
-        of = lambda x: sets.select(F.col("s").alias(x), F.col("h").alias(f"h_{x}"))
+        whole = materialise(sets(near.select(F.explode(F.array("a", "b")).alias("s"))))
+        of = lambda x: whole.select(F.col("s").alias(x), F.col("h").alias(f"h_{x}"))
         both = F.size(F.array_intersect("h_a", "h_b"))
         alike = both >= similarity * (F.size("h_a") + F.size("h_b") - both)
         return near.join(of("a"), "a").join(of("b"), "b").filter(alike).select("a", "b")
 
     first = materialise(linked(_first_pairs(buckets, similarity)))
-    more = materialise(linked(_other_pairs(buckets, components(first), similarity)))
-    roots = components(first.unionByName(more))
+    lists = _unlinked(buckets, components(first))
+    few, many = lists.filter((F.col("m") <= FEW) & (F.col("parts") == 1)), lists.filter((F.col("m") > FEW) | (F.col("parts") > 1))
+    more = materialise(linked(_few_pairs(few, similarity)))
+    side = lambda x: many.select("key", F.col("part").alias(f"part_{x}"), F.col("l").alias(f"l_{x}"))
+    of = lambda x, number: F.transform(f"l_{x}", lambda m: F.struct(F.lit(number).alias("side"), m["s"].alias("s"), m["r"].alias("r")))
+    met = side("a").join(side("b"), "key").filter("part_a <= part_b")
+    met = met.select(F.monotonically_increasing_id().alias("pair"), F.concat(of("a", 0), F.filter(of("b", 1), lambda x: F.col("part_a") < F.col("part_b"))).alias("l"))
+    met = materialise(met.select("pair", F.explode("l").alias("x")).select("pair", "x.*"))
+    held = met.join(materialise(sets(met.select("s"))), "s").groupBy("pair").applyInPandas(_compare(similarity), "a long, b long")
+    roots = components(first.unionByName(more).unionByName(held))
     named = sig.select("d", "c", "s").join(roots, F.col("s") == F.col("node"), "left").select("d", "c", F.coalesce("root", "s").alias("root"))
     kept = named.groupBy("root").agg(F.min(F.struct("d", "c")).alias("k")).select(F.col("k.d").alias("_s_d"), F.col("k.c").alias("_s_c"))
     marked = docs.withColumn("_s_k", F.coalesce(F.col("doc_id").cast("long"), low)).withColumn("_s_h", content)
