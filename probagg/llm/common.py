@@ -84,7 +84,7 @@ def text_runs(batches: Iterator[pd.DataFrame], most: int = 4 << 20) -> Iterator[
     shards, ids, texts, held = [], [], [], 0
     for b in batches:
         for s, d, t in zip(b["shard"], b["doc_id"], b["text"], strict=True):
-            t = t.encode("utf-8", "surrogatepass")
+            t = t if isinstance(t, bytes) else t.encode("utf-8", "surrogatepass")
             shards.append(s)
             ids.append(d)
             texts.append(t)

@@ -20,7 +20,7 @@ so a passage in a third of all documents is one entry a shard; what follows or p
 so a common gram's windows are dealt out by their surroundings. Shards and buckets have 3 to 16 MB of text, growing with
 the square root of the input, since each shard has something for each bucket. Texts move compressed.
 
-Nulls: a null text is empty; a null doc_id is the smallest. Documents with equal doc_ids never cover each other. Texts
+Nulls: a null text is empty; a null doc_id is the smallest (and equal to the least long, for covering). Documents with equal doc_ids never cover each other. Texts
 shorter than `least` bytes are kept whole. Extra columns are ignored. An empty table gives an empty one.
 """
 
@@ -124,7 +124,8 @@ class Windows:
 
     A window is a run of neighbouring starts whose strings have one minimizer on the same side (see `_side`). Its key is a
     hash of the minimizer with the bytes next to it that every such string holds. Work goes on in blocks that stay in a
-    processor's cache; a run that a block's end cuts is two windows, which changes nothing but their number.
+    processor's cache; a run that a block's end cuts is two windows, so the documents' order must be the same whenever
+    windows are matched by their own hash (see `_ordered`).
     """
 
     BLOCK = 1 << 15
@@ -287,6 +288,13 @@ def _repeated(group: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["shard", "data"]).astype({"shard": "int32"})
 
 
+def _ordered(docs: pd.DataFrame) -> tuple[np.ndarray, list[bytes]]:
+    """A shard's ids and texts in an order of their own, whatever order they arrive in: blocks cut the same windows in both passes."""
+    ids, texts = shard_texts(docs)
+    by = sorted(range(len(ids)), key=lambda i: (ids[i], texts[i]))
+    return ids[by], [texts[i] for i in by]
+
+
 def _candidates(least: int, buckets: int):
     """2: a shard's different windows whose key two documents have, by bucket, with the least and largest doc_id."""
 
@@ -294,7 +302,7 @@ def _candidates(least: int, buckets: int):
         empty = pd.DataFrame({"bucket": pd.Series([], dtype="int32"), "data": pd.Series([], dtype=object)})
         if not len(docs) or not len(marks):
             return empty
-        ids, texts = shard_texts(docs)
+        ids, texts = _ordered(docs)
         w = Windows(texts, least)
         parts = [unpacked(x, ["<u8", "<u4"]) for x in marks["data"]]
         wanted = np.sort(np.concatenate([bucket[0] << np.uint64(32) | c.astype(np.uint64) for bucket, c in parts]))
@@ -403,14 +411,14 @@ def _covers(least: int):
     return run
 
 
-def _remove(least: int, texts_too: bool):
-    """4: each document of a shard without its covered bytes."""
+def _remove(least: int, texts_too: bool, shards: int):
+    """4: each document of a shard without its covered bytes; shards from `shards` on have the documents without a doc_id."""
     columns = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", *["kept"] * texts_too]
 
     def run(docs: pd.DataFrame, covers: pd.DataFrame) -> pd.DataFrame:
         if not len(docs):
             return pd.DataFrame({c: [] for c in columns})
-        ids, texts = shard_texts(docs)
+        ids, texts = _ordered(docs)
         sizes = np.array([len(t) for t in texts], np.int64)
         marks = np.zeros(int(sizes.sum()) + 1, np.int64)
         w = Windows(texts, least)
@@ -430,17 +438,17 @@ def _remove(least: int, texts_too: bool):
             np.add.at(marks, begin, 1)
             np.add.at(marks, begin + length[entry], -1)
         gone = np.cumsum(marks)[:-1] > 0
-        data = w.data
+        data, unnamed = w.data, docs["shard"].iloc[0] >= shards
         out, at = [], 0
         for d, n, t in zip(ids.tolist(), sizes.tolist(), texts, strict=True):
             g = gone[at : at + n]
             removed = int(g.sum())
             kept = data[at : at + n][~g].tobytes() if removed else t
             spans = int(g[0]) + int(np.count_nonzero(g[1:] & ~g[:-1])) if removed else 0
-            row = (d, n, removed, spans, hashlib.sha256(kept).hexdigest())
+            row = (None if unnamed else d, n, removed, spans, hashlib.sha256(kept).hexdigest())
             out.append((*row, kept) if texts_too else row)
             at += n
-        return pd.DataFrame(out, columns=columns)
+        return pd.DataFrame(out, columns=columns).astype({"doc_id": "Int64"})
 
     return run
 
@@ -456,10 +464,12 @@ def dedup_suffixes(docs: DataFrame, text: str = "text", least: int = LEAST, text
     # a shard has something for each bucket, so both grow with the square root of the input, within bounds
     grown = 32 * math.isqrt(n_bytes)
     buckets, shards = (parts_for(n_bytes, min(max(x, grown), MOST_BYTES)) for x in (BUCKET_BYTES, SHARD_BYTES))
+    doc_id, content = F.col("doc_id").cast("long"), text_or_empty(text).cast("binary")
+    named = F.pmod(F.xxhash64(doc_id), F.lit(shards))
     rows = docs.select(
-        F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("doc_id"),
-        F.pmod(F.xxhash64("doc_id"), F.lit(shards)).cast("int").alias("shard"),
-        text_or_empty(text).alias("text"),
+        F.coalesce(doc_id, F.lit(LOWEST)).alias("doc_id"),
+        F.when(doc_id.isNotNull(), named).otherwise(shards + F.pmod(F.xxhash64(content), F.lit(shards))).cast("int").alias("shard"),
+        content.alias("text"),
     )
     hashes = rows.mapInPandas(_hashes(least, buckets), "bucket int, data binary")
     marks = materialise(hashes.groupBy("bucket").applyInPandas(_repeated, "shard int, data binary"))
@@ -467,8 +477,7 @@ def dedup_suffixes(docs: DataFrame, text: str = "text", least: int = LEAST, text
     windows = dealt.groupBy("shard").cogroup(marks.groupBy("shard")).applyInPandas(_candidates(least, buckets), "bucket int, data binary")
     covers = materialise(windows.groupBy("bucket").applyInPandas(_covers(least), "shard int, data binary"))
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * texts_too
-    out = dealt.groupBy("shard").cogroup(covers.groupBy("shard")).applyInPandas(_remove(least, texts_too), schema)
-    return out.withColumn("doc_id", F.when(F.col("doc_id") != LOWEST, F.col("doc_id")))
+    return dealt.groupBy("shard").cogroup(covers.groupBy("shard")).applyInPandas(_remove(least, texts_too, shards), schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -71,3 +71,33 @@ def test_removed_bytes_against_brute_force(spark, monkeypatch, small):
 
 def test_empty(spark):
     assert S.dedup_suffixes(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_texts_of_a_shard_may_arrive_in_any_order(monkeypatch):
+    """The passes over a shard match windows by their hashes, and a block's end cuts windows."""
+    import pandas as pd
+
+    from probagg.llm.common import pack_texts
+
+    monkeypatch.setattr(S.Windows, "BLOCK", 64)
+    pick = random.Random(1)
+    text = lambda n: "".join(pick.choice("abcdefgh ") for _ in range(n))
+    passages = [text(pick.randint(60, 200)) for _ in range(6)]
+    rows = [(i // 2, text(pick.randint(0, 90)) + pick.choice(passages) + text(pick.randint(0, 90))) for i in range(40)]
+    df = pd.DataFrame([(d, 0, t) for d, t in rows], columns=["doc_id", "shard", "text"])
+    hashes = pd.concat(S._hashes(50, 1)(iter([df])))
+    for seed in range(5):
+        first, second = (pd.concat(pack_texts(iter([df.sample(frac=1, random_state=s)]))) for s in (seed, seed + 100))
+        covers = S._covers(50)(S._candidates(50, 1)(first, S._repeated(hashes)))
+        got = S._remove(50, False, 1)(second, covers)
+        assert sorted(map(tuple, got.values.tolist())) == brute(rows, 50)
+
+
+def test_the_least_doc_id_and_bytes_that_are_no_text(spark):
+    passage = "".join(chr(97 + i * i % 23) for i in range(80))
+    rows = [(-(1 << 63), passage + "x"), (5, "y" + passage), (None, "z" + passage[:60])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: (r.n_bytes, r.n_removed) for r in S.dedup_suffixes(df).collect()}
+    assert got == {-(1 << 63): (81, 0), 5: (81, 80), None: (61, 0)}
+    bad = spark.sql(f"SELECT id AS doc_id, concat(CAST(X'FFFE' AS STRING), '{passage}') AS text FROM range(2)")
+    assert {r.doc_id: (r.n_bytes, r.n_removed) for r in S.dedup_suffixes(bad).collect()} == {0: (82, 0), 1: (82, 82)}
