@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from probagg.llm.common import materialise, text_or_empty
+from probagg.llm.common import materialise, packed, parts_for, text_or_empty, total_bytes, unpacked
 from probagg.llm.components import components
 
 BITS, LIMIT = 64, 4096
@@ -212,36 +212,36 @@ def _frequent(rows: DataFrame, words: int) -> np.ndarray:
     return np.sort(np.array([r.h for r in often.orderBy(F.desc("m"), "h").limit(FREQUENT).collect()], np.int64).view(np.uint64))
 
 
-def _signatures(words: int, similarity: float, frequent: np.ndarray):
-    """s, the hash of the shingle set; its size n; the keys; a histogram of the hashes, cut to a byte a cell.
+def _keys(h: np.ndarray, similarity: float, frequent: np.ndarray) -> np.ndarray:
+    """The keys of a set.
 
     Sets with a Jaccard similarity of `similarity` share at least that part of either one. So in any order that is the
     same for all texts, their first common shingle is among the first n - similarity * n + 1 of both: these are the
     keys. The order is by hash, with frequent shingles last.
     """
+    n = len(h)
+    order = h
+    if n and len(frequent):
+        at = np.minimum(np.searchsorted(frequent, h), len(frequent) - 1)
+        late = frequent[at] == h
+        order = np.concatenate([h[~late], h[late]])
+    return order[: n - math.ceil(similarity * n - 1e-9) + 1] if n else order
 
-    def one(text: str) -> tuple[int, int, np.ndarray, bytes]:
-        h = shingle_set(text, words)
-        n = len(h)
-        name = set_name(h)
-        if len(frequent):
-            at = np.minimum(np.searchsorted(frequent, h), len(frequent) - 1)
-            late = frequent[at] == h
-            order = np.concatenate([h[~late], h[late]])
-        else:
-            order = h
-        keys = order[: n - math.ceil(similarity * n - 1e-9) + 1] if n else order
+
+def _signatures(words: int):
+    """s, the hash of the shingle set; its size n; its fingerprint; a histogram of the hashes, cut to a byte a cell."""
+
+    def one(h: np.ndarray) -> tuple[int, int, bytes]:
         cells = np.minimum(np.bincount((h >> np.uint64(24)).astype(np.int64) % CELLS, minlength=CELLS), 255)
-        return name, n, keys.view(np.int64), cells.astype(np.uint8).tobytes()
+        return set_name(h), len(h), cells.astype(np.uint8).tobytes()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            for at in range(0, len(b), 512):
-                c = b.iloc[at : at + 512]
-                made = pd.DataFrame([one(t) for t in c["text"]], columns=["s", "n", "keys", "cells"])
-                made.insert(0, "c", c["c"].to_numpy())
-                made.insert(0, "d", c["d"].to_numpy())
-                yield made
+            for first, hashes, counts in _batched(b["text"], words):
+                ends = np.cumsum(counts)
+                made = pd.DataFrame([one(np.unique(hashes[e - n : e])) for e, n in zip(ends.tolist(), counts.tolist(), strict=True)], columns=["s", "n", "cells"])
+                c = b.iloc[first : first + len(counts)]
+                yield pd.DataFrame({"d": c["d"].to_numpy(), "c": c["c"].to_numpy(), "s": made["s"], "n": made["n"], "fp": majority(hashes, counts).view(np.int64), "cells": made["cells"]})
 
     return run
 
@@ -253,35 +253,114 @@ def set_name(h: np.ndarray) -> int:
     return signed(xxhash.xxh64_intdigest(h.tobytes(), SEED))
 
 
-def _buckets(sig: DataFrame) -> DataFrame:
+#: Bytes of text whose keys a task gathers.
+GATHER_BYTES = 24 << 20
+
+
+def _dealt_keys(words: int, similarity: float, frequent: np.ndarray, tasks: int):
+    """Keys by gathering task, packed: 32 bits of each (ascending), its set's name and size; a set once a run of texts."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def deal(sets: dict[int, tuple[int, np.ndarray]]) -> pd.DataFrame:
+            sizes = np.array([len(k) for _, k in sets.values()], np.int64)
+            keys = np.concatenate([k for _, k in sets.values()])
+            names = np.repeat(np.fromiter(sets, np.int64, len(sets)), sizes)
+            n = np.repeat(np.array([x for x, _ in sets.values()], "<i4"), sizes)
+            task, rest = (keys % np.uint64(tasks)).astype(np.int64), (keys // np.uint64(tasks) & np.uint64(0xFFFFFFFF)).astype("<u4")
+            order = np.lexsort((rest, task))
+            task, rest, names, n = task[order], rest[order], names[order], n[order]
+            cut = [0, *(np.flatnonzero(task[1:] != task[:-1]) + 1).tolist(), len(task)]
+            step = lambda x: np.diff(x, prepend=np.uint32(0))
+            return pd.DataFrame([(int(task[i]), packed([step(rest[i:j]), names[i:j], n[i:j]])) for i, j in zip(cut, cut[1:], strict=False) if i < j], columns=["task", "data"])
+
+        sets, held = {}, 0
+        for b in batches:
+            for t in b["text"]:
+                h = shingle_set(t, words)
+                name = set_name(h)
+                if len(h) and name not in sets:
+                    sets[name] = (len(h), _keys(h, similarity, frequent))
+                    held += len(sets[name][1])
+                    if held >= 2_000_000:
+                        yield deal(sets)
+                        sets, held = {}, 0
+        if sets:
+            yield deal(sets)
+
+    return run
+
+
+def _gathered(group: pd.DataFrame) -> pd.DataFrame:
+    """key, part, parts, least (n and s), and the members (n and s) by n: of keys of two sets at least; of equal lists one a task."""
+    task = int(group["task"].iloc[0])
+    found = [unpacked(x, ["<u4", "<i8", "<i4"]) for x in group["data"]]
+    key = np.concatenate([np.cumsum(k, dtype=np.uint32) for k, _, _ in found])
+    s, n = (np.concatenate([x[i] for x in found]) for i in (1, 2))
+    del found
+    order = np.lexsort((s, n, key))
+    key, s, n = key[order], s[order], n[order]
+    new = np.concatenate([[True], (key[1:] != key[:-1]) | (s[1:] != s[:-1])])
+    key, s, n = key[new], s[new], n[new]
+    first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+    counts = np.diff(np.append(first, len(key)))
+    out, seen = [], set()
+    for a, m in zip(first[counts > 1].tolist(), counts[counts > 1].tolist(), strict=True):
+        members, sizes = s[a : a + m], n[a : a + m]
+        same = members.tobytes()
+        if same in seen:
+            continue
+        seen.add(same)
+        parts = math.ceil(max(m / MEMBERS, int(sizes.sum(dtype=np.int64)) / HASHES))
+        name = task << 32 | int(key[a])
+        least = (int(sizes[0]), int(members[0]))
+        if parts == 1:
+            out.append((name, 0, 1, *least, sizes, members))
+            continue
+        part = ((members.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33)) % np.uint64(parts)
+        out += [(name, int(x), parts, *least, sizes[part == x], members[part == x]) for x in np.unique(part)]
+    return pd.DataFrame(out, columns=["key", "part", "parts", "least_n", "least_s", "ns", "ss"]).astype({"key": "int64", "part": "int32", "parts": "int32", "least_n": "int32", "least_s": "int64"})
+
+
+def _buckets(rows: DataFrame, words: int, similarity: float) -> DataFrame:
     """key, part, parts, least, l: the different sets of texts with a key in common, two members (n, s) at least, by n.
 
-    A bucket of many members is in several parts, by a hash of the member; `least` is the bucket's least member. Buckets
-    in one part that hold the same sets are one.
+    Keys move packed, once, and are gathered in tasks whose number grows with the texts. A bucket of many members is in
+    several parts, by a hash of the member; `least` is the bucket's least member. Buckets in one part that hold the same
+    sets are one. Two keys that agree in the bits that are kept make one bucket, of which no pair is lost.
     """
-    met = sig.select(F.explode("keys").alias("key"), "n", "s")
-    shared = met.groupBy("key").agg(F.min("s").alias("lo"), F.max("s").alias("hi"), F.min(F.struct("n", "s")).alias("least"), F.count(F.lit(1)).alias("m"), F.sum("n").alias("hashes"))
-    parts = F.ceil(F.greatest(F.col("m") / MEMBERS, F.col("hashes") / HASHES)).cast("int").alias("parts")
-    rows = met.join(shared.filter("lo < hi").select("key", "least", parts), "key")
-    lists = rows.groupBy("key", F.pmod(F.xxhash64("s"), F.col("parts")).cast("int").alias("part")).agg(F.first("parts").alias("parts"), F.first("least").alias("least"), F.array_sort(F.collect_set(F.struct("n", "s"))).alias("l"))
+    tasks = parts_for(total_bytes(rows), GATHER_BYTES)
+    dealt = rows.select("text").mapInPandas(_dealt_keys(words, similarity, _frequent(rows, words), tasks), "task int, data binary")
+    met = dealt.groupBy("task").applyInPandas(_gathered, "key long, part int, parts int, least_n int, least_s long, ns array<int>, ss array<long>")
+    pairs = F.transform(F.arrays_zip("ns", "ss"), lambda x: F.struct(x["ns"].cast("long").alias("n"), x["ss"].alias("s")))
+    lists = materialise(met.select("key", "part", "parts", F.struct(F.col("least_n").cast("long").alias("n"), F.col("least_s").alias("s")).alias("least"), pairs.alias("l")))
     one, several = lists.filter("parts = 1"), lists.filter("parts > 1")
-    return materialise(one.groupBy("l").agg(F.min("key").alias("key"), F.first("part").alias("part"), F.first("parts").alias("parts"), F.first("least").alias("least")).unionByName(several))
+    return materialise(one.groupBy("l").agg(F.min("key").alias("key"), F.first("part").alias("part"), F.first("parts").alias("parts"), F.first("least").alias("least")).select("key", "part", "parts", "least", "l").unionByName(several))
+
+
+def _print_pairs(sig: DataFrame, radius: int) -> DataFrame:
+    """(a, b) by fingerprints: every set with the least one of its fingerprint, and the least ones of two that covering tables link."""
+    prints = materialise(sig.groupBy("fp").agg(F.min("s").alias("lead")))
+    same = sig.join(prints, "fp").filter("s <> lead").select(F.col("lead").alias("a"), F.col("s").alias("b"))
+    of = lambda x: prints.select(F.col("fp").alias(x), F.col("lead").alias(f"s_{x}"))
+    near = links(prints.select("fp"), radius).join(of("a"), "a").join(of("b"), "b")
+    return same.unionByName(near.select(F.least("s_a", "s_b").alias("a"), F.greatest("s_a", "s_b").alias("b"))).distinct()
 
 
 def _first_pairs(buckets: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) of each bucket: neighbours by size within a part, and the least one with every other; as many as members."""
+    """(a, b) of each bucket: neighbours by size within a part, and the least one with every other; as many as members.
+    Pairs within one component r are left out."""
     star = F.transform("l", lambda x: F.struct(F.col("least").alias("x"), x.alias("y")))
     chain = F.transform(F.slice("l", F.lit(2), F.size("l")), lambda x, i: F.struct(F.get("l", i).alias("x"), x.alias("y")))
-    both = buckets.select(F.explode(F.concat(star, chain)).alias("p")).filter((F.col("p.x.s") != F.col("p.y.s")) & (F.col("p.x.n") >= similarity * F.col("p.y.n") - 1e-6))
+    both = buckets.select(F.explode(F.concat(star, chain)).alias("p")).filter((F.col("p.x.r") != F.col("p.y.r")) & (F.col("p.x.n") >= similarity * F.col("p.y.n") - 1e-6))
     return both.select(F.least("p.x.s", "p.y.s").alias("a"), F.greatest("p.x.s", "p.y.s").alias("b")).distinct()
 
 
 def _unlinked(buckets: DataFrame, roots: DataFrame) -> DataFrame:
-    """key, part, parts, m, l (n, s, r): the buckets whose m members are not in one component yet; r is a member's component."""
+    """key, part, parts, m, least, l (n, s, r): the buckets whose m members are not in one component yet; r is a member's component."""
     named = buckets.select("key", "part", "parts", F.explode("l").alias("x")).select("key", "part", "parts", "x.n", "x.s")
     named = named.join(roots, F.col("s") == F.col("node"), "left").select("key", "part", "parts", "n", "s", F.coalesce("root", "s").alias("r"))
-    split = named.groupBy("key").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.count(F.lit(1)).alias("m")).filter("lo < hi").select("key", "m")
-    lists = named.join(split, "key").groupBy("key", "part").agg(F.first("parts").alias("parts"), F.first("m").alias("m"), F.array_sort(F.collect_list(F.struct("n", "s", "r"))).alias("l"))
+    split = named.groupBy("key").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.count(F.lit(1)).alias("m"), F.min(F.struct("n", "s", "r")).alias("least")).filter("lo < hi").select("key", "m", "least")
+    lists = named.join(split, "key").groupBy("key", "part").agg(F.first("parts").alias("parts"), F.first("m").alias("m"), F.first("least").alias("least"), F.array_sort(F.collect_list(F.struct("n", "s", "r"))).alias("l"))
     return materialise(lists)
 
 
@@ -356,23 +435,25 @@ def _sets(words: int):
     return run
 
 
-def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, text: str = "text") -> DataFrame:
+def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, text: str = "text", radius: int = 2) -> DataFrame:
     """docs without all but one document (the least doc_id) of each group of near copies; columns as they were.
 
-    Two texts are linked if the Jaccard similarity of their whole shingle sets is `similarity` or more. Every such pair has a
-    key in common (see _signatures), so it meets in a bucket. Equal sets are one node. Of a bucket, neighbours by size and
-    the least member with the others are tried first, as many pairs as members. Buckets that these links leave in several
-    components are gone through whole: small ones pair by pair; of larger ones, parts of bounded size meet in tasks that
-    have the whole sets, skip what is in one component already, and give back one link for each two components that they
-    join. So no link between components is lost, and what moves does not grow with the pairs of a bucket.
+    Two texts are linked if the Jaccard similarity of their whole shingle sets is `similarity` or more. First come SimHash
+    fingerprints of the shingles and the covering tables for `radius`; an exact check follows. Fingerprints of texts that
+    are just alike enough differ in more places than tables can cover, so what lies beyond `radius` has an exact way of
+    its own: every such pair has a key in common (see _keys), so it meets in a bucket. Equal sets are one node. Of a
+    bucket that is not one component yet, neighbours by size and the least member with the others are tried first, as many
+    pairs as members. Buckets that these links leave in several components are gone through whole: small ones pair by
+    pair; of larger ones, parts of bounded size meet in tasks that have the whole sets, skip what is in one component
+    already, and give back one link for each two components that they join. So no link between components is lost, and
+    what moves does not grow with the pairs of a bucket.
     """
     content = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
     low = F.lit(-(1 << 63))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), low).alias("d"), content.alias("c"), text_or_empty(text).alias("text"))
-    sig = materialise(rows.mapInPandas(_signatures(words, similarity, _frequent(rows, words)), "d long, c long, s long, n long, keys array<long>, cells binary"))
-    buckets = _buckets(sig)
-    texts = sig.groupBy("s").agg(F.min(F.struct("d", "c", "n", "cells")).alias("x"))
-    texts = materialise(texts.join(buckets.select(F.explode("l").alias("x")).select("x.s").distinct(), "s").select("s", "x.*"))
+    sig = materialise(rows.mapInPandas(_signatures(words), "d long, c long, s long, n long, fp long, cells binary"))
+    buckets = _buckets(rows, words, similarity)
+    texts = materialise(sig.groupBy("s").agg(F.min(F.struct("d", "c", "n", "cells")).alias("x")).select("s", "x.*"))
     cells = lambda x: texts.select(F.col("s").alias(x), F.col("n").alias(f"n_{x}"), F.col("cells").alias(f"c_{x}"))
 
     def sets(names: DataFrame) -> DataFrame:
@@ -390,7 +471,8 @@ def keep_one(docs: DataFrame, words: int = 5, similarity: float = SIMILARITY, te
         alike = both >= similarity * (F.size("h_a") + F.size("h_b") - both)
         return near.join(of("a"), "a").join(of("b"), "b").filter(alike).select("a", "b")
 
-    first = materialise(linked(_first_pairs(buckets, similarity)))
+    prints = materialise(linked(_print_pairs(sig.select("s", "fp").distinct(), radius)))
+    first = materialise(prints.unionByName(linked(_first_pairs(_unlinked(buckets, components(prints)), similarity))))
     lists = _unlinked(buckets, components(first))
     few, many = lists.filter((F.col("m") <= FEW) & (F.col("parts") == 1)), lists.filter((F.col("m") > FEW) | (F.col("parts") > 1))
     more = materialise(linked(_few_pairs(few, similarity)))

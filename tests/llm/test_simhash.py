@@ -172,3 +172,40 @@ def test_groups_of_repeated_rows(spark):
     rows = [(3, "a b c d"), (3, "a b c d"), (9, "A b  c d"), (None, "a b c d"), (4, None), (5, "")]
     got = sorted(str((r.doc_id, r.component_id)) for r in S.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == sorted(["(3, 3)", "(3, 3)", "(9, 3)", "(None, 3)", "(4, 4)", "(5, 4)"])
+
+
+def test_keys_move_packed_and_once():
+    """Of 20 texts, three pairs share keys: what is dealt takes under 16 bytes a key, and the buckets are those of plain sets."""
+    import pandas as pd
+
+    pick = random.Random(5)
+    texts = [" ".join(f"w{pick.randrange(10**6)}" for _ in range(2000)) for _ in range(17)]
+    texts += [" ".join([*t.split()[:1900], "new"]) for t in texts[:3]] + [texts[0], ""]
+    none = np.empty(0, np.uint64)
+    dealt = pd.concat(S._dealt_keys(5, 0.8, none, 3)(iter([pd.DataFrame({"text": texts})])))
+    keys: dict[int, set] = {}
+    for t in texts:
+        h = S.shingle_set(t, 5)
+        for k in S._keys(h, 0.8, none).tolist():
+            keys.setdefault(k, set()).add(S.set_name(h))
+    assert dealt["data"].map(len).sum() < 16 * sum(map(len, keys.values()))
+    made = pd.concat([S._gathered(g) for _, g in dealt.groupby("task")])
+    assert {tuple(sorted(x)) for x in made["ss"]} == {tuple(sorted(x)) for x in keys.values() if len(x) > 1}
+    assert (made["parts"] == 1).all() and made["key"].is_unique
+
+
+def test_near_copies_go_through_fingerprints_and_covering_tables(spark, monkeypatch):
+    """The stage asks the covering tables for links, which connect what is within the radius, and then checks them exactly."""
+    asked = []
+    real = S.links
+    monkeypatch.setattr(S, "links", lambda nodes, radius, *more: asked.append(radius) or real(nodes, radius, *more))
+    pick = random.Random(3)
+    base = [" ".join(f"b{k}w{i}" for i in range(3000)) for k in range(5)]
+    rows = [(i, t) for i, t in enumerate(base)]
+    rows += [(10 + i, t.replace(f"b{i}w{pick.randrange(3000)} ", "new ")) for i, t in enumerate(base)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r.doc_id for r in S.keep_one(df).collect()) == [0, 1, 2, 3, 4] and asked == [2]
+    prints = {d: brute_fp(t, 5) for d, t in rows}
+    close = {(a, b) for a in range(5) for b in range(10, 15) if bin(prints[a] ^ prints[b]).count("1") <= 2}
+    sig = spark.createDataFrame([(d, S.signed(f)) for d, f in prints.items()], "s long, fp long")
+    assert close and close <= {(r.a, r.b) for r in S._print_pairs(sig, 2).collect()}
