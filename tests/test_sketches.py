@@ -283,3 +283,19 @@ def test_variance_summaries(spark):
     assert {i for i, t in truth.items() if t >= 0.07 * total} <= found <= {i for i, t in truth.items() if t >= 0.03 * total}
     for r in point.digest_quantiles(point.tree_digest(us, 0.05, 10, "var"), [0.25, 0.5, 0.9]).collect():
         assert abs(sum(t for j, t in truth.items() if j <= r.item) - r.phi * total) <= 0.06 * total + max(truth.values())
+
+
+def test_sums_of_rows_by_place():
+    import numpy as np
+
+    from probagg.operators.worlds import _sum_by
+
+    pick = np.random.default_rng(3)
+    for n in (0, 1, 500):
+        place, rows = pick.integers(0, 40, n), pick.integers(0, 2, (n, 7)).astype(bool)
+        want = np.zeros((40, 7), np.int64)
+        np.add.at(want, place, rows)
+        at, sums = _sum_by(place, rows)
+        got = np.zeros((40, 7), np.int64)
+        got[at] = sums
+        assert (got == want).all() and sums.dtype == np.int64 and len(at) == len(np.unique(place))
