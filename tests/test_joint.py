@@ -65,3 +65,14 @@ def test_a_sweep_is_a_few_jobs_and_reads_its_table_again(spark, tmp_path, monkey
     got = experiments.run(spark, str(tmp_path), "test_True").collect()
     assert len(first) == 1 and want["mean"] > 1.5 * first.pop()
     assert all(math.isclose(r.exact, want["variance"], rel_tol=1e-9) for r in got)
+
+
+def test_texts_of_one_row_group_are_spread_over_tasks(spark, tmp_path):
+    from probagg.sources import workloads
+
+    words = "a b c d e f g h i j".split()
+    spark.createDataFrame([(i, " ".join(words[i % 4 :])) for i in range(40)], "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, " ".join(words)), (1, "a b c")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    us = workloads.words_linkage(spark, str(tmp_path))
+    assert "REPARTITION_BY_NUM" in us.df._jdf.queryExecution().toString()
+    assert {(r.item, round(r.p * 7)) for r in us.df.collect()} == {(i, 7 - i % 4) for i in range(40)}
