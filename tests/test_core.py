@@ -209,7 +209,7 @@ def test_enumeration_and_experiments_read_given_tables(spark, tmp_path):
 
     rows = [(i, None, i, ["view", "click", "purchase", "signup", "error"][i % 5], 10.0 + 80 * (i < 20)) for i in range(40)]
     spark.createDataFrame(rows, "event_id long, ts timestamp, user_id long, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
-    spark.createDataFrame([(i,) for i in range(700)], "p_partkey long").write.parquet(f"{tmp_path}/part.parquet")
+    spark.createDataFrame([(i, i % 50 + 1) for i in range(700)], "p_partkey long, p_size int").write.parquet(f"{tmp_path}/part.parquet")
     got = {r.items: r.pr for r in catalogue.queries()["toy_worlds"](spark, str(tmp_path)).collect()}
     assert len(got) == 18 and got[""] == 0.03125 and got["1,2"] == 0.125  # five rows of one half each
     moments = {r.aggregate: r for r in catalogue.queries()["toy_naive_moments"](spark, str(tmp_path)).collect()}
@@ -217,6 +217,6 @@ def test_enumeration_and_experiments_read_given_tables(spark, tmp_path):
     updates = catalogue.queries()["experiment_updates_by_space"](spark, str(tmp_path)).collect()
     assert all(r.value == 40 * r.error for r in updates)
     us = experiments.zipf(spark, str(tmp_path), 1.0)
-    assert us.df.count() == 700
+    assert {r.row_id: r.p for r in us.df.collect()} == {i: (i % 50 + 1) / 50 for i in range(700)}  # chances of the table
     same = workloads.zipf_of(us.df.select("row_id"), 1.0, 1000).df.collect()
-    assert sorted(workloads.zipf_large(us.df, 1.0, 1000).df.collect()) == sorted(same)
+    assert sorted(workloads.zipf_large(us.df.select("row_id"), 1.0, 1000).df.collect()) == sorted(same)
