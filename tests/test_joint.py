@@ -5,6 +5,7 @@ import math
 import numpy as np
 import pytest
 
+from probagg import catalogue
 from probagg.model import UncertainStream
 from probagg.operators import cum_sketch, exact, joint, occ_sketch, worlds
 from probagg.plans import experiments
@@ -82,6 +83,26 @@ def test_a_sweep_is_a_few_jobs_and_reads_its_table_again(spark, tmp_path, monkey
     assert all(math.isclose(r.exact, want["variance"], rel_tol=1e-9) for r in got)
 
 
+def _rows_read(spark, group):
+    """Rows of tables that Spark's tasks read in a group's jobs."""
+    context, tracker = spark.sparkContext._jsc.sc(), spark.sparkContext.statusTracker()
+    context.listenerBus().waitUntilEmpty()
+    stages = {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}
+    return sum(context.statusStore().lastStageAttempt(s).inputRecords() for s in stages)
+
+
+@pytest.mark.parametrize("kind", ["f0"])
+def test_variances_by_skew_read_part_after_the_means_did(spark, tmp_path, kind):
+    """In tasks, and at each skew: a session's earlier queries leave no results to answer from."""
+    _part(spark, tmp_path, 700)
+    for moment in ("mean", "variance"):
+        name = f"experiment_{kind}_{moment}_by_skew"
+        spark.sparkContext.setJobGroup(name, name)
+        catalogue.queries()[name](spark, str(tmp_path)).collect()
+        spark.sparkContext.setJobGroup("", "")
+        assert _rows_read(spark, name) >= 700 * len(experiments.SKEWS)
+
+
 def test_texts_of_one_row_group_are_spread_over_tasks(spark, tmp_path):
     from probagg.sources import workloads
 
