@@ -91,7 +91,7 @@ def _rows_read(spark, group):
     return sum(context.statusStore().lastStageAttempt(s).inputRecords() for s in stages)
 
 
-@pytest.mark.parametrize("kind", ["f0"])
+@pytest.mark.parametrize("kind", ["f0", "f2"])
 def test_variances_by_skew_read_part_after_the_means_did(spark, tmp_path, kind):
     """In tasks, and at each skew: a session's earlier queries leave no results to answer from."""
     _part(spark, tmp_path, 700)
