@@ -88,7 +88,8 @@ def _rows_read(spark, group):
     context, tracker = spark.sparkContext._jsc.sc(), spark.sparkContext.statusTracker()
     context.listenerBus().waitUntilEmpty()
     stages = {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}
-    return sum(context.statusStore().lastStageAttempt(s).inputRecords() for s in stages)
+    held = [s for s in stages if tracker.getStageInfo(s)]  # a long session forgets skipped stages
+    return sum(context.statusStore().lastStageAttempt(s).inputRecords() for s in held)
 
 
 @pytest.mark.parametrize("kind", ["f0", "f2"])
